@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
-from . import mixing
+from . import licenses, mixing, quality, tokens
 
 QUERIES = {
     "op1_mix_sources": mixing.query,
+    "op5_quality_rules": quality.query,
+    "op6_token_counts": tokens.query,
+    "op9_license_scan": licenses.query,
 }
 ORACLES = {
     "op1_mix_sources": mixing.SQL,
