@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-from . import licenses, mixing, quality, tokens
+from . import licenses, mixing, privacy, quality, secrets, tokens
 
 QUERIES = {
     "op1_mix_sources": mixing.query,
     "op5_quality_rules": quality.query,
     "op6_token_counts": tokens.query,
+    "op8_secret_scan": secrets.query,
     "op9_license_scan": licenses.query,
+    "op10_pseudonyms": privacy.query,
 }
 ORACLES = {
     "op1_mix_sources": mixing.SQL,
