@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import licenses, mixing, privacy, quality, secrets, tokens
+from . import licenses, mixing, privacy, quality, secrets, tokens, topk
 
 QUERIES = {
     "op1_mix_sources": mixing.query,
+    "op4_exact_top_k": topk.query,
     "op5_quality_rules": quality.query,
     "op6_token_counts": tokens.query,
     "op8_secret_scan": secrets.query,
@@ -14,4 +15,5 @@ QUERIES = {
 }
 ORACLES = {
     "op1_mix_sources": mixing.SQL,
+    "op4_exact_top_k": topk.SQL,
 }
