@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import licenses, mixing, privacy, quality, secrets, tokens, topk
+from . import licenses, mixing, neardup, privacy, quality, secrets, tokens, topk
 
 QUERIES = {
     "op1_mix_sources": mixing.query,
     "op4_exact_top_k": topk.query,
     "op5_quality_rules": quality.query,
     "op6_token_counts": tokens.query,
+    "op7_near_duplicates": neardup.query,
     "op8_secret_scan": secrets.query,
     "op9_license_scan": licenses.query,
     "op10_pseudonyms": privacy.query,
