@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import licenses, mixing, neardup, privacy, quality, secrets, tokens, topk
+from . import licenses, lines, mixing, neardup, privacy, quality, secrets, tokens, topk
 
 QUERIES = {
     "op1_mix_sources": mixing.query,
+    "op2_line_dedup": lines.query,
     "op4_exact_top_k": topk.query,
     "op5_quality_rules": quality.query,
     "op6_token_counts": tokens.query,
@@ -16,5 +17,6 @@ QUERIES = {
 }
 ORACLES = {
     "op1_mix_sources": mixing.SQL,
+    "op2_line_dedup": lines.query,
     "op4_exact_top_k": topk.SQL,
 }
