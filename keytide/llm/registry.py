@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from . import licenses, lines, mixing, neardup, privacy, quality, secrets, tokens, topk
+from . import licenses, lines, mixing, neardup, pieces, privacy, quality, secrets, tokens, topk
 
 QUERIES = {
     "op1_mix_sources": mixing.query,
     "op2_line_dedup": lines.query,
+    "op3_sentencepiece": pieces.query,
     "op4_exact_top_k": topk.query,
     "op5_quality_rules": quality.query,
     "op6_token_counts": tokens.query,
