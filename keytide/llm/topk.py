@@ -55,11 +55,11 @@ def choose_pivots(rows: DataFrame, n: int = PIVOTS) -> dict[int, np.ndarray]:
 
 
 def scores(rows: np.ndarray, q: np.ndarray) -> np.ndarray:
-    """Exact inner products."""
+    """Exact inner products, within the range of a long."""
     if np.abs(rows).max(initial=0) * np.abs(q).max(initial=0) * len(q) < EXACT:
         return (rows @ q).astype(np.int64)
     whole = [int(x) for x in q]
-    return np.array([sum(int(a) * b for a, b in zip(row, whole)) for row in rows], object)
+    return np.array([max(-LONG - 1, min(LONG, sum(int(a) * b for a, b in zip(row, whole)))) for row in rows], object)
 
 
 def best(ids: np.ndarray, rows: np.ndarray, norms: np.ndarray, table: np.ndarray, q_id: int, q: np.ndarray, q_table: np.ndarray, k: int) -> list[tuple[int, int]]:
@@ -100,7 +100,7 @@ def top_k(df: DataFrame, queries: DataFrame, k: int = 10, vec_id: str = "vec_id"
             norms = (mat**2).sum(axis=1)
             asked_v = np.array(q["v"].tolist(), np.float64)
             for q_id, v, t in zip(q["id"], asked_v, distance(asked_v)):
-                out += [(int(q_id), i, max(-LONG - 1, min(LONG, s))) for s, i in best(ids, mat, norms, own, int(q_id), v, t, k)]
+                out += [(int(q_id), i, s) for s, i in best(ids, mat, norms, own, int(q_id), v, t, k)]
         return pd.DataFrame(out, columns=["query_id", "vec_id", "score"]).astype("int64")
 
     found = left.groupBy("g", "b", "dim").cogroup(right.groupBy("g", "b", "dim")).applyInPandas(search, "query_id long, vec_id long, score long")
