@@ -28,6 +28,8 @@ FORMATS = {
     "card": r"(?<![0-9])[0-9](?:[ -]?[0-9]){12,18}(?![0-9])",
 }
 ANY = "|".join(f"(?:{p})" for p in FORMATS.values())
+#: A text without a match for this holds none of the formats, and is not searched: four digits with little between them, or a mail sign.
+HINT = r"@|[0-9](?:[^0-9A-Za-z]{0,3}[0-9]){3}"
 #: Days from 1850-01-01 on that dates are permuted among: 330 * 330.
 DAY_ZERO, DAY_SIDE = "1850-01-01", 330
 
@@ -164,7 +166,7 @@ def pseudonymised(docs: DataFrame, key: str, text: str = "text") -> DataFrame:
     flat, at, names = numbered(docs)
     t = at[text]
     gaps, matches = pieces(F.col(t), ANY)
-    out = flat.withColumn("m", matches)
+    out = flat.withColumn("m", F.when(F.col(t).rlike(HINT), matches))
     out = out.withColumn("j", F.when(F.size("m") > 0, F.transform("m", lambda m: F.struct(m.alias("m"), judged(m).alias("kind")))))
     out = out.withColumn("p", F.when(F.size("m") > 0, F.transform("j", lambda x: F.struct(x["kind"].alias("kind"), pseudonym(x["m"], x["kind"], key).alias("value")))))
     merged = F.array_join(F.flatten(F.zip_with(gaps, F.transform("p", lambda x: x["value"]), lambda g, v: F.array(g, F.coalesce(v, F.lit(""))))), "")
