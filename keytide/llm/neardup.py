@@ -2,10 +2,11 @@
 
 A document's set holds its distinct five-word shingles. One permutation spreads the shingles over 2**32 places, a second one,
 shifted circularly once per coordinate, yields all signature coordinates; bands of coordinates give candidate buckets. Equal
-sets are one node. In each bucket every node is first compared with a few leaders (the smallest by seeded hashes), and the links
-found are contracted to components; nodes of a bucket that then still lie in different components are compared one with another, so no pair of
-a bucket stays undecided. Every comparison uses the full sets. At the similarity of 0.75, all 32 bands of 4 coordinates miss a
-pair with probability 5e-6.
+sets are one node. In each bucket every node is compared with the bucket's lead (first under a seeded hash; bands share a few
+seeds), and the links found are contracted to components. Nodes with a common lead that then still lie in different components
+are compared with one another, in pairs of blocks and told by their differences from the lead, so no pair of a bucket stays
+undecided. Every comparison is on the full sets. At the similarity of 0.75, all 32 bands of 4 coordinates miss a pair with
+probability 5e-6.
 
 Defined cases: null or empty text has no shingles and is its own component; fewer than five words are one shingle; rows are
 documents, also when ids repeat; a component's id is its smallest id that is not null; an empty table gives an empty result.
@@ -18,6 +19,7 @@ import re
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
@@ -29,8 +31,8 @@ from .components import components
 
 SHINGLE, PERCENT = 5, 75
 BANDS, ROWS = 32, 4
-#: Leaders of a bucket: bands share a seed in so many groups.
-SEEDS = 4
+#: Seeds of the buckets' leads, and nodes of a block.
+SEEDS, BLOCK = 4, 512
 WORD_BYTES = re.compile(rb"[^\x20\x09-\x0D]+")
 B64 = np.uint64(0x9E3779B97F4A7C15)
 
@@ -129,51 +131,112 @@ def full_sets(docs: DataFrame, wanted: DataFrame, doc_id: str, text: str) -> Dat
     return rows.select("t").mapInArrow(run, "key long, own binary").join(wanted.select("key"), "key", "left_semi").dropDuplicates(["key"])
 
 
-def linked(pairs: DataFrame, sets: DataFrame, percent: int = PERCENT) -> DataFrame:
-    """Those pairs [u, v] whose full sets are similar enough."""
+def compared(pairs: DataFrame, sets: DataFrame, percent: int = PERCENT) -> DataFrame:
+    """[lead, key] -> with size (of the lead's set), linked, missing (bits of the lead's set the node lacks) and extra (its own elements)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            good = []
+            sizes, good, missing, extra = [], [], [], []
             for a, b in zip(batch.column(2), batch.column(3)):
                 x, y = np.frombuffer(a.as_buffer(), np.uint64), np.frombuffer(b.as_buffer(), np.uint64)
-                both = len(np.intersect1d(x, y, assume_unique=True))
+                at = np.minimum(np.searchsorted(y, x), len(y) - 1)
+                shared = y[at] == x
+                own = np.ones(len(y), bool)
+                own[at[shared]] = False
+                both = int(shared.sum())
+                sizes.append(len(x))
                 good.append(100 * both >= percent * (len(x) + len(y) - both))
-            yield pa.RecordBatch.from_arrays(batch.columns[:2], names=["u", "v"]).filter(pa.array(good, pa.bool_()))
+                missing.append(np.packbits(~shared).tobytes())
+                extra.append(y[own].tobytes())
+            yield pa.RecordBatch.from_arrays([*batch.columns[:2], pa.array(sizes, pa.int64()), pa.array(good, pa.bool_()), pa.array(missing, pa.binary()), pa.array(extra, pa.binary())], names=["lead", "key", "size", "linked", "missing", "extra"])
 
     side = lambda k, own: sets.select(F.col("key").alias(k), F.col("own").alias(own))
-    both = pairs.join(side("u", "x"), "u").join(side("v", "y"), "v")
-    return both.select("u", "v", "x", "y").mapInArrow(run, "u long, v long")
+    both = pairs.join(side("key", "y"), "key").join(side("lead", "x"), "lead")
+    return both.select("lead", "key", "x", "y").mapInArrow(run, "lead long, key long, size long, linked boolean, missing binary, extra binary")
+
+
+def edits(missing: list[bytes], extra: list[bytes], size: int) -> tuple[np.ndarray, list[np.ndarray]]:
+    bits = np.array([np.unpackbits(np.frombuffer(m, np.uint8), count=size) for m in missing], np.float32).reshape(len(missing), size)
+    return bits, [np.frombuffer(e, np.uint64) for e in extra]
+
+
+def shared_extras(left: list[np.ndarray], right: list[np.ndarray]) -> np.ndarray:
+    """How many own elements each left node shares with each right node."""
+    out = np.zeros((len(left), len(right)), np.float32)
+    one, two = (np.concatenate(side) if side else np.zeros(0, np.uint64) for side in (left, right))
+    both = np.intersect1d(one, two)
+    for at in range(0, len(both), 2048):
+        part = both[at : at + 2048]
+        grids = []
+        for side in (left, right):
+            grid = np.zeros((len(side), len(part)), np.float32)
+            for k, own in enumerate(side):
+                hit = np.searchsorted(part, own)
+                hit = hit[(hit < len(part)) & (part[np.minimum(hit, len(part) - 1)] == own)]
+                grid[k, hit] = 1
+            grids.append(grid)
+        out += grids[0] @ grids[1].T
+    return out
 
 
-def similar_size(a: str, b: str, percent: int = PERCENT):
-    return 100 * F.least(a, b) >= percent * F.greatest(a, b)
+def linked_by_edits(group: pd.DataFrame, percent: int) -> pd.DataFrame:
+    """Links [u, v] between the asking rows and the others of one block pair, one for each asking row and component.
+
+    All rows are told by what they lack of the lead's set and what they have beyond it, so an intersection is the lead's size
+    less what either lacks, plus what both lack or both have beyond.
+    """
+    asks, others = group[group.asks], group[~group.asks]
+    if not len(asks) or not len(others):
+        return pd.DataFrame({"u": [], "v": []}, dtype="int64")
+    size = int(group["size"].iloc[0])
+    (ma, ea), (mb, eb) = (edits(list(x.missing), list(x.extra), size) for x in (asks, others))
+    na, nb = (size - m.sum(axis=1) + np.array([len(e) for e in own]) for m, own in ((ma, ea), (mb, eb)))
+    lack_a, lack_b = ma.sum(axis=1), mb.sum(axis=1)
+    both = size - lack_a[:, None] - lack_b[None] + ma @ mb.T + shared_extras(ea, eb)
+    good = (100 * both >= percent * (na[:, None] + nb[None] - both)) & (asks.comp.to_numpy()[:, None] != others.comp.to_numpy()[None])
+    rows, cols = np.nonzero(good)
+    out = pd.DataFrame({"u": asks.key.to_numpy()[rows], "v": others.key.to_numpy()[cols], "c": others.comp.to_numpy()[cols]})
+    return out.drop_duplicates(["u", "c"])[["u", "v"]].astype("int64")
+
+
+def across_components(stars: DataFrame, labels: DataFrame | None, percent: int = PERCENT) -> DataFrame:
+    """Links between nodes with a common lead that lie in different components: every pair is decided, in blocks.
+
+    Nodes outside the lead's component ask all nodes of the lead's group. Both sides are dealt into blocks of BLOCK nodes, a
+    task holds one pair of blocks, and nodes travel as their differences from the lead's set.
+    """
+    comp = lambda df, col, new: df.withColumn(new, F.col(col)) if labels is None else df.join(labels.select(F.col("node").alias(col), F.col("comp").alias("_c")), col, "left").withColumn(new, F.coalesce("_c", col)).drop("_c")
+    marked = comp(comp(stars, "key", "comp"), "lead", "lead_comp").withColumn("asking", F.col("comp") != F.col("lead_comp"))
+    counts = marked.groupBy("lead").agg(F.count(F.lit(1)).alias("n"), F.count_if("asking").alias("o")).filter("o > 0 AND n > 1")
+    counts = counts.select("lead", F.ceil(F.col("n") / BLOCK).cast("int").alias("all_blocks"), F.ceil(F.col("o") / BLOCK).cast("int").alias("asking_blocks"))
+    open_ = marked.join(counts, "lead").select("lead", "key", "comp", "size", "missing", "extra", "asking", "all_blocks", "asking_blocks")
+    deal = lambda n: F.pmod(F.xxhash64("key"), F.col(n)).cast("int")
+    every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+    asks = open_.filter("asking").withColumn("i", deal("asking_blocks")).withColumn("j", every("all_blocks")).withColumn("asks", F.lit(True))
+    others = open_.withColumn("j", deal("all_blocks")).withColumn("i", every("asking_blocks")).withColumn("asks", F.lit(False))
+    pick = ("lead", "i", "j", "asks", "key", "comp", "size", "missing", "extra")
+    return asks.select(*pick).unionByName(others.select(*pick)).groupBy("lead", "i", "j").applyInPandas(lambda g: linked_by_edits(g, percent), "u long, v long")
 
 
 def grouped(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", percent: int = PERCENT) -> tuple[DataFrame, DataFrame]:
     """(rows, nodes): [id, n, key] of every row, and [key, component_id] of every node (distinct set)."""
     rows = durable(profiled(docs, doc_id, text))
-    nodes = durable(rows.filter("key IS NOT NULL").groupBy("key").agg(F.min("id").alias("id"), F.first("n").alias("n"), F.first("bands").alias("bands")))
-    members = nodes.select("key", "n", F.posexplode("bands").alias("band", "h"))
-    buckets = members.groupBy("band", "h").agg(F.min_by(F.struct("key", "n"), F.xxhash64("key", F.col("band") % SEEDS)).alias("lead"), F.count(F.lit(1)).alias("c")).filter("c > 1")
-    crowded = durable(members.join(buckets, ["band", "h"]).select("key", "n", "band", "h", "lead"))
-    pair = lambda a, b: (F.least(a, b).alias("u"), F.greatest(a, b).alias("v"))
-    stars = durable(crowded.filter(F.col("key") != F.col("lead.key")).withColumn("ln", F.col("lead.n")).filter(similar_size("n", "ln", percent)).select(*pair("key", "lead.key")).distinct())
-    wanted = crowded.select("key").distinct().join(nodes.select("key", "id"), "key")
+    nodes = rows.filter("key IS NOT NULL").groupBy("key").agg(F.min("id").alias("id"))
+    members = rows.filter("key IS NOT NULL").select("key", F.explode("bands").alias("h"))
+    crowds = members.groupBy("h").agg(F.min("key").alias("lo"), F.max("key").alias("hi")).filter("lo <> hi").select("h")
+    crowded = durable(members.join(crowds, "h").distinct())
+    # the bucket's lead: the first node under the bucket's seed; a bucket's key holds its band
+    order = F.struct(F.xxhash64("key", F.pmod("h", F.lit(SEEDS))).alias("o"), "key")
+    leads = crowded.groupBy("h").agg(F.min(order).alias("lead")).select("h", F.col("lead.key").alias("lead"))
+    pairs = durable(crowded.join(leads, "h").filter("key <> lead").select("lead", "key").distinct())
+    wanted = crowded.select("key").distinct().join(nodes, "key")
     sets = durable(full_sets(docs, wanted, doc_id, text))
-    links = durable(linked(stars, sets, percent))
+    stars = durable(compared(pairs, sets, percent))
+    links = stars.filter("linked").select(F.col("lead").alias("u"), F.col("key").alias("v"))
     labels = components(links)
-    label = lambda df: df.withColumn("comp", F.col("key")) if labels is None else df.join(labels.withColumnRenamed("node", "key"), "key", "left").withColumn("comp", F.coalesce("comp", "key"))
-    # what still lies in different components of one bucket: all pairs across, but those that were decided
-    open_ = label(crowded.select("key", "n", "band", "h"))
-    split = open_.groupBy("band", "h").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi").select("band", "h")
-    rest = durable(open_.join(split, ["band", "h"], "left_semi"))
-    other = rest.select(F.col("key").alias("key2"), F.col("n").alias("n2"), F.col("comp").alias("comp2"), "band", "h")
-    across = rest.join(other, ["band", "h"]).filter((F.col("key") < F.col("key2")) & (F.col("comp") != F.col("comp2")) & similar_size("n", "n2", percent))
-    pairs = across.select(F.col("key").alias("u"), F.col("key2").alias("v")).distinct().join(stars, ["u", "v"], "left_anti")
-    more = durable(linked(pairs, sets, percent))
+    more = durable(across_components(stars, labels, percent))
     labels = components(links.unionByName(more)) if not more.isEmpty() else labels
-    final = label(nodes.select("key", "id"))
+    final = nodes.withColumn("comp", F.col("key")) if labels is None else nodes.join(labels.withColumnRenamed("node", "key"), "key", "left").withColumn("comp", F.coalesce("comp", "key"))
     return rows.select("id", "n", "key"), final.join(final.groupBy("comp").agg(F.min("id").alias("component_id")), "comp").select("key", "component_id")
 
 
