@@ -17,16 +17,18 @@ def components(edges: DataFrame) -> DataFrame | None:
     any key.
     """
     e = durable(edges.select(F.least("u", "v").alias("a"), F.greatest("u", "v").alias("b")).filter("a < b").distinct())
-    labels, seed = None, 0
+    rounds = []
     while not e.isEmpty():
-        seed += 1
+        seed = len(rounds)
         order = lambda c: F.struct(F.xxhash64(c, F.lit(seed)).alias("o"), F.col(c).alias("id"))  # noqa: B023, E731
         both = e.unionByName(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
         moves = durable(both.groupBy(F.col("a").alias("node")).agg(F.min(order("b")).alias("m")).select("node", F.least(order("node"), "m")["id"].alias("to")))
-        moved = lambda side, new: moves.select(F.col("node").alias(side), F.col("to").alias(new))
+        rounds.append(moves)
+        moved = lambda side, new: moves.select(F.col("node").alias(side), F.col("to").alias(new))  # noqa: B023, E731
         e = durable(e.join(moved("a", "x"), "a").join(moved("b", "y"), "b").filter("x <> y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct())
-        if labels is None:
-            labels = moves.select("node", F.col("to").alias("comp"))
-        else:
-            labels = durable(labels.join(moved("comp", "to"), "comp", "left").select("node", F.coalesce("to", "comp").alias("comp")))
-    return labels
+    if not rounds:
+        return None
+    labels = rounds[0].select("node", F.col("to").alias("comp"))
+    for moves in rounds[1:]:
+        labels = labels.join(moves.select(F.col("node").alias("comp"), "to"), "comp", "left").select("node", F.coalesce("to", "comp").alias("comp"))
+    return durable(labels) if len(rounds) > 1 else labels

@@ -180,7 +180,7 @@ def shared_extras(left: list[np.ndarray], right: list[np.ndarray]) -> np.ndarray
 
 
 def linked_by_edits(group: pd.DataFrame, percent: int) -> pd.DataFrame:
-    """Links [u, v] between the asking rows and the others of one block pair, one for each asking row and component.
+    """Pairs [u, v] of components that a link joins, between the asking rows and the others of one block pair.
 
     All rows are told by what they lack of the lead's set and what they have beyond it, so an intersection is the lead's size
     less what either lacks, plus what both lack or both have beyond.
@@ -195,12 +195,11 @@ def linked_by_edits(group: pd.DataFrame, percent: int) -> pd.DataFrame:
     both = size - lack_a[:, None] - lack_b[None] + ma @ mb.T + shared_extras(ea, eb)
     good = (100 * both >= percent * (na[:, None] + nb[None] - both)) & (asks.comp.to_numpy()[:, None] != others.comp.to_numpy()[None])
     rows, cols = np.nonzero(good)
-    out = pd.DataFrame({"u": asks.key.to_numpy()[rows], "v": others.key.to_numpy()[cols], "c": others.comp.to_numpy()[cols]})
-    return out.drop_duplicates(["u", "c"])[["u", "v"]].astype("int64")
+    return pd.DataFrame({"u": asks.comp.to_numpy()[rows], "v": others.comp.to_numpy()[cols]}).drop_duplicates().astype("int64")
 
 
 def across_components(stars: DataFrame, labels: DataFrame | None, percent: int = PERCENT) -> DataFrame:
-    """Links between nodes with a common lead that lie in different components: every pair is decided, in blocks.
+    """[u, v]: components joined by links between nodes with a common lead; every pair across components is decided, in blocks.
 
     Nodes outside the lead's component ask all nodes of the lead's group. Both sides are dealt into blocks of BLOCK nodes, a
     task holds one pair of blocks, and nodes travel as their differences from the lead's set.
@@ -234,9 +233,10 @@ def grouped(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", percent
     stars = durable(compared(pairs, sets, percent))
     links = stars.filter("linked").select(F.col("lead").alias("u"), F.col("key").alias("v"))
     labels = components(links)
-    more = durable(across_components(stars, labels, percent))
-    labels = components(links.unionByName(more)) if not more.isEmpty() else labels
-    final = nodes.withColumn("comp", F.col("key")) if labels is None else nodes.join(labels.withColumnRenamed("node", "key"), "key", "left").withColumn("comp", F.coalesce("comp", "key"))
+    joined = components(across_components(stars, labels, percent))
+    final = nodes.withColumn("comp", F.col("key"))
+    for step in filter(None, (labels, joined)):
+        final = final.join(step.select(F.col("node").alias("comp"), F.col("comp").alias("to")), "comp", "left").select("key", "id", F.coalesce("to", "comp").alias("comp"))
     return rows.select("id", "n", "key"), final.join(final.groupBy("comp").agg(F.min("id").alias("component_id")), "comp").select("key", "component_id")
 
 
