@@ -34,6 +34,11 @@ HINT = r"@|[0-9](?:[^0-9A-Za-z]{0,3}[0-9]){3}"
 DAY_ZERO, DAY_SIDE = "1850-01-01", 330
 
 
+def let(x: Column, use) -> Column:
+    """use(x) with x computed once: inside a higher-order function an expression is computed anew wherever it stands."""
+    return F.element_at(F.transform(F.array(x), use), 1)
+
+
 def digest(key: str, tag: Column | str, *parts: Column) -> Column:
     return F.sha2(F.concat_ws("|", F.lit(key), F.lit(tag) if isinstance(tag, str) else tag, *(p.cast("string") for p in parts)), 256)
 
@@ -52,21 +57,20 @@ def permuted_number(x: Column, a: int, b: int, key: str, tag: str) -> Column:
         right = F.when(even, acc["r"]).otherwise((acc["r"] + hashed(key, tag, r, acc["l"])) % b)
         return F.struct(left.alias("l"), right.alias("r"))
 
-    done = F.aggregate(F.sequence(F.lit(0), F.lit(ROUNDS - 1)), start, step)
-    return done["l"] * b + done["r"]
+    return F.aggregate(F.sequence(F.lit(0), F.lit(ROUNDS - 1)), start, step, lambda done: done["l"] * b + done["r"])
 
 
 def shifted(s: Column, stream: Column) -> Column:
     """Each digit and letter of s moved within its own class by the stream (64 hex digits, used again beyond 16 characters)."""
 
-    def move(c: Column, i: Column) -> Column:
+    def move(c: Column, i: Column, stream: Column) -> Column:
         k = F.conv(F.substring(stream, (i % 16) * 4 + 1, F.lit(4)), 16, 10).cast("int")
         code = F.ascii(c)
         turn = lambda first, n: F.char(F.lit(first) + (code - first + k) % n)
         return F.when(c.rlike("^[0-9]$"), turn(48, 10)).when(c.rlike("^[a-z]$"), turn(97, 26)).when(c.rlike("^[A-Z]$"), turn(65, 26)).otherwise(c)
 
-    chars = F.transform(F.sequence(F.lit(1), F.length(s)), lambda i: move(F.substring(s, i, F.lit(1)), i - 1))
-    return F.when(F.length(s) > 0, F.array_join(chars, "")).otherwise(s)
+    chars = lambda x: F.array_join(F.transform(F.sequence(F.lit(1), F.length(s)), lambda i: move(F.substring(s, i, F.lit(1)), i - 1, x)), "")
+    return F.when(F.length(s) > 0, let(stream, chars)).otherwise(s)
 
 
 def permuted_text(s: Column, key: str, tag: str) -> Column:
@@ -78,17 +82,19 @@ def permuted_text(s: Column, key: str, tag: str) -> Column:
         even = r % 2 == 0
         return F.struct(F.when(even, shifted(acc["l"], digest(key, tag, r, acc["r"]))).otherwise(acc["l"]).alias("l"), F.when(even, acc["r"]).otherwise(shifted(acc["r"], digest(key, tag, r, acc["l"]))).alias("r"))
 
-    done = F.aggregate(F.sequence(F.lit(0), F.lit(ROUNDS - 1)), start, step)
-    return F.concat(done["l"], done["r"])
+    return F.aggregate(F.sequence(F.lit(0), F.lit(ROUNDS - 1)), start, step, lambda done: F.concat(done["l"], done["r"]))
 
 
 def digits(s: Column) -> Column:
     return F.regexp_replace(s, "[^0-9]", "")
 
 
-def luhn_sum(d: Column) -> Column:
+def luhn_sum(number: Column) -> Column:
     """The check sum of a digit string; a valid number's is a multiple of 10."""
+    return let(number, luhn_of)
 
+
+def luhn_of(d: Column) -> Column:
     def add(acc: Column, i: Column) -> Column:
         x = F.substring(d, F.length(d) - i, F.lit(1)).cast("int")
         return acc + F.when(i % 2 == 0, x).otherwise(F.floor(x * 2 / 10).cast("int") + x * 2 % 10)
@@ -96,8 +102,12 @@ def luhn_sum(d: Column) -> Column:
     return F.aggregate(F.sequence(F.lit(0), F.length(d) - 1), F.lit(0), add)
 
 
-def refilled(shape: Column, d: Column) -> Column:
-    """The digits of `shape` replaced in order by those of d."""
+def refilled(shape: Column, new_digits: Column) -> Column:
+    """The digits of `shape` replaced in order by the new ones."""
+    return let(new_digits, lambda d: refilled_by(shape, d))
+
+
+def refilled_by(shape: Column, d: Column) -> Column:
     start = F.struct(F.lit("").alias("out"), F.lit(1).alias("at"))
 
     def step(acc: Column, i: Column) -> Column:
@@ -138,22 +148,25 @@ def day_of(m: Column) -> Column:
 def pseudonym(m: Column, kind: Column, key: str) -> Column:
     d = digits(m)
     local = F.substring_index(m, "@", 1)
-    date = F.date_add(F.lit(DAY_ZERO).cast("date"), permuted_number(day_of(m).cast("long"), DAY_SIDE, DAY_SIDE, key, "date").cast("int"))
-    dated = F.when(m.contains("-"), F.date_format(date, "yyyy-MM-dd")).when(m.contains("/"), F.date_format(date, "dd/MM/yyyy")).otherwise(F.date_format(date, "dd.MM.yyyy"))
+    written = lambda x: F.when(m.contains("-"), F.date_format(x, "yyyy-MM-dd")).when(m.contains("/"), F.date_format(x, "dd/MM/yyyy")).otherwise(F.date_format(x, "dd.MM.yyyy"))
+    dated = let(F.date_add(F.lit(DAY_ZERO).cast("date"), permuted_number(day_of(m).cast("long"), DAY_SIDE, DAY_SIDE, key, "date").cast("int")), written)
     area = F.substring(d, 1, 3).cast("long")
     social = ((area - 1 - (area > 666).cast("int")) * 99 + F.substring(d, 4, 2).cast("long") - 1) * 9999 + F.substring(d, 6, 4).cast("long") - 1
-    s = permuted_number(social, 898 * 99, 9999, key, "ssn")
-    head = F.floor(s / 9999)
-    new_area = F.floor(head / 99) + 1
-    ssn = F.format_string("%03d-%02d-%04d", new_area + (new_area >= 666).cast("int"), head % 99 + 1, s % 9999 + 1)
+
+    def social_text(s: Column) -> Column:
+        head = F.floor(s / 9999)
+        new_area = F.floor(head / 99) + 1
+        return F.format_string("%03d-%02d-%04d", new_area + (new_area >= 666).cast("int"), head % 99 + 1, s % 9999 + 1)
+
+    ssn = let(permuted_number(social, 898 * 99, 9999, key, "ssn"), social_text)
     octet = lambda i: F.element_at(F.split(m, r"\."), i).cast("long")
     ip = permuted_number((octet(1) * 256 + octet(2)) * 65536 + octet(3) * 256 + octet(4), 65536, 65536, key, "ip")
-    address = F.concat_ws(".", *(F.floor(ip / 256**k) % 256 for k in (3, 2, 1, 0)))
+    address = let(ip, lambda x: F.concat_ws(".", *(F.floor(x / 256**k) % 256 for k in (3, 2, 1, 0))))
     tail = F.substring(d, F.length(d) - 9, F.lit(10))
     phone = refilled(m, F.concat(F.substring(d, F.lit(1), F.length(d) - 10), permuted_text(tail, key, "phone")))
     body = F.concat(F.substring(d, 1, 1), permuted_text(F.substring(d, F.lit(2), F.length(d) - 2), key, "card"))
-    check = (10 - luhn_sum(F.concat(body, F.lit("0"))) % 10) % 10
-    card = refilled(m, F.concat(body, check.cast("string")))
+    checked = lambda b: F.concat(b, ((10 - luhn_sum(F.concat(b, F.lit("0"))) % 10) % 10).cast("string"))
+    card = refilled(m, let(body, checked))
     return (
         F.when(kind == "email", F.concat(permuted_text(local, key, "email"), F.lit("@"), F.substring_index(m, "@", -1)))
         .when(kind == "date", dated).when(kind == "ssn", ssn).when(kind == "ip", address).when(kind == "phone", phone).when(kind == "card", card)
