@@ -24,7 +24,7 @@ def last_event_before(spark, d):
     kinds = e.select("event_type").agg(F.min("event_type").alias("k"))
     marked = e.crossJoin(F.broadcast(kinds)).withColumn("ask", F.col("event_type") == F.col("k"))  # one row
     before = W.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(W.unboundedPreceding, -1)
-    return marked.withColumn("prior_id", F.last(F.when(~F.col("ask"), F.col("event_id")), ignorenulls=True).over(before)).filter("ask").select("event_id", "prior_id")
+    return marked.withColumn("prior_id", F.last(F.when(~F.col("ask"), F.col("event_id")), ignorenulls=True).over(before)).filter("ask").select("event_id", F.coalesce("prior_id", F.lit(-1)).cast("long").alias("prior_id"))
 
 
 def interval_profile(spark, d):
@@ -37,7 +37,7 @@ def interval_profile(spark, d):
 def ranks(spark, d):
     o = read(spark, d, "orders")
     own = W.partitionBy("o_orderpriority").orderBy(F.desc("o_totalprice"), "o_orderkey")
-    out = o.select("o_orderkey", "o_orderpriority", F.row_number().over(own).alias("rn"), F.lag("o_orderkey").over(own).alias("above"), F.ntile(4).over(own).alias("quarter"))
+    out = o.select("o_orderkey", "o_orderpriority", F.row_number().over(own).alias("rn"), F.lag("o_orderkey", 1, -1).over(own).alias("above"), F.ntile(4).over(own).alias("quarter"))
     return out.filter("rn <= 20")
 
 
@@ -84,7 +84,8 @@ def sessions(spark, d):
     """Runs of a user's events with gaps of at most six hours."""
     e = read(spark, d, "events").select("user_id", "ts", "event_id")
     own = W.partitionBy("user_id").orderBy("ts", "event_id")
-    gap = F.unix_micros("ts") - F.unix_micros(F.lag("ts").over(own)) > 6 * 3600 * 1_000_000
+    at = F.unix_micros(F.col("ts").cast("timestamp"))
+    gap = at - F.lag(at).over(own) > 6 * 3600 * 1_000_000
     cut = e.withColumn("cut", F.coalesce(gap, F.lit(True)).cast("int"))
     runs = cut.withColumn("run", F.sum("cut").over(own)).groupBy("user_id", "run").agg(F.count(F.lit(1)).alias("n"))
     return runs.groupBy("n").agg(F.count(F.lit(1)).alias("sessions"))
@@ -92,9 +93,9 @@ def sessions(spark, d):
 
 QUERIES = {
     "range_join_orders": (shipped_within, "SELECT o_orderpriority, count(*) AS n FROM lineitem JOIN orders ON l_orderkey = o_orderkey AND l_shipdate >= o_orderdate AND l_shipdate < o_orderdate + INTERVAL 30 DAYS GROUP BY 1"),
-    "asof_join_events": (last_event_before, "SELECT event_id, prior_id FROM (SELECT event_id, event_type, last_value(CASE WHEN event_type <> (SELECT min(event_type) FROM events) THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS prior_id FROM events) WHERE event_type = (SELECT min(event_type) FROM events)"),
+    "asof_join_events": (last_event_before, "SELECT event_id, coalesce(prior_id, -1) AS prior_id FROM (SELECT event_id, event_type, last_value(CASE WHEN event_type <> (SELECT min(event_type) FROM events) THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS prior_id FROM events) WHERE event_type = (SELECT min(event_type) FROM events)"),
     "event_profile": (interval_profile, "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, CAST(hour(ts) AS INTEGER) AS hour, count(*) AS n, count(DISTINCT user_id) AS users, CAST(sum(CAST(json_extract_string(props, '$.k') AS BIGINT)) AS BIGINT) AS sum_k FROM events GROUP BY 1, 2"),
-    "window_ranks_orders": (ranks, "SELECT * FROM (SELECT o_orderkey, o_orderpriority, CAST(row_number() OVER w AS INTEGER) AS rn, lag(o_orderkey) OVER w AS above, CAST(ntile(4) OVER w AS INTEGER) AS quarter FROM orders WINDOW w AS (PARTITION BY o_orderpriority ORDER BY o_totalprice DESC, o_orderkey)) WHERE rn <= 20"),
+    "window_ranks_orders": (ranks, "SELECT * FROM (SELECT o_orderkey, o_orderpriority, CAST(row_number() OVER w AS INTEGER) AS rn, lag(o_orderkey, 1, -1) OVER w AS above, CAST(ntile(4) OVER w AS INTEGER) AS quarter FROM orders WINDOW w AS (PARTITION BY o_orderpriority ORDER BY o_totalprice DESC, o_orderkey)) WHERE rn <= 20"),
     "set_operations_nations": (set_operations, "SELECT 'both' AS part, k FROM (SELECT c_nationkey AS k FROM customer INTERSECT SELECT s_nationkey FROM supplier) UNION ALL SELECT 'customers', k FROM (SELECT c_nationkey AS k FROM customer EXCEPT SELECT s_nationkey FROM supplier) UNION ALL SELECT 'suppliers', k FROM (SELECT s_nationkey AS k FROM supplier EXCEPT SELECT c_nationkey FROM customer)"),
     "rollup_lineitem": (rollup_revenue, "SELECT l_returnflag, l_linestatus, count(*) AS n, CAST(sum(CAST(l_quantity AS BIGINT)) AS BIGINT) AS quantity, CAST(GROUPING_ID(l_returnflag, l_linestatus) AS BIGINT) AS gid FROM lineitem GROUP BY ROLLUP (l_returnflag, l_linestatus)"),
     "semi_anti_orders": (semi_anti, "SELECT o_orderstatus, count(*) AS n, 'some' AS lines FROM orders WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem) GROUP BY 1 UNION ALL SELECT o_orderstatus, count(*), 'none' FROM orders WHERE o_orderkey NOT IN (SELECT l_orderkey FROM lineitem) GROUP BY 1"),

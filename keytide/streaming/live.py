@@ -40,23 +40,17 @@ def maintain(feed: DataFrame, engine: DynamicFdEngine, key: str, checkpoint: str
     return feed.writeStream.foreachBatch(batch).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
-def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The events table as a stream of files."""
-    schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).option("pathGlobFilter", "*.parquet").parquet(f"{sf_dir}/events.parquet")
-
-
 def streamed_sigma(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Dependencies of the events table after its rows came in four micro-batches, through files in the shared folder."""
     import uuid
 
     frame, at = FRAMES["ev6"], f"{shared_folder(spark)}/live-{uuid.uuid4().hex}"
-    events = frame.read(spark, sf_dir).withColumn("op", F.lit("I"))
+    events = frame.read(spark, sf_dir).withColumn("op", F.lit("I")).withColumn("seen", F.col("ts").cast("timestamp"))
     for k in range(4):
         events.filter(F.col("event_id") % 4 == k).coalesce(1).write.mode("append").parquet(f"{at}/feed")
     feed = spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(f"{at}/feed")
     engine = DynamicFdEngine.from_rows(coded(events.limit(0), frame.catalog, "event_id"), frame.catalog, "pairs")
-    maintain(feed, engine, "event_id", f"{at}/progress", event_time="ts", late="4000 days").awaitTermination()
+    maintain(feed, engine, "event_id", f"{at}/progress", event_time="seen", late="4000 days").awaitTermination()
     return engine.sigma.select("rhs", "lhs_mask", "rhs_name", F.array_join("lhs_names", ",").alias("lhs_names"))
 
 
@@ -64,8 +58,11 @@ def changes_per_window(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Events per type in windows of six hours, from a stream with a watermark."""
     import uuid
 
-    name = f"windows_{uuid.uuid4().hex}"
-    counts = event_stream(spark, sf_dir).withWatermark("ts", "1 day").groupBy(F.window("ts", "6 hours"), "event_type").agg(F.count(F.lit(1)).alias("n"))
+    name, at = f"windows_{uuid.uuid4().hex}", f"{shared_folder(spark)}/windows-{uuid.uuid4().hex}"
+    events = spark.read.parquet(f"{sf_dir}/events.parquet")
+    events.repartition(4, "event_id").write.parquet(at)  # a stream reads folders
+    seen = spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 2).parquet(at).withColumn("seen", F.col("ts").cast("timestamp"))
+    counts = seen.withWatermark("seen", "1 day").groupBy(F.window("seen", "6 hours"), "event_type").agg(F.count(F.lit(1)).alias("n"))
     query = counts.writeStream.outputMode("complete").format("memory").queryName(name).trigger(availableNow=True).start()
     query.awaitTermination()
     return spark.table(name).select(F.date_format("window.start", "yyyy-MM-dd HH:mm").alias("start"), "event_type", "n")
