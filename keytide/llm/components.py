@@ -11,16 +11,15 @@ from .common import durable
 def components(edges: DataFrame) -> DataFrame | None:
     """[u, v] (long) -> [node, comp] for every node with an edge; comp is one node of its component. None without edges.
 
-    Each round, every node moves to whichever of itself and its neighbours has the smallest hash under the round's seed, and the
-    edges are drawn between the new places; edges inside one place vanish. With fresh hashes the places shrink by a constant
-    factor a round, for chains as for stars. All steps are aggregates and joins, so a node with very many edges is split like
-    any key.
+    Each round, every node moves to whichever of itself and its neighbours has the smallest hash, and the edges are drawn
+    between the new places; edges inside one place vanish. The hash gives the nodes a random order, whatever their numbers: a
+    star is one place after two rounds, and a chain loses a constant factor a round. All steps are aggregates and joins, so a
+    node with very many edges is split like any key.
     """
     e = durable(edges.select(F.least("u", "v").alias("a"), F.greatest("u", "v").alias("b")).filter("a < b").distinct())
     rounds = []
     while not e.isEmpty():
-        seed = len(rounds)
-        order = lambda c: F.struct(F.xxhash64(c, F.lit(seed)).alias("o"), F.col(c).alias("id"))  # noqa: B023, E731
+        order = lambda c: F.struct(F.xxhash64(c).alias("o"), F.col(c).alias("id"))
         both = e.unionByName(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
         moves = durable(both.groupBy(F.col("a").alias("node")).agg(F.min(order("b")).alias("m")).select("node", F.least(order("node"), "m")["id"].alias("to")))
         rounds.append(moves)
