@@ -134,7 +134,7 @@ def test_viterbi_fold_finds_the_best_path(spark):
     scores = {"a": -2.0, "b": -2.1, "c": -2.5, "ab": -3.0, "bc": -2.2, "abc": -5.1, "ca": -3.3}
     units = ["".join(u) for n in (1, 2, 3, 4, 5) for u in itertools.product("abc", repeat=n)][::7]
     table = spark.createDataFrame([*scores.items()], "piece string, score double")
-    graph = pieces.lattice(spark.createDataFrame([(u,) for u in units], "unit string"), table, 3, shortest=1)
+    graph = pieces.lattice(spark.createDataFrame([(0, u) for u in units], "bucket int, unit string"), table, 3, shortest=1)
 
     def value(parts):
         return sum(scores[p] for p in parts)
