@@ -21,7 +21,7 @@ WIDEST_CUBE = 14
 #: Attributes whose largest cluster is below this share of the rows count as selective.
 SELECTIVE = 0.02
 #: Distinct coarse projections that are paired among one another.
-COARSE = 4_096
+COARSE = 8_192
 
 
 def mask_between(left: str, right: str, catalog: Catalog, attributes: list[int] | None = None) -> Column:

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from keytide.baselines.batch import METHODS, discover
 from keytide.baselines.lattice_dynamic import LatticeDynamic
+from keytide.functions.durable import durable
 from keytide.operators import companions, differences, hypergraph, postings, reasoning, validity
 from keytide.plans import oracles, workloads
 from keytide.plans.catalog import audit
@@ -66,7 +67,7 @@ def lattice(spark: SparkSession, sf_dir: str, frame: Frame, split: Split) -> Dat
 def graphs_changed(spark: SparkSession, sf_dir: str, frame: Frame, gain: bool) -> DataFrame:
     """Hitting sets of a frame's edge graphs after a third of the edges (by mask) came back, or left."""
     rows = frame.rows(spark, sf_dir)
-    edges = hypergraph.edges_all(differences.weighted_differences(rows, frame.catalog).select("diff_mask"), frame.catalog)
+    edges = durable(hypergraph.edges_all(differences.weighted_differences(rows, frame.catalog).select("diff_mask"), frame.catalog))
     part, rest = edges.filter("edge_mask % 3 = 1"), edges.filter("edge_mask % 3 <> 1")
     graphs = spark.range(frame.catalog.width).select(F.col("id").alias("rhs"))
     none = edges.limit(0)

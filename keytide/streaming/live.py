@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
-from keytide.functions.durable import shared_folder
+from keytide.functions.durable import durable, shared_folder
 from keytide.operators.changes import split_feed
 from keytide.plans import oracles
 from keytide.plans.catalog import coded
@@ -32,7 +32,7 @@ def maintain(feed: DataFrame, engine: DynamicFdEngine, key: str, checkpoint: str
             deletes = deletes.unionByName(early["deletes"])
         known = engine.rows.select("row_id").unionByName(inserts.select("row_id"))
         waiting = deletes.distinct().join(known, "row_id", "left_anti")
-        early["deletes"] = engine.spark.createDataFrame(waiting.collect(), "row_id long") if not waiting.isEmpty() else None
+        early["deletes"] = durable(waiting) if not waiting.isEmpty() else None
         engine.apply(inserts, deletes, batch_id)
         if folder:
             engine.save(folder)
