@@ -53,19 +53,20 @@ class Search:
     effort: Effort = field(default_factory=Effort)
 
     def __post_init__(self) -> None:
-        self.on = {v: sum(1 << k for k, e in enumerate(self.edges) if e >> v & 1) for v in bits_of(self.vertices)}
+        on = dict.fromkeys(bits_of(self.vertices), 0)
+        for k, e in enumerate(self.edges):
+            for v in bits_of(e & self.vertices):
+                on[v] |= 1 << k
+        self.on = on
         self.met: set[int] = set()
 
     def state(self, root: int) -> tuple[int, int]:
         """(single, missed) of a root."""
-        single = missed = 0
-        for k, e in enumerate(self.edges):
-            x = e & root
-            if not x:
-                missed |= 1 << k
-            elif x & (x - 1) == 0:
-                single |= 1 << k
-        return single, missed
+        once = twice = 0
+        for v in bits_of(root):
+            twice |= once & self.on[v]
+            once |= self.on[v]
+        return once & ~twice, ((1 << len(self.edges)) - 1) & ~once
 
     def needed(self, members: int, single: int) -> bool:
         return all(self.on[v] & single for v in bits_of(members))
@@ -108,9 +109,9 @@ def enumerate_minimal(edges: Iterable[int], vertices: int, effort: Effort | None
 
 def absorbed(minimal: Iterable[int], gained: Iterable[int]) -> tuple[list[int], list[int]]:
     """(new minimal edges, those of them that are new) after edges are gained."""
-    before = {*minimal}
-    after = minimal_edges([*before, *gained])
-    return after, [e for e in after if e not in before]
+    before = sorted({*minimal}, key=lambda x: (x.bit_count(), x))
+    fresh = [e for e in minimal_edges(gained) if not any(b & e == b for b in before)]
+    return [b for b in before if not any(e & b == e for e in fresh)] + fresh, fresh
 
 
 def absorb(hitting: Iterable[int], minimal: Iterable[int], gained: Iterable[int], vertices: int, effort: Effort | None = None) -> tuple[list[int], list[int]]:

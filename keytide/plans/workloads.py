@@ -114,7 +114,7 @@ def auxiliary(spark, sf_dir):
 
 def upkeep_against_enumeration(spark, sf_dir, ratios: tuple[float, ...] = (0.1, 0.3, 0.6, 1.0)) -> DataFrame:
     """Search effort and seconds of absorbing or retracting a share of the edges, beside enumeration from scratch, over every right side."""
-    f = FRAMES["star16"]
+    f = star(16, 300)
     edges: dict[int, list[int]] = {}
     for r in hypergraph.edges_all(differences.weighted_differences(f.rows(spark, sf_dir), f.catalog).select("diff_mask"), f.catalog).collect():  # one small graph per attribute
         edges.setdefault(int(r.rhs), []).append(r.edge_mask)
