@@ -76,14 +76,15 @@ def dropped_places(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     lines = durable(templates_of(docs, doc_id, text))
     leaves = lines.groupBy("leaf").agg(F.count(F.lit(1)).alias("c"), F.bool_and("short").alias("short"))
     leaves = leaves.filter(F.col("c") >= F.when(F.col("short"), short_docs).otherwise(min_docs)).select("leaf")
-    shared = durable(lines.join(leaves, "leaf", "left_semi"))
+    # stored first, so that the join's own exchange holds the lines and a hot leaf's rows can be split over tasks
+    shared = durable(lines.join(durable(leaves), "leaf", "left_semi"))
     # one key for the whole template, and one per segment left open
     opened = F.when(F.size("segments") > 0, F.transform(F.sequence(F.lit(1), F.lit(SEGMENTS)), lambda k: F.xxhash64("leaf", k, F.filter("segments", lambda _, i: i != k - 1)))).otherwise(F.array().cast("array<bigint>"))
     keyed = shared.select("id", "leaf", "short", "places", F.explode(F.array_append(opened, F.col("whole"))).alias("key"))
     first = F.struct(F.col("id").alias("i"), F.array_min("places").alias("p"))
     recurring = keyed.groupBy("leaf", "key").agg(F.min(F.col("id")).alias("lo"), F.max("id").alias("hi"), F.count(F.lit(1)).alias("c"), F.bool_and("short").alias("s"), F.min(first).alias("first"))
     recurring = recurring.filter((F.col("lo") != F.col("hi")) & (F.col("c") >= F.when(F.col("s"), short_docs).otherwise(min_docs))).select("leaf", "key", "first")
-    hit = keyed.join(recurring, ["leaf", "key"])
+    hit = keyed.join(durable(recurring), ["leaf", "key"])
     later = F.filter("places", lambda p: (F.col("id") != F.col("first.i")) | (p != F.col("first.p")))
     return hit.select("id", F.explode(later).alias("place")).distinct().groupBy("id").agg(F.sort_array(F.collect_list("place")).alias("places"))
 
