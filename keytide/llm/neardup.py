@@ -223,11 +223,12 @@ def grouped(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", percent
     nodes = rows.filter("key IS NOT NULL").groupBy("key").agg(F.min("id").alias("id"))
     members = rows.filter("key IS NOT NULL").select("key", F.explode("bands").alias("h"))
     crowds = members.groupBy("h").agg(F.min("key").alias("lo"), F.max("key").alias("hi")).filter("lo <> hi").select("h")
-    crowded = durable(members.join(crowds, "h").distinct())
+    # stored first, so that the join's own exchange holds the bands and those of a hot group can be split over tasks
+    crowded = durable(members.join(durable(crowds), "h").distinct())
     # the bucket's lead: the first node under the bucket's seed; a bucket's key holds its band
     order = F.struct(F.xxhash64("key", F.pmod("h", F.lit(SEEDS))).alias("o"), "key")
     leads = crowded.groupBy("h").agg(F.min(order).alias("lead")).select("h", F.col("lead.key").alias("lead"))
-    pairs = durable(crowded.join(leads, "h").filter("key <> lead").select("lead", "key").distinct())
+    pairs = durable(crowded.join(durable(leads), "h").filter("key <> lead").select("lead", "key").distinct())
     wanted = crowded.select("key").distinct().join(nodes, "key")
     sets = durable(full_sets(docs, wanted, doc_id, text))
     stars = durable(compared(pairs, sets, percent))
