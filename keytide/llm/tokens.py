@@ -5,16 +5,22 @@ place only. So once two encodings have a word with the same start and the same i
 chunk (further than any look-ahead or special string reaches), they agree from there on, and the second chunk's tokens replace
 the first's. If an overlap has no such word, it is doubled, at last up to the whole first chunk.
 
+Other texts are counted word by word where that is sure to agree: their words are cut by the tokenizer's own pattern and each distinct
+word is encoded once. Texts with signs on which two Unicode tables could differ, or with special strings, go to the library whole.
+
 Defined cases: null counts as empty (0 tokens); ids may repeat or be null; an empty table gives an empty result.
 """
 
 from __future__ import annotations
 
 import functools
+import json
 import os
+import re
 from collections.abc import Iterator
 
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -28,6 +34,14 @@ CLEAR = 64
 GROUP = 1_000_000
 
 
+# Fixed value: the word pattern of byte-level BPE tokenizers of this kind.
+WORDS = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
+#: Signs other than printable ASCII, tab, line ends and Latin letters.
+UNSURE = re.compile("[^\t\n\r\x20-\x7e\u00c0-\u024f]")
+#: Distinct words a worker remembers.
+REMEMBERED = 400_000
+
+
 @functools.lru_cache(2)
 def loaded(path: str):
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
@@ -36,6 +50,34 @@ def loaded(path: str):
     return Tokenizer.from_file(path)
 
 
+class Counter:
+    """Token counts of short texts."""
+
+    def __init__(self, tokenizer):
+        self.tokenizer, self.known = tokenizer, {}
+        made = json.loads(tokenizer.to_str())
+        before = made["pre_tokenizer"] or {}
+        self.special = [x["content"] for x in made["added_tokens"]]
+        self.by_word = made["normalizer"] is None and before.get("type") == "ByteLevel" and before.get("use_regex", True) and not before.get("add_prefix_space")
+
+    def counts(self, texts: list[str]) -> list[int]:
+        out, whole, words = [0] * len(texts), [], {}
+        for i, t in enumerate(texts):
+            if self.by_word and not UNSURE.search(t) and not any(s in t for s in self.special):
+                words[i] = WORDS.findall(t)
+            else:
+                whole.append(i)
+        for i, e in zip(whole, self.tokenizer.encode_batch_fast([texts[i] for i in whole], add_special_tokens=False)):
+            out[i] = len(e.ids)
+        if len(self.known) > REMEMBERED:
+            self.known.clear()
+        new = [*{w for ws in words.values() for w in ws}.difference(self.known)]
+        self.known.update((w, len(e.ids)) for w, e in zip(new, self.tokenizer.encode_batch_fast(new, add_special_tokens=False)))
+        for i, ws in words.items():
+            out[i] = sum(map(self.known.__getitem__, ws))
+        return out
+
+
 def word_starts(encoding) -> dict[int, tuple[int, tuple[int, ...]]]:
     """Start of each word -> the index of its first token, and its ids."""
     out, ids, marks, places = {}, encoding.ids, encoding.word_ids, encoding.offsets
@@ -82,13 +124,14 @@ def counted(docs: DataFrame, path: str, keep: list[str], text: str = "text", chu
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tokenizer = loaded(path)
+        counter = Counter(tokenizer)
         for batch in batches:
             texts = [t.as_py() or "" for t in batch.column(batch.num_columns - 1)]
             counts, group, size = [0] * len(texts), [], 0
 
             def flush() -> None:
-                for i, e in zip(group, tokenizer.encode_batch_fast([texts[i] for i in group], add_special_tokens=False)):
-                    counts[i] = len(e.ids)
+                for i, n in zip(group, counter.counts([texts[i] for i in group])):
+                    counts[i] = n
 
             for i, t in enumerate(texts):
                 if len(t) > chunk:
