@@ -76,6 +76,13 @@ def test_spliced_chunks_equal_one_encoding(bpe, parts):
     assert tokens.encode_long(bpe, text, 400, 132) == bpe.encode(text, add_special_tokens=False).ids
 
 
+@settings(max_examples=150, deadline=None)
+@given(st.lists(st.text(st.sampled_from("abÉßñz09 '.,!?\t\n\r-_sdtlrvem²½ª\x85\xa0\u2003日😀<|>"), max_size=60), max_size=4))
+def test_counts_by_word_equal_the_library(bpe, texts):
+    texts = [*texts, "x<|endoftext|>y", "".join(texts)]
+    assert tokens.Counter(bpe).counts(texts) == [len(bpe.encode(t, add_special_tokens=False).ids) for t in texts]
+
+
 def base_spans(text):
     text, out = text or "", []
     pattern = r"(?:[pP][aA][sS][sS][wW][oO][rR][dD]|[pP][aA][sS][sS][wW][dD]|[sS][eE][cC][rR][eE][tT]|[tT][oO][kK][eE][nN]|[aA][pP][iI]_?[kK][eE][yY])[\"']?\x20*[:=]\x20*[\"']?([A-Za-z0-9+/_.=-]+)"
