@@ -147,7 +147,7 @@ class DynamicFdEngine:
         # all edges are needed only where a minimal one was lost, and of those only the ones above a lost one
         leavers = flips.filter("kind = 'lost'").join(self.fmin, ["rhs", "edge_mask"], "left_semi").select("rhs", F.col("edge_mask").alias("leaver"))
         every = hypergraph.edges_all(weights.select("diff_mask"), self.catalog).select(F.col("rhs").cast("long").alias("rhs"), "edge_mask")
-        held = every.join(F.broadcast(leavers.withColumn("rhs", F.col("rhs").cast("long"))), "rhs").filter(F.col("edge_mask").bitwiseAND(F.col("leaver")) == F.col("leaver")).select("rhs", "edge_mask").distinct()
+        held = every.join(leavers.withColumn("rhs", F.col("rhs").cast("long")), "rhs").filter(F.col("edge_mask").bitwiseAND(F.col("leaver")) == F.col("leaver")).select("rhs", "edge_mask").distinct()
         state = (
             tag(self.hitting.join(touched, "rhs", "left_semi"), "hs_mask", "hs")
             .unionByName(tag(self.fmin.join(touched, "rhs", "left_semi"), "edge_mask", "fmin"))
