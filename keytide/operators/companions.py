@@ -91,6 +91,39 @@ def sessions(spark, d):
     return runs.groupBy("n").agg(F.count(F.lit(1)).alias("sessions"))
 
 
+def json_and_arrays(spark, d):
+    """Event properties through a schema, maps and arrays."""
+    e = read(spark, d, "events").withColumn("m", F.from_json("props", "map<string,bigint>"))
+    return e.select("event_id", F.element_at("m", "k").alias("k"), F.size(F.map_keys("m")).cast("long").alias("n_keys"), F.array_join(F.array_sort(F.array("event_type", F.concat(F.lit("u"), F.col("user_id").cast("string")))), "|").alias("pair"))
+
+
+def top_customers(spark, d):
+    """Top three orders of each customer segment by price, with the customer's name."""
+    o, c = read(spark, d, "orders"), read(spark, d, "customer")
+    own = W.partitionBy("c_mktsegment").orderBy(F.desc("o_totalprice"), "o_orderkey")
+    j = o.join(c, o.o_custkey == c.c_custkey).select("c_mktsegment", "c_name", "o_orderkey", "o_totalprice")
+    return j.withColumn("place", F.row_number().over(own)).filter("place <= 3").select("c_mktsegment", "c_name", "o_orderkey", "place")
+
+
+def cube_counts(spark, d):
+    l = read(spark, d, "lineitem")
+    return l.cube("l_returnflag", "l_linestatus", "l_linenumber").agg(F.count(F.lit(1)).alias("n"), F.grouping_id().cast("long").alias("gid")).groupBy("gid").agg(F.count(F.lit(1)).alias("groups"), F.sum("n").alias("n_rows"))
+
+
+def running_totals(spark, d):
+    """Orders per month, and the running number since the first."""
+    m = read(spark, d, "orders").groupBy(F.date_format(F.date_trunc("month", "o_orderdate"), "yyyy-MM").alias("month")).agg(F.count(F.lit(1)).alias("n"))
+    return m.withColumn("so_far", F.sum("n").over(W.orderBy("month").rowsBetween(W.unboundedPreceding, 0)))
+
+
+def star_profile(spark, d):
+    """A star join with pushed filters and broadcast of the two fixed-size tables."""
+    l, s = read(spark, d, "lineitem").filter("l_quantity < 10").select("l_suppkey", "l_quantity"), read(spark, d, "supplier").select("s_suppkey", "s_nationkey")
+    n, r = read(spark, d, "nation"), read(spark, d, "region")
+    j = l.join(s, l.l_suppkey == s.s_suppkey).join(F.broadcast(n), F.col("s_nationkey") == n.n_nationkey).join(F.broadcast(r), n.n_regionkey == r.r_regionkey)
+    return j.groupBy("r_name").agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("l_quantity").cast("long")).alias("quantity"))
+
+
 QUERIES = {
     "range_join_orders": (shipped_within, "SELECT o_orderpriority, count(*) AS n FROM lineitem JOIN orders ON l_orderkey = o_orderkey AND l_shipdate >= o_orderdate AND l_shipdate < o_orderdate + INTERVAL 30 DAYS GROUP BY 1"),
     "asof_join_events": (last_event_before, "SELECT event_id, coalesce(prior_id, -1) AS prior_id FROM (SELECT event_id, event_type, last_value(CASE WHEN event_type <> (SELECT min(event_type) FROM events) THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS prior_id FROM events) WHERE event_type = (SELECT min(event_type) FROM events)"),
@@ -104,4 +137,9 @@ QUERIES = {
     "pivot_orders": (pivoted, "SELECT o_orderpriority, count(*) FILTER (o_orderstatus = 'F') AS n_f, count(*) FILTER (o_orderstatus = 'O') AS n_o, count(*) FILTER (o_orderstatus = 'P') AS n_p FROM orders GROUP BY 1"),
     "embedding_profile": (embedding_profile, "SELECT vec_id, CAST(len(embedding) AS BIGINT) AS dims, CAST(len(list_filter(embedding, lambda x: x > 0)) AS BIGINT) AS positive FROM embeddings"),
     "sessions_events": (sessions, "WITH c AS (SELECT user_id, ts, event_id, CASE WHEN lag(ts) OVER w IS NULL OR epoch_us(ts) - epoch_us(lag(ts) OVER w) > 21600000000 THEN 1 ELSE 0 END AS cut FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)), r AS (SELECT user_id, sum(cut) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS run FROM c), n AS (SELECT user_id, run, count(*) AS n FROM r GROUP BY 1, 2) SELECT n, count(*) AS sessions FROM n GROUP BY 1"),
+    "json_arrays_events": (json_and_arrays, "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, CAST(len(json_keys(props)) AS BIGINT) AS n_keys, CASE WHEN event_type < 'u' || user_id THEN event_type || '|u' || user_id ELSE 'u' || user_id || '|' || event_type END AS pair FROM events"),
+    "top_orders_by_segment": (top_customers, "SELECT c_mktsegment, c_name, o_orderkey, CAST(place AS INTEGER) AS place FROM (SELECT c_mktsegment, c_name, o_orderkey, row_number() OVER (PARTITION BY c_mktsegment ORDER BY o_totalprice DESC, o_orderkey) AS place FROM orders JOIN customer ON o_custkey = c_custkey) WHERE place <= 3"),
+    "cube_counts_lineitem": (cube_counts, "SELECT gid, count(*) AS groups, CAST(sum(n) AS BIGINT) AS n_rows FROM (SELECT CAST(GROUPING_ID(l_returnflag, l_linestatus, l_linenumber) AS BIGINT) AS gid, count(*) AS n FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus, l_linenumber)) GROUP BY gid"),
+    "running_totals_orders": (running_totals, "SELECT month, n, CAST(sum(n) OVER (ORDER BY month) AS BIGINT) AS so_far FROM (SELECT strftime(o_orderdate, '%Y-%m') AS month, count(*) AS n FROM orders GROUP BY 1)"),
+    "star_profile": (star_profile, "SELECT r_name, count(*) AS n, CAST(sum(CAST(l_quantity AS BIGINT)) AS BIGINT) AS quantity FROM lineitem JOIN supplier ON l_suppkey = s_suppkey JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey WHERE l_quantity < 10 GROUP BY 1"),
 }

@@ -19,6 +19,8 @@ from keytide.plans.catalog import Catalog, coded
 
 #: Changed rows that a scan broadcasts at most; larger batches are probed otherwise.
 BROADCAST_ROWS = 100_000
+#: Pairs that are compared without asking which probe would be cheapest.
+CHEAP_PAIRS = 50_000_000
 
 
 @dataclass
@@ -73,6 +75,7 @@ class DynamicFdEngine:
     probe: str = "auto"
     version: int = 0
     reports: list[Report] = field(default_factory=list)
+    n_rows: int = -1
 
     @classmethod
     def bootstrap(cls, df: DataFrame, attributes: list[str], key: str | None = None, strategy: str = "residual", nulls: str = "equal", **options) -> DynamicFdEngine:
@@ -98,7 +101,7 @@ class DynamicFdEngine:
 
     def costs(self, changed: DataFrame, n_changed: int) -> Costs:
         """From the value histograms of the rows that the changed rows meet."""
-        n = self.rows.count()
+        n = self.n_rows
         few = self.rows.agg(*(F.approx_count_distinct(c).alias(c) for c in self.catalog.codes)).head()
         met = [n / max(1, few[c]) for c in self.catalog.codes]
         coarse = 1.0
@@ -115,8 +118,8 @@ class DynamicFdEngine:
         c = self.catalog
         pairs = lambda left, right, each: differences.pair_weights(left, right, c, probe, each)
         if self.order == "cancel_delete_first":
-            gone = durable(self.rows.join(gone_ids, "row_id", "left_semi"))
-            kept = durable(self.rows.join(gone_ids, "row_id", "left_anti"))
+            gone = self.rows.join(gone_ids, "row_id", "left_semi")
+            kept = self.rows.join(gone_ids, "row_id", "left_anti")
             after = kept.unionByName(new)
             parts = [pairs(gone, kept, -2), pairs(gone, None, -2), pairs(new, kept, 2), pairs(new, None, 2)]
         else:
@@ -135,10 +138,14 @@ class DynamicFdEngine:
         net = changes.net_changes if self.order == "cancel_delete_first" else changes.effective_changes
         new, gone = (durable(x) for x in net(inserts.select("row_id", *self.catalog.codes), deletes, self.rows))
         n_ins, n_del = new.count(), gone.count()
-        probe = self.probe if self.probe != "auto" else self.costs(new, n_ins + n_del).choose(n_ins + n_del <= BROADCAST_ROWS)
+        self.n_rows = self.rows.count() if self.n_rows < 0 else self.n_rows
+        probe = self.probe
+        if probe == "auto":  # a scan of few pairs needs no estimate
+            probe = "scan" if (n_ins + n_del) * self.n_rows <= CHEAP_PAIRS else self.costs(new, n_ins + n_del).choose(n_ins + n_del <= BROADCAST_ROWS)
         after_rows, delta = self.difference_delta(new, gone, probe)
         weights = durable(differences.summed(self.weights, delta))
-        if not weights.filter("weight < 0").isEmpty():
+        held_sets = weights.agg(F.coalesce(F.min("weight"), F.lit(0)).alias("least"), F.count_if(F.col("diff_mask") != 0).alias("n")).head()
+        if held_sets.least < 0:
             raise RuntimeError("a weight fell below zero: the deletes do not match the rows")
         flips = durable(hypergraph.edge_changes(self.weights, weights, self.catalog))
         t_diff, began = time.perf_counter() - began, time.perf_counter()
@@ -161,11 +168,12 @@ class DynamicFdEngine:
         old = self.sigma
         self.rows, self.weights, self.fmin, self.hitting = durable(after_rows), weights, fmin, hitting
         t_hs = time.perf_counter() - began
-        kinds = {r.change: r.n for r in hypergraph.sigma_change(old, self.sigma).groupBy("change").agg(F.count(F.lit(1)).alias("n")).collect()}
-        flipped = {r.kind: r.n for r in flips.groupBy("kind").agg(F.count(F.lit(1)).alias("n")).collect()}
+        self.n_rows += n_ins - n_del
+        tally = hypergraph.sigma_change(old, self.sigma).select(F.col("change").alias("k")).unionAll(flips.select("kind")).unionAll(fmin.select(F.lit("fmin"))).unionAll(hitting.select(F.lit("sigma")))
+        kinds = {r.k: r.n for r in tally.groupBy("k").agg(F.count(F.lit(1)).alias("n")).collect()}
         self.version += 1
         report = Report(
-            batch_id, n_ins, n_del, weights.filter("diff_mask <> 0").count(), flipped.get("gained", 0), flipped.get("lost", 0), fmin.count(), hitting.count(),
+            batch_id, n_ins, n_del, held_sets.n, kinds.get("gained", 0), kinds.get("lost", 0), kinds.get("fmin", 0), kinds.get("sigma", 0),
             kinds.get("added", 0), kinds.get("removed", 0), t_diff, t_hs, effort.get("nodes", 0), effort.get("roots", 0), probe,
         )
         self.reports.append(report)

@@ -47,3 +47,7 @@ def edges(frame: Frame, where: str = "TRUE") -> str:
 
 def fmin(frame: Frame, where: str = "TRUE") -> str:
     return f"WITH {edges(frame, where)} SELECT rhs, edge_mask FROM e WHERE NOT EXISTS (SELECT 1 FROM e f WHERE f.rhs = e.rhs AND f.edge_mask <> e.edge_mask AND (f.edge_mask & e.edge_mask) = f.edge_mask)"
+
+
+def all_edges(frame: Frame, where: str) -> str:
+    return f"WITH {edges(frame, where)} SELECT rhs, edge_mask FROM e"

@@ -123,6 +123,10 @@ def register() -> None:
     add("violations_lab6", lambda s, d: validity.violations(FRAMES["lab6"].read(s, d), ["lang", "quality"], "toxic"), "SELECT lang, quality, count(DISTINCT toxic) AS n_values, count(*) AS n_rows, min(toxic) AS low, max(toxic) AS high FROM labels JOIN documents USING (doc_id) GROUP BY lang, quality HAVING count(DISTINCT toxic) > 1")
     add("removal_count_part6", lambda s, d: validity.removal_count(FRAMES["part6"].read(s, d), ["p_brand"], "p_type"), "SELECT CAST(sum(n) AS BIGINT) AS n_rows, CAST(sum(n - top) AS BIGINT) AS n_remove FROM (SELECT p_brand, sum(c) AS n, max(c) AS top FROM (SELECT p_brand, p_type, count(*) AS c FROM part GROUP BY ALL) GROUP BY p_brand)")
     add("majority_repair_part6", lambda s, d: validity.majority_repair(FRAMES["part6"].read(s, d), ["p_brand"], "p_type"), "SELECT p_brand, p_type AS repaired FROM (SELECT *, row_number() OVER (PARTITION BY p_brand ORDER BY c DESC, p_type) AS k, count(*) OVER (PARTITION BY p_brand) AS n FROM (SELECT p_brand, p_type, count(*) AS c FROM part GROUP BY ALL)) WHERE k = 1 AND n > 1")
+    f = FRAMES["part6"]
+    add("heaviest_differences_part6", lambda s, d, f=f: whole_weights(differences.weighted_differences(f.rows(s, d), f.catalog)).orderBy(F.desc("weight"), "diff_mask").limit(5), f"SELECT * FROM ({oracles.masks(f)}) ORDER BY weight DESC, diff_mask LIMIT 5")
+    f = FRAMES["lab6"]
+    add("edge_changes_lab6", lambda s, d, f=f: hypergraph.edge_changes(differences.weighted_differences(f.rows(s, d, RATIOS[30].start), f.catalog), differences.weighted_differences(f.rows(s, d, RATIOS[30].after), f.catalog), f.catalog).select(F.col("rhs").cast("long").alias("rhs"), "edge_mask", "kind"), f"WITH a AS ({oracles.all_edges(f, RATIOS[30].start)}), b AS ({oracles.all_edges(f, RATIOS[30].after)}) SELECT rhs, edge_mask, 'gained' AS kind FROM (SELECT * FROM b EXCEPT SELECT * FROM a) UNION ALL SELECT rhs, edge_mask, 'lost' FROM (SELECT * FROM a EXCEPT SELECT * FROM b)")
     for name, (query, sql) in {**reasoning.QUERIES, **companions.QUERIES, **live.QUERIES}.items():
         add(name, query, sql)
     for name, query in workloads.QUERIES.items():
