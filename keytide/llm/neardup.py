@@ -41,7 +41,7 @@ class Hashes(dict):
     """64-bit hashes of words, kept while few."""
 
     def __missing__(self, word: bytes) -> int:
-        if len(self) > 500_000:
+        if len(self) > 150_000:
             self.clear()
         value = self[word] = xxhash.xxh3_64_intdigest(word)
         return value

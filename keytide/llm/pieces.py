@@ -23,18 +23,15 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
-from pyspark.sql.pandas.types import to_arrow_schema
 
-from .common import table
+from .common import durable, table
 
 MARK = "▁"
 #: Longest unit of the relational lattice (bits of a mask), and characters of a block.
-LONGEST, BLOCK = 60, 6_000_000
+LONGEST, BLOCK = 60, 4_000_000
 
 
 class Model:
@@ -117,12 +114,12 @@ def piece_table(spark: SparkSession, model: Model) -> DataFrame:
 
 
 def lattice(units: DataFrame, pieces: DataFrame, longest: int, shortest: int = 2) -> DataFrame:
-    """[bucket, unit] distinct -> with edges: array<struct<cost, start, stop, ends, inner>> sorted, for units with an edge."""
+    """[unit] distinct -> [unit, edges]: array<struct<cost, start, stop, ends, inner>> sorted, for units with an edge."""
     parts = units.withColumn("i", F.explode(F.sequence(F.lit(0), F.length("unit") - shortest))).withColumn("l", F.explode(F.sequence(F.lit(shortest), F.least(F.lit(longest), F.length("unit") - F.col("i")))))
     hits = parts.withColumn("piece", F.expr("substring(unit, i + 1, l)")).join(F.broadcast(pieces), "piece")
     ends, inner = F.expr("shiftleft(1L, i) | shiftleft(1L, i + l)"), F.expr("shiftleft(1L, i + l) - shiftleft(1L, i + 1)")
     edge = F.struct((-F.col("score")).alias("cost"), F.col("i").alias("start"), (F.col("i") + F.col("l")).alias("stop"), ends.alias("ends"), inner.alias("inner"))
-    return hits.groupBy("bucket", "unit").agg(F.sort_array(F.collect_list(edge)).alias("edges"))
+    return hits.groupBy("unit").agg(F.sort_array(F.collect_list(edge)).alias("edges"))
 
 
 def merges(unit: Column, edges: Column) -> Column:
@@ -154,115 +151,87 @@ def viterbi(unit: Column, edges: Column) -> Column:
     return F.aggregate(F.sequence(F.lit(1), n), begin, back)["mask"]
 
 
-def blocks_of(batches: Iterator[pa.RecordBatch], text_at: int) -> Iterator[tuple[int, pa.Buffer, list[pa.RecordBatch]]]:
-    """(id, serialised rows, rows) of stretches of about BLOCK characters; the id is a hash of the rows."""
+def packed(docs: DataFrame, path: str, text_at: int) -> DataFrame:
+    """[block, blob, units]: rows in compressed blocks, with the block's distinct units that the lattice encodes."""
 
-    def closed(parts: list[pa.RecordBatch]) -> tuple[int, pa.Buffer, list[pa.RecordBatch]]:
-        sink = pa.BufferOutputStream()
-        with pa.ipc.new_stream(sink, parts[0].schema) as w:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        model, zstd = model_at(path), pa.ipc.IpcWriteOptions(compression="zstd")
+
+        def block(parts: list[pa.RecordBatch]) -> pa.RecordBatch:
+            units: set[str] = set()
             for b in parts:
-                w.write_batch(b)
-        data = sink.getvalue()
-        return xxhash.xxh3_64_intdigest(data) - 2**63, data, parts
-
-    parts, size = [], 0
-    for batch in batches:
-        at = 0
-        for i, n in enumerate(pc.fill_null(pc.utf8_length(batch.column(text_at)), 0).to_pylist()):
-            size += n + 1
-            if size >= BLOCK:
-                yield closed([*parts, batch.slice(at, i + 1 - at)])
-                parts, size, at = [], 0, i + 1
-        if at < batch.num_rows:
-            parts.append(batch.slice(at))
-    if parts:
-        yield closed(parts)
-
-
-def dealt_units(model: Model, parts: list[pa.RecordBatch], text_at: int, buckets: int) -> dict[int, list[str]]:
-    """The distinct units of a block that the lattice encodes, sorted, by bucket."""
-    units: set[str] = set()
-    for b in parts:
-        for t in b.column(text_at):
-            if t.is_valid:
-                units.update(model.split(t.as_py()))
-    out: dict[int, list[str]] = {}
-    for u in sorted(units):
-        if 2 <= len(u) <= LONGEST:
-            out.setdefault(xxhash.xxh32_intdigest(u.encode("utf-8", "surrogatepass")) % buckets, []).append(u)
-    return out
+                for t in b.column(text_at):
+                    if t.is_valid:
+                        units.update(model.split(t.as_py()))
+            sink = pa.BufferOutputStream()
+            with pa.ipc.new_stream(sink, parts[0].schema, options=zstd) as w:
+                for b in parts:
+                    w.write_batch(b)
+            blob = sink.getvalue().to_pybytes()
+            own = sorted(u for u in units if 2 <= len(u) <= LONGEST)
+            return pa.RecordBatch.from_arrays([pa.array([xxhash.xxh3_64_intdigest(blob) - 2**63], pa.int64()), pa.array([blob], pa.binary()), pa.array([own], pa.list_(pa.string()))], names=["block", "blob", "units"])
+
+        parts, size = [], 0
+        for batch in batches:
+            at = 0
+            lengths = [len(t) if t is not None else 0 for t in batch.column(text_at).to_pylist()]
+            for i, n in enumerate(lengths):
+                size += n + 1
+                if size >= BLOCK:
+                    parts.append(batch.slice(at, i + 1 - at))
+                    yield block(parts)
+                    parts, size, at = [], 0, i + 1
+            if at < batch.num_rows:
+                parts.append(batch.slice(at))
+        if parts:
+            yield block(parts)
+
+    return docs.mapInArrow(run, "block long, blob binary, units array<string>")
 
 
 def encoded(docs: DataFrame, path: str, text: str = "text", fold: str = "merges") -> DataFrame:
-    """Every row, with piece_ids: array<int>.
-
-    Units travel in sorted lists by bucket, and only their cut masks come back, in the same order. A block whose units do not
-    arrive as it knows them (its rows were computed anew in another order) makes the merges itself.
-    """
+    """Every row, with piece_ids: array<int>."""
     spark, names = docs.sparkSession, docs.columns
     flat = docs.toDF(*(f"c{i}" for i in range(len(names))))
     at, model = names.index(text), model_at(path)
-    buckets = 4 * int(spark.conf.get("spark.sql.shuffle.partitions"))
-
-    def blobs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for block, data, _ in blocks_of(batches, at):
-            blob = pa.Codec("zstd", compression_level=5).compress(data, asbytes=True)
-            yield pa.RecordBatch.from_arrays([pa.array([block], pa.int64()), pa.array([data.size], pa.int64()), pa.array([blob], pa.binary())], names=["block", "size", "blob"])
-
-    def units(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = model_at(path)
-        for block, _, parts in blocks_of(batches, at):
-            dealt = dealt_units(own, parts, at, buckets)
-            if dealt:
-                yield pa.RecordBatch.from_arrays([pa.array([block] * len(dealt), pa.int64()), pa.array([*dealt], pa.int32()), pa.array([*dealt.values()], pa.list_(pa.string()))], names=["of", "bucket", "units"])
-
-    lists = flat.mapInArrow(units, "of long, bucket int, units array<string>").repartition("bucket")
-    # all steps up to the masks stay where the buckets are; both uses read one exchange
-    distinct = lists.select("bucket", F.explode("units").alias("unit"), "of").groupBy("bucket", "unit").agg(F.min("of").alias("first")).select("bucket", "unit")
+    blocks = durable(packed(flat, path, at))
+    wanted = blocks.select(F.col("block").alias("of"), F.explode("units").alias("unit"))
     pieces = piece_table(spark, model)
     if fold == "merges":
-        cuts = lattice(distinct, pieces, model.longest).select("bucket", "unit", merges(F.col("unit"), F.col("edges")).alias("mask"))
+        graph = lattice(wanted.select("unit").distinct(), pieces, model.longest)
+        cuts = graph.select("unit", merges(F.col("unit"), F.col("edges")).alias("mask"))
     else:
         worst = min(model.scores.values(), default=0.0) - 10
-        chars = distinct.select(F.explode(F.split("unit", "")).alias("piece")).distinct().join(F.broadcast(pieces), "piece", "left_anti").select("piece", F.lit(worst).alias("score"))
-        cuts = lattice(distinct, pieces.unionByName(chars), model.longest, shortest=1).select("bucket", "unit", viterbi(F.col("unit"), F.col("edges")).alias("mask"))
-    met = lists.select("of", "bucket", F.posexplode("units").alias("pos", "unit")).join(cuts, ["bucket", "unit"], "left")
-    masks = met.groupBy("of", "bucket").agg(F.transform(F.sort_array(F.collect_list(F.struct("pos", F.coalesce("mask", F.lit(0)).alias("mask")))), lambda x: x["mask"]).alias("masks"))
+        chars = wanted.select(F.explode(F.split("unit", "")).alias("piece")).distinct().join(F.broadcast(pieces), "piece", "left_anti").select("piece", F.lit(worst).alias("score"))
+        graph = lattice(wanted.select("unit").distinct(), pieces.unionByName(chars), model.longest, shortest=1)
+        cuts = graph.select("unit", viterbi(F.col("unit"), F.col("edges")).alias("mask"))
+    met = wanted.join(cuts, "unit").select("of", "unit", "mask")
 
     def assemble(left: pa.Table, right: pa.Table) -> pa.Table:
         own, out = model_at(path), []
-        came = {b: m for b, m in zip(right.column("bucket").to_pylist(), right.column("masks"))} if right.num_rows else {}
-        for size, blob in zip(left.column("size").to_pylist(), left.column("blob")):
-            data = pa.Codec("zstd").decompress(blob.as_buffer(), size)
-            parts = [*pa.ipc.open_stream(data)]
-            known: dict[str, list[int]] = {}
-            for b, own_units in dealt_units(own, parts, at, buckets).items():
-                if b in came and len(ms := came[b].values.to_numpy()) == len(own_units):
-                    for u, m in zip(own_units, ms.tolist()):
-                        known[u] = own.piece_ids(cut(u, m or None))
-
-            def ids_of(unit: str) -> list[int]:
-                if (ids := known.get(unit)) is None:  # noqa: B023
-                    ids = known[unit] = own.piece_ids(own.merged(unit))  # noqa: B023
-                return ids
-
-            for batch in parts:
-                rows = []
+        known: dict[str, list[int]] = {u: own.piece_ids(cut(u, m)) for u, m in zip(right.column("unit").to_pylist(), right.column("mask").to_pylist())}
+
+        def ids_of(unit: str) -> list[int]:
+            if (ids := known.get(unit)) is None:
+                ids = known[unit] = own.piece_ids(own.merged(unit) if len(unit) > LONGEST else [*unit])
+            return ids
+
+        for blob in left.column("blob"):
+            for batch in pa.ipc.open_stream(pa.BufferReader(blob.as_buffer())):
+                lists = []
                 for t in batch.column(at):
                     if t.is_valid:
                         flat_ids: list[int] = []
                         for u in own.split(t.as_py()):
                             flat_ids += ids_of(u)
-                        rows.append(np.array(flat_ids, np.int32))
+                        lists.append(np.array(flat_ids, np.int32))
                     else:
-                        rows.append(None)
-                out.append(pa.RecordBatch.from_arrays([*batch.columns, pa.array(rows, pa.list_(pa.int32()))], names=[*batch.schema.names, "piece_ids"]))
-        return pa.Table.from_batches(out) if out else pa.table({f.name: pa.array([], f.type) for f in empty})
+                        lists.append(None)
+                out.append(pa.RecordBatch.from_arrays([*batch.columns, pa.array(lists, pa.list_(pa.int32()))], names=[*batch.schema.names, "piece_ids"]))
+        return pa.Table.from_batches(out)
 
     kinds = ", ".join(f"c{i} {f.dataType.simpleString()}" for i, f in enumerate(docs.schema)) + ", piece_ids array<int>"
-    empty = to_arrow_schema(T.StructType.fromDDL(kinds))
-    whole = flat.mapInArrow(blobs, "block long, size long, blob binary")
-    done = whole.groupBy("block").cogroup(masks.groupBy("of")).applyInArrow(assemble, kinds)
+    done = blocks.select("block", "blob").groupBy("block").cogroup(met.groupBy("of")).applyInArrow(assemble, kinds)
     return done.toDF(*names, "piece_ids")
 
 
