@@ -14,7 +14,7 @@ from keytide.baselines.lattice_dynamic import LatticeDynamic
 from keytide.functions.durable import durable
 from keytide.operators import differences, hypergraph, transversal
 from keytide.plans.engine import DynamicFdEngine
-from keytide.sources.frames import FRAMES, RATIOS, Frame, Split, embedding, long_lines, star
+from keytide.sources.frames import FRAMES, RATIOS, Frame, Split, embedding, star
 
 
 def timed(job: Callable, runs: int = 1, limit: float = 18_000) -> tuple[float, object]:
@@ -74,24 +74,25 @@ def measured(spark, sf_dir, cases: list[tuple[str, float, Frame, Split]], batch:
 
 
 def vary_attributes(spark, sf_dir):
-    return measured(spark, sf_dir, [("attributes", m, star(m, 120), Split.of(0.2, 0.5)) for m in (8, 12, 16)])
+    return measured(spark, sf_dir, [("attributes", m, star(m), Split.of(0.2, 0.5)) for m in (8, 12, 16)])
 
 
 def vary_changes(spark, sf_dir):
-    return measured(spark, sf_dir, [("ratio", r, long_lines(300), Split.of(r, 0.5)) for r in (0.1, 0.2, 0.4)])
+    return measured(spark, sf_dir, [("ratio", r, FRAMES["li11"], Split.of(r, 0.5)) for r in (0.1, 0.2, 0.4)])
 
 
 def vary_rows(spark, sf_dir):
-    return measured(spark, sf_dir, [("below", n, long_lines(n), Split.of(0.2, 0.5)) for n in (150, 300, 600)])
+    """r grows up to nine tenths of the table; a tenth of r comes and as much goes, so that the last case deals out nearly the whole table."""
+    return measured(spark, sf_dir, [("thousandths", n, FRAMES["li11"], Split(n // 10, round(1000 / 11), n)) for n in (225, 450, 900)])
 
 
 def vary_lambda(spark, sf_dir):
-    return measured(spark, sf_dir, [("lambda", x, star(12, 120), Split.of(0.2, x)) for x in (0.0, 0.5, 1.0)])
+    return measured(spark, sf_dir, [("lambda", x, star(12), Split.of(0.2, x)) for x in (0.0, 0.5, 1.0)])
 
 
 def series(spark, sf_dir, sizes: tuple[int, ...] = (1, 4)) -> DataFrame:
     """The same changes in one batch and in several, one after another."""
-    f, split = long_lines(300), Split.of(0.2, 1 / 3)
+    f, split = FRAMES["li11"], Split.of(0.2, 1 / 3)
     out = []
     for k in sizes:
         engine = DynamicFdEngine.from_rows(durable(f.rows(spark, sf_dir, split.start)), f.catalog)
@@ -104,7 +105,7 @@ def series(spark, sf_dir, sizes: tuple[int, ...] = (1, 4)) -> DataFrame:
 
 def auxiliary(spark, sf_dir):
     """Sizes of the kept structures."""
-    frames = [FRAMES[n] for n in ("nat5", "sup4", "cust5", "part6", "lab6", "li11", "star16")] + [embedding(10, 200)]
+    frames = [FRAMES[n] for n in ("nat5", "sup4", "cust5", "part6", "lab6", "li11", "star16")] + [embedding(10)]
     out = []
     for f in frames:
         engine = DynamicFdEngine.from_rows(durable(f.rows(spark, sf_dir)), f.catalog)
@@ -114,7 +115,7 @@ def auxiliary(spark, sf_dir):
 
 def upkeep_against_enumeration(spark, sf_dir, ratios: tuple[float, ...] = (0.1, 0.3, 0.6, 1.0)) -> DataFrame:
     """Search effort and seconds of absorbing or retracting a share of the edges, beside enumeration from scratch, over every right side."""
-    f = star(16, 300)
+    f = FRAMES["star16"]
     edges: dict[int, list[int]] = {}
     for r in hypergraph.edges_all(differences.weighted_differences(f.rows(spark, sf_dir), f.catalog).select("diff_mask"), f.catalog).collect():  # one small graph per attribute
         edges.setdefault(int(r.rhs), []).append(r.edge_mask)

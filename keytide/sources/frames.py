@@ -72,25 +72,22 @@ FRAMES = {
         Frame("lab6", "SELECT l.doc_id, quality, toxic, lang, source, n_chars FROM {labels} l JOIN {documents} d ON l.doc_id = d.doc_id", ("doc_id", "quality", "toxic", "lang", "source", "n_chars"), "doc_id"),
         whole("conv4", "conversations", "conv_id turn role text", "conv_id * 1000 + turn"),
         whole("pages3", "pages", "page_id url html", "page_id"),
-        Frame("li11", "SELECT * FROM {lineitem} WHERE l_orderkey < 300", tuple(LINE.split()), LINE_KEY, keyed=False),
-        Frame("star16", f"SELECT * FROM {STAR_JOIN} WHERE l_orderkey < 120", tuple(STAR.split()), LINE_KEY, keyed=False),
+        Frame("li11", "SELECT * FROM {lineitem}", tuple(LINE.split()), LINE_KEY, keyed=False),
+        Frame("star16", f"SELECT * FROM {STAR_JOIN}", tuple(STAR.split()), LINE_KEY, keyed=False),
     )
 }
 
 
-def star(width: int, below: int) -> Frame:
-    """The first `width` attributes of the joined star."""
-    return Frame(f"star{width}", f"SELECT * FROM {STAR_JOIN} WHERE l_orderkey < {below}", tuple(STAR.split()[:width]), LINE_KEY, keyed=False)
+def star(width: int, below: int | None = None) -> Frame:
+    """The first `width` attributes of the joined star; `below` cuts a fixture for tests."""
+    cut = "" if below is None else f" WHERE l_orderkey < {below}"
+    return Frame(f"star{width}", f"SELECT * FROM {STAR_JOIN}{cut}", tuple(STAR.split()[:width]), LINE_KEY, keyed=False)
 
 
-def embedding(width: int, rows: int = 10**9) -> Frame:
+def embedding(width: int) -> Frame:
     """width - 1 binned dimensions and the label; Spark only."""
     dims = ", ".join(f"round(4 * embedding[{i}]) AS d{i}" for i in range(width - 1))
-    return Frame(f"emb{width}", f"SELECT vec_id, {dims}, label FROM {{embeddings}} WHERE vec_id < {rows}", (*(f"d{i}" for i in range(width - 1)), "label"), "vec_id")
-
-
-def long_lines(below: int) -> Frame:
-    return Frame("li11", f"SELECT * FROM {{lineitem}} WHERE l_orderkey < {below}", tuple(LINE.split()), LINE_KEY, keyed=False)
+    return Frame(f"emb{width}", f"SELECT vec_id, {dims}, label FROM {{embeddings}}", (*(f"d{i}" for i in range(width - 1)), "label"), "vec_id")
 
 
 # The arithmetic of the splits, the same in both engines.
@@ -100,26 +97,27 @@ DEAL2 = "(((_split * 40503) + 12345) % 65536) % 1000"
 
 @dataclass(frozen=True)
 class Split:
-    """r is eight tenths; `ins` thousandths of the table come; of both, `dels` thousandths go."""
+    """r is `begin` thousandths; `ins` thousandths of the table come; of both, `dels` thousandths go."""
 
     ins: int
     dels: int
+    begin: int = 800
 
     @property
     def start(self) -> str:
-        return f"{DEAL} < 800"
+        return f"{DEAL} < {self.begin}"
 
     @property
     def inserted(self) -> str:
-        return f"{DEAL} >= 800 AND {DEAL} < {800 + self.ins}"
+        return f"{DEAL} >= {self.begin} AND {DEAL} < {self.begin + self.ins}"
 
     @property
     def deleted(self) -> str:
-        return f"{DEAL} < {800 + self.ins} AND {DEAL2} < {self.dels}"
+        return f"{DEAL} < {self.begin + self.ins} AND {DEAL2} < {self.dels}"
 
     @property
     def after(self) -> str:
-        return f"{DEAL} < {800 + self.ins} AND {DEAL2} >= {self.dels}"
+        return f"{DEAL} < {self.begin + self.ins} AND {DEAL2} >= {self.dels}"
 
     @classmethod
     def of(cls, ratio: float, lam: float) -> Split:

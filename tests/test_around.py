@@ -2,16 +2,17 @@
 
 import itertools
 
+import duckdb
 from pyspark.sql import functions as F
 
 from keytide.functions import sqlface
 from keytide.functions.ship import ship
 from keytide.operators import reasoning, validity
-from keytide.plans import workloads
+from keytide.plans import queries, workloads
 from keytide.plans.catalog import Catalog, coded
 from keytide.plans.engine import DynamicFdEngine
 from keytide.sources import io
-from keytide.sources.frames import FRAMES, RATIOS, Split, star
+from keytide.sources.frames import FRAMES, RATIOS, Split, embedding, star
 from keytide.streaming import live
 
 SF = "/root/testdata/sf0.001"
@@ -109,3 +110,17 @@ def test_upkeep_saves_work(spark):
 
 def test_product_of_masks_has_all_subsets():
     assert sorted(x for (x,) in sqlface.IterSubsets().eval(0b1011)) == sorted(sum(c) for n in range(4) for c in itertools.combinations((1, 2, 8), n))
+
+
+def test_long_frames_are_whole_tables(spark):
+    lines = spark.read.parquet(f"{SF}/lineitem.parquet").count()
+    for f in (FRAMES["li11"], FRAMES["star16"], star(8), star(12)):
+        assert f.read(spark, SF).count() == lines
+    assert embedding(10).read(spark, SF).count() == spark.read.parquet(f"{SF}/embeddings.parquet").count()
+
+
+def test_long_lines_equal_their_sql(spark):
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW lineitem AS SELECT * FROM '{SF}/lineitem.parquet'")
+    got = {(r.rhs, r.lhs_mask) for r in queries.QUERIES["sigma_li11"](spark, SF).collect()}
+    assert got == {r[:2] for r in con.execute(queries.ORACLES["sigma_li11"]).fetchall()}
