@@ -5,11 +5,16 @@ a leaf holds the rest of the line in four segments. Within a leaf, lines fall un
 (long lines) all but one, which is then the template's variable field. A template that stands in enough documents recurs; its first
 line (smallest id, then place) stays, every other line under it is dropped.
 
+Passages inside the remaining lines are matched word by word: every stretch of PASSAGE words that stands in two documents or more
+goes but for its first place. Stretches are found by fingerprints, the least n-gram hash of each window of n-grams, so that any two
+equal stretches of PASSAGE words share one; the stretches around shared fingerprints are then compared by their own hashes.
+
 Levels, counts and first lines are plain aggregates over template keys: a hot template is pre-aggregated, and no leaf is ever
 collected. Lines of leaves with a single line are set aside before templates are formed.
 
 Defined cases: null text stays null, empty text stays empty; lines without words are never dropped; rows that share an id are
-one document; null ids are one document, last; a document that had words and loses all its lines is left with an empty text
+one document; null ids are one document, last; a line of which a passage is cut keeps its other words, and counts as dropped only
+when none are left; a document that had words and loses all its lines is left with an empty text
 (`deduplicated` removes it); an empty table gives an empty result; extra columns are kept whatever their names.
 """
 
@@ -17,7 +22,9 @@ from __future__ import annotations
 
 import re
 from collections.abc import Iterator
+from functools import lru_cache
 
+import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
@@ -29,6 +36,13 @@ from .common import WORD_RE, durable, table
 LEAD, SEGMENTS, LEAST_REST = 3, 4, 8
 #: Documents a template must stand in; lines under SHORT tokens need more.
 MIN_DOCS, SHORT, SHORT_DOCS = 3, 5, 20
+#: Words of a passage; words of an n-gram, and n-grams that a fingerprint is the least of.
+PASSAGE, GRAM = 50, 16
+WINDOW = PASSAGE - GRAM + 1
+BASE = 0x9E3779B97F4A7C15
+#: Words whose fingerprints are taken together; documents whose ids are broadcast at most.
+AT_ONCE, BROADCAST_DOCS = 16_384, 100_000
+BLANKS = " \t\x0b\x0c\r"
 WITH_DIGIT = re.compile(r"[^\x20\x09-\x0D]*[0-9][^\x20\x09-\x0D]*")
 NO_ID = 2**63 - 1
 
@@ -89,17 +103,175 @@ def dropped_places(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     return hit.select("id", F.explode(later).alias("place")).distinct().groupBy("id").agg(F.sort_array(F.collect_list("place")).alias("places"))
 
 
+def split_words(line: str) -> list[bytes]:
+    """The words of a line. As bytes: these split at exactly the blanks of WORD."""
+    return line.encode("utf-8", "surrogatepass").split()
+
+
+@lru_cache(1)
+def byte_codes() -> np.ndarray:
+    return np.array([xxhash.xxh3_64_intdigest(bytes([b])) for b in range(256)], np.uint64)
+
+
+@lru_cache(4)
+def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+    """The first n powers of the base and of its inverse modulo 2**64."""
+    return tuple(np.cumprod(np.concatenate([np.ones(1, np.uint64), np.full(n - 1, b, np.uint64)])) for b in (BASE, pow(BASE, -1, 2**64)))
+
+
+def stretches(words: list[bytes], length: int) -> np.ndarray:
+    """A hash of every stretch of `length` words, from sums of byte codes times powers of an odd base."""
+    data = np.frombuffer(b" ".join(words), np.uint8)
+    up, down = powers(1 << max(12, len(data).bit_length()))
+    sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(byte_codes()[data] * up[: len(data)])])
+    gaps = np.flatnonzero(data == 32)
+    starts = np.concatenate([[0], gaps + 1])[: len(words) - length + 1]
+    ends = np.concatenate([gaps, [len(data)]])[length - 1 :]
+    out = (sums[ends] - sums[starts]) * down[starts]
+    out = (out ^ (out >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
+    return (out ^ (out >> np.uint64(32))).view(np.int64)
+
+
+def sliding(x: np.ndarray, width: int, least: bool) -> np.ndarray:
+    """The least or greatest of every `width` neighbours, by doubling."""
+    n, pick = 1, np.minimum if least else np.maximum
+    while n < width:
+        step = min(n, width - n)
+        x, n = pick(x[:-step], x[step:]), n + step
+    return x
+
+
+def fingerprints(words: list[bytes], sizes: list[int]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(line, place in it, hash) of the n-grams that are least in some window inside a line; the lines' words stand one after another."""
+    grams = stretches(words, GRAM)
+    line = np.repeat(np.arange(len(sizes)), sizes)
+    lowest = np.iinfo(np.int64).min
+    least = np.where(line[: len(line) - PASSAGE + 1] == line[PASSAGE - 1 :], sliding(grams, WINDOW, True), lowest)
+    pad = np.full(WINDOW - 1, lowest)
+    at = np.flatnonzero(sliding(np.concatenate([pad, least, pad]), WINDOW, False) == grams)
+    at = at[line[at] == line[at + GRAM - 1]]
+    return line[at], (at - (np.cumsum(sizes) - sizes)[line[at]]).astype(np.int32), grams[at]
+
+
+def flat(parts: list[tuple], kinds: list, names: list[str]) -> pa.RecordBatch:
+    """One batch of parts (id, place, places of words, hashes)."""
+    sizes = [len(x[2]) for x in parts]
+    cols = [np.repeat(np.array([x[k] for x in parts], kind), sizes) for k, kind in enumerate(kinds[:2])]
+    cols += [np.concatenate([np.zeros(0, kind), *(x[k] for x in parts)]).astype(kind) for k, kind in enumerate(kinds[2:], 2)]
+    return pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=names)
+
+
+PLACED, KINDS = ["id", "place", "at", "key"], [np.int64, np.int32, np.int32, np.int64]
+
+
+def prints_of(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
+    """[id, place, at, key]: the fingerprints of every line of PASSAGE words or more."""
+
+    def found(at: list[tuple[int, int]], sizes: list[int], words: list[bytes]) -> pa.RecordBatch:
+        line, place, key = fingerprints(words, sizes)
+        of = np.array(at, np.int64)[line]
+        return pa.RecordBatch.from_arrays([pa.array(c) for c in (of[:, 0], of[:, 1].astype(np.int32), place, key)], names=PLACED)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        at, sizes, words = [], [], []
+        for batch in batches:
+            for i, t in zip(batch.column(0).to_pylist(), batch.column(1)):
+                for place, line in enumerate((t.as_py() or "").split("\n")):
+                    if len(line) >= 2 * PASSAGE - 1 and len(own := split_words(line)) >= PASSAGE:
+                        at.append((NO_ID if i is None else i, place))
+                        sizes.append(len(own))
+                        words += own
+                if len(words) >= AT_ONCE:
+                    yield found(at, sizes, words)
+                    at, sizes, words = [], [], []
+        if words:
+            yield found(at, sizes, words)
+
+    return docs.select(F.col(doc_id).cast("long"), text).mapInArrow(run, "id long, place int, at int, key long")
+
+
+def passages_at(docs: DataFrame) -> DataFrame:
+    """[id, place, at, key]: the stretches of PASSAGE words that hold a given n-gram, from [id, text, spots]."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            parts = []
+            for i, t, spots in zip(*(batch.column(k).to_pylist() for k in range(3))):
+                lines, by_place = (t or "").split("\n"), {}
+                for s in spots:
+                    by_place.setdefault(s["place"], []).append(s["at"])
+                for place, ats in by_place.items():
+                    words = split_words(lines[place]) if place < len(lines) else []  # rows may share an id
+                    if len(words) >= PASSAGE:
+                        all_ = stretches(words, PASSAGE)
+                        at = np.unique(np.concatenate([np.arange(max(0, a - PASSAGE + GRAM), min(a + 1, len(all_))) for a in ats]))
+                        parts.append((i, place, at, all_[at]))
+            yield flat(parts, KINDS, PLACED)
+
+    return docs.mapInArrow(run, "id long, place int, at int, key long")
+
+
+def trimmed(text: str | None, cuts: list | None) -> tuple[str, list[int]] | None:
+    """The text without the stretches [place, at, key], and the places of lines that lose all words. Stretches of another row with the id do not fit."""
+    if text is None or cuts is None:
+        return None
+    lines, by_place, gone = text.split("\n"), {}, []
+    for c in cuts:
+        by_place.setdefault(c["place"], []).append((c["at"], c["key"]))
+    for place, own in by_place.items():
+        line = lines[place] if place < len(lines) else ""
+        spans = [m.span() for m in WORD_RE.finditer(line)]
+        if len(spans) < PASSAGE:
+            continue
+        all_ = stretches(split_words(line), PASSAGE)
+        out = np.zeros(len(spans), bool)
+        for at, key in own:
+            if at < len(all_) and all_[at] == key:
+                out[at : at + PASSAGE] = True
+        if out.all():
+            gone.append(place)
+        elif out.any():
+            edges = np.flatnonzero(np.diff(np.concatenate([[0], out.view(np.int8), [0]])))
+            for a, b in reversed([*zip(edges[::2].tolist(), edges[1::2].tolist())]):
+                after = line[spans[b - 1][1] :].lstrip(BLANKS)
+                line = line[: spans[a][0]] + after if after else line[: spans[a][0]].rstrip(BLANKS)
+            lines[place] = line
+    return "\n".join(lines), gone
+
+
+def passage_cuts(docs: DataFrame, drops: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """[id, cuts]: the stretches [place, at, key] to cut from the lines that `drops` [id, places] leaves."""
+    apart = F.col("lo") != F.col("hi")
+    left_out = drops.select("id", F.explode("places").alias("place"))
+    prints = durable(prints_of(docs, doc_id, text).join(left_out, ["id", "place"], "left_anti"))
+    shared = prints.groupBy("key").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).filter(apart).select("key")
+    spots = durable(prints.join(durable(shared), "key").groupBy("id").agg(F.collect_list(F.struct("place", "at")).alias("spots")))
+    texts = docs.select(F.coalesce(F.col(doc_id).cast("long"), F.lit(NO_ID)).alias("id"), F.col(text).alias("t"))
+    if spots.count() <= BROADCAST_DOCS:  # else all texts are shuffled
+        texts = texts.join(F.broadcast(spots.select("id")), "id", "left_semi")
+    found = durable(passages_at(texts.join(spots, "id").select("id", "t", "spots")))
+    first = F.min(F.struct(F.col("id").alias("i"), F.col("place").alias("p"), F.col("at").alias("a"))).alias("first")
+    firsts = durable(found.groupBy("key").agg(F.min("id").alias("lo"), F.max("id").alias("hi"), first).filter(apart).select("key", "first"))
+    later = (F.col("id") != F.col("first.i")) | (F.col("place") != F.col("first.p")) | (F.col("at") - F.col("first.a") >= PASSAGE)
+    return found.join(firsts, "key").filter(later).groupBy("id").agg(F.collect_list(F.struct("place", "at", "key")).alias("cuts"))
+
+
 def cleaned(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", min_docs: int = MIN_DOCS, short_docs: int = SHORT_DOCS) -> DataFrame:
-    """Every row, its text without the dropped lines, and lines_before, lines_dropped."""
-    drops = dropped_places(docs, doc_id, text, min_docs, short_docs).toDF("_id", "_places")
+    """Every row, its text without the dropped lines and cut passages, and lines_before, lines_dropped."""
+    drops = durable(dropped_places(docs, doc_id, text, min_docs, short_docs))
+    gone = drops.join(passage_cuts(docs, drops, doc_id, text), "id", "full").toDF("_id", "_places", "_cuts")
     names = docs.columns
     flat = docs.toDF(*(f"c{i}" for i in range(len(names))))
     at, body = f"c{names.index(doc_id)}", f"c{names.index(text)}"
-    joined = flat.withColumn("_id", F.coalesce(F.col(at).cast("long"), F.lit(NO_ID))).join(drops, "_id", "left")
-    lines = F.split(F.col(body), "\n", -1)
-    kept = F.array_join(F.filter(lines, lambda _, i: ~F.array_contains("_places", i)), "\n")
-    out = joined.withColumn("_text", F.when(F.col("_places").isNull(), F.col(body)).otherwise(kept)).withColumn("_lines", F.size(lines))
-    return out.select(*(F.col("_text" if n == text else f"c{i}").alias(n) for i, n in enumerate(names)), F.greatest("_lines", F.lit(0)).cast("long").alias("lines_before"), F.coalesce(F.size("_places"), F.lit(0)).cast("long").alias("lines_dropped"))
+    joined = flat.withColumn("_id", F.coalesce(F.col(at).cast("long"), F.lit(NO_ID))).join(gone, "_id", "left")
+    cut = F.udf(trimmed, "struct<text string, gone array<int>>")(F.when(F.col("_cuts").isNotNull(), F.col(body)), "_cuts")
+    joined = joined.withColumn("_cut", cut)
+    none = F.array().cast("array<int>")
+    joined = joined.withColumn("_out", F.array_union(F.coalesce("_places", none), F.coalesce("_cut.gone", none)))
+    lines = F.split(F.coalesce("_cut.text", body), "\n", -1)
+    kept = F.array_join(F.filter(lines, lambda _, i: ~F.array_contains("_out", i)), "\n")
+    out = joined.withColumn("_text", F.when(F.col("_places").isNull() & F.col("_cuts").isNull(), F.col(body)).otherwise(kept)).withColumn("_lines", F.size(lines))
+    return out.select(*(F.col("_text" if n == text else f"c{i}").alias(n) for i, n in enumerate(names)), F.greatest("_lines", F.lit(0)).cast("long").alias("lines_before"), F.size("_out").cast("long").alias("lines_dropped"))
 
 
 def deduplicated(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", **options) -> DataFrame:

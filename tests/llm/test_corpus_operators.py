@@ -104,6 +104,42 @@ def test_line_templates_generalise_fields():
     assert a[:2] == b[:2] and lines.parsed(" \t") is None and a[:2] != lines.parsed("user 17 logged in from home")[:2]
 
 
+def test_passages_inside_lines_equal_brute_force(spark):
+    rng, n = random.Random(8), lines.PASSAGE
+    word = lambda: f"w{rng.randint(0, 10**6)}"
+    pool = [[word() for _ in range(k)] for k in (n - 1, n, n + 10, 3 * n)] + [["again"] * (2 * n + 7)]
+    rows = [(i, "\n".join(" ".join([word() for _ in range(rng.randint(1, 40))] + rng.choice(pool) + [word() for _ in range(rng.randint(0, 30))]) for _ in range(3))) for i in range(12)]
+    rows += [(20, " ".join(pool[3])), (21, " ".join(pool[3][:60] + ["inserted"] + pool[3][60:])), (None, " ".join(pool[2] + pool[1])), (30, None), (31, "short")]
+    of = lambda i: lines.NO_ID if i is None else i
+    seen = collections.defaultdict(list)
+    for i, t in rows:
+        for p, line in enumerate((t or "").split("\n")):
+            words = line.split()
+            for a in range(len(words) - n + 1):
+                seen[tuple(words[a : a + n])].append((of(i), p, a))
+    cut = collections.defaultdict(set)
+    for at in seen.values():
+        if len({i for i, *_ in at}) > 1:
+            first = min(at)
+            for i, p, a in at:
+                if (i, p) != first[:2] or a - first[2] >= n:
+                    cut[i, p] |= {*range(a, a + n)}
+    got = {of(r.doc_id): r for r in lines.cleaned(rows_of(spark, rows, "doc_id long, text string"), min_docs=99, short_docs=99).collect()}
+    assert cut
+    for i, t in rows:
+        kept = [[w for a, w in enumerate(line.split()) if a not in cut[of(i), p]] for p, line in enumerate((t or "").split("\n"))]
+        want = [" ".join(k) for k, line in zip(kept, (t or "").split("\n")) if k or not line.split()]
+        assert (got[of(i)].text or "") == "\n".join(want), i
+        assert got[of(i)].lines_dropped == len(kept) - len(want)
+
+
+def test_rows_sharing_an_id_lose_only_their_own_passages(spark):
+    passage, other = " ".join(f"p{k}" for k in range(55)), " ".join(f"q{k}" for k in range(70))
+    rows = [(1, "x " + passage), (2, "one two " + passage), (2, other)]
+    out = lines.deduplicated(rows_of(spark, rows, "doc_id long, text string")).collect()
+    assert sorted(r.text for r in out) == sorted(["x " + passage, "one two", other])
+
+
 # SentencePiece
 
 PATH = _tokenizer_assets.path("piece_bpe_32k.model")
