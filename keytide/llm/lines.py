@@ -34,8 +34,9 @@ from .common import WORD_RE, durable, table
 
 #: Leading tokens that make a leaf, segments of the rest, and the least length of a rest with a variable field.
 LEAD, SEGMENTS, LEAST_REST = 3, 4, 8
-#: Documents a template must stand in; lines under SHORT tokens need more.
-MIN_DOCS, SHORT, SHORT_DOCS = 3, 5, 20
+#: Documents a template must stand in: whole lines, and from LONG tokens on lines with a variable field; shorter ones with such a field; lines under SHORT tokens.
+WHOLE_DOCS, MIN_DOCS, SHORT_DOCS = 2, 3, 20
+SHORT, LONG = 5, 50
 #: Words of a passage; words of an n-gram, and n-grams that a fingerprint is the least of.
 PASSAGE, GRAM = 50, 16
 WINDOW = PASSAGE - GRAM + 1
@@ -66,8 +67,8 @@ def parsed(line: str) -> tuple[int, int, list[int], int] | None:
 
 
 def templates_of(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
-    """[id, leaf, whole, segments, short, places] for every template of every row, places from 0."""
-    kind = pa.schema([("id", pa.int64()), ("leaf", pa.int64()), ("whole", pa.int64()), ("segments", pa.list_(pa.int64())), ("short", pa.bool_()), ("places", pa.list_(pa.int32()))])
+    """[id, leaf, whole, segments, tokens, places] for every template of every row, places from 0."""
+    kind = pa.schema([("id", pa.int64()), ("leaf", pa.int64()), ("whole", pa.int64()), ("segments", pa.list_(pa.int64())), ("tokens", pa.int32()), ("places", pa.list_(pa.int32()))])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -78,27 +79,34 @@ def templates_of(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
                     if p := parsed(line):
                         own.setdefault(p[:2], (*p, []))[4].append(place)
                 for leaf, whole, segments, n, at in own.values():
-                    for c, v in zip(cols, (NO_ID if i is None else i, leaf, whole, segments, n < SHORT, at)):
+                    for c, v in zip(cols, (NO_ID if i is None else i, leaf, whole, segments, n, at)):
                         c.append(v)
             yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cols, kind)], schema=kind)
 
-    return docs.select(F.col(doc_id).cast("long"), text).mapInArrow(run, "id long, leaf long, whole long, segments array<long>, short boolean, places array<int>")
+    return docs.select(F.col(doc_id).cast("long"), text).mapInArrow(run, "id long, leaf long, whole long, segments array<long>, tokens int, places array<int>")
 
 
-def dropped_places(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", min_docs: int = MIN_DOCS, short_docs: int = SHORT_DOCS) -> DataFrame:
+def dropped_places(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", min_docs: int = MIN_DOCS, short_docs: int = SHORT_DOCS, whole_docs: int = WHOLE_DOCS) -> DataFrame:
     """[id, places]: the lines to drop of each document that has any."""
     lines = durable(templates_of(docs, doc_id, text))
-    leaves = lines.groupBy("leaf").agg(F.count(F.lit(1)).alias("c"), F.bool_and("short").alias("short"))
-    leaves = leaves.filter(F.col("c") >= F.when(F.col("short"), short_docs).otherwise(min_docs)).select("leaf")
+    need = F.when(F.col("tokens") < SHORT, short_docs).otherwise(whole_docs)
+    need_open = F.when(F.col("tokens") < LONG, min_docs).otherwise(whole_docs)
+    leaves = lines.groupBy("leaf", "tokens").agg(F.count(F.lit(1)).alias("c"))
+    leaves = leaves.filter(F.col("c") >= F.least(need, need_open)).select("leaf")
     # stored first, so that the join's own exchange holds the lines and a hot leaf's rows can be split over tasks
     shared = durable(lines.join(durable(leaves), "leaf", "left_semi"))
     # one key for the whole template, and one per segment left open
     opened = F.when(F.size("segments") > 0, F.transform(F.sequence(F.lit(1), F.lit(SEGMENTS)), lambda k: F.xxhash64("leaf", k, F.filter("segments", lambda _, i: i != k - 1)))).otherwise(F.array().cast("array<bigint>"))
-    keyed = shared.select("id", "leaf", "short", "places", F.explode(F.array_append(opened, F.col("whole"))).alias("key"))
+    keys = F.array_append(F.transform(opened, lambda k: F.struct(k.alias("key"), need_open.alias("need"))), F.struct(F.col("whole").alias("key"), need.alias("need")))
+    keyed = shared.select("id", "leaf", "places", F.inline(keys))
     first = F.struct(F.col("id").alias("i"), F.array_min("places").alias("p"))
-    recurring = keyed.groupBy("leaf", "key").agg(F.min(F.col("id")).alias("lo"), F.max("id").alias("hi"), F.count(F.lit(1)).alias("c"), F.bool_and("short").alias("s"), F.min(first).alias("first"))
-    recurring = recurring.filter((F.col("lo") != F.col("hi")) & (F.col("c") >= F.when(F.col("s"), short_docs).otherwise(min_docs))).select("leaf", "key", "first")
-    hit = keyed.join(durable(recurring), ["leaf", "key"])
+    recurring = keyed.groupBy("leaf", "key", "need").agg(F.min(F.col("id")).alias("lo"), F.max("id").alias("hi"), F.count(F.lit(1)).alias("c"), F.min(first).alias("first"))
+    recurring = recurring.filter((F.col("lo") != F.col("hi")) & (F.col("c") >= F.col("need"))).select("leaf", "key", "first")
+    hit = durable(keyed.join(durable(recurring), ["leaf", "key"]))
+    # rows are not documents: an id counts once, whatever its lines and rows; two documents are told by lo and hi
+    counted = hit.filter("need > 2").select("leaf", "key", "need", "id").distinct().groupBy("leaf", "key", "need").agg(F.count(F.lit(1)).alias("c"))
+    enough = durable(counted.filter("c >= need").select("leaf", "key"))
+    hit = hit.filter("need <= 2").unionByName(hit.filter("need > 2").join(enough, ["leaf", "key"], "left_semi"))
     later = F.filter("places", lambda p: (F.col("id") != F.col("first.i")) | (p != F.col("first.p")))
     return hit.select("id", F.explode(later).alias("place")).distinct().groupBy("id").agg(F.sort_array(F.collect_list("place")).alias("places"))
 
@@ -195,8 +203,9 @@ def passages_at(docs: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            parts = []
-            for i, t, spots in zip(*(batch.column(k).to_pylist() for k in range(3))):
+            parts, size = [], 0
+            for row in range(batch.num_rows):  # one at a time: spots are many objects
+                i, t, spots = (batch.column(k)[row].as_py() for k in range(3))
                 lines, by_place = (t or "").split("\n"), {}
                 for s in spots:
                     by_place.setdefault(s["place"], []).append(s["at"])
@@ -206,6 +215,10 @@ def passages_at(docs: DataFrame) -> DataFrame:
                         all_ = stretches(words, PASSAGE)
                         at = np.unique(np.concatenate([np.arange(max(0, a - PASSAGE + GRAM), min(a + 1, len(all_))) for a in ats]))
                         parts.append((i, place, at, all_[at]))
+                        size += len(at)
+                if size >= AT_ONCE:
+                    yield flat(parts, KINDS, PLACED)
+                    parts, size = [], 0
             yield flat(parts, KINDS, PLACED)
 
     return docs.mapInArrow(run, "id long, place int, at int, key long")
@@ -256,9 +269,9 @@ def passage_cuts(docs: DataFrame, drops: DataFrame, doc_id: str = "doc_id", text
     return found.join(firsts, "key").filter(later).groupBy("id").agg(F.collect_list(F.struct("place", "at", "key")).alias("cuts"))
 
 
-def cleaned(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", min_docs: int = MIN_DOCS, short_docs: int = SHORT_DOCS) -> DataFrame:
+def cleaned(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", min_docs: int = MIN_DOCS, short_docs: int = SHORT_DOCS, whole_docs: int = WHOLE_DOCS) -> DataFrame:
     """Every row, its text without the dropped lines and cut passages, and lines_before, lines_dropped."""
-    drops = durable(dropped_places(docs, doc_id, text, min_docs, short_docs))
+    drops = durable(dropped_places(docs, doc_id, text, min_docs, short_docs, whole_docs))
     gone = drops.join(passage_cuts(docs, drops, doc_id, text), "id", "full").toDF("_id", "_places", "_cuts")
     names = docs.columns
     flat = docs.toDF(*(f"c{i}" for i in range(len(names))))

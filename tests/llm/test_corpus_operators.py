@@ -104,6 +104,13 @@ def test_line_templates_generalise_fields():
     assert a[:2] == b[:2] and lines.parsed(" \t") is None and a[:2] != lines.parsed("user 17 logged in from home")[:2]
 
 
+def test_lines_recur_in_two_distinct_documents(spark):
+    twice, alike = "a footer that stands in two documents", "one two three four five six seven eight nine ten eleven"
+    rows = [(1, f"{twice}\nfirst"), (2, f"{twice}\nsecond"), (3, f"{alike} x\n{alike} y\nthird"), (4, f"{alike} z\nfourth")]
+    got = {r.doc_id: r.text for r in lines.cleaned(rows_of(spark, rows, "doc_id long, text string")).collect()}
+    assert got == {1: f"{twice}\nfirst", 2: "second", 3: rows[2][1], 4: rows[3][1]}  # three variants in two documents are no three documents
+
+
 def test_passages_inside_lines_equal_brute_force(spark):
     rng, n = random.Random(8), lines.PASSAGE
     word = lambda: f"w{rng.randint(0, 10**6)}"
@@ -124,7 +131,7 @@ def test_passages_inside_lines_equal_brute_force(spark):
             for i, p, a in at:
                 if (i, p) != first[:2] or a - first[2] >= n:
                     cut[i, p] |= {*range(a, a + n)}
-    got = {of(r.doc_id): r for r in lines.cleaned(rows_of(spark, rows, "doc_id long, text string"), min_docs=99, short_docs=99).collect()}
+    got = {of(r.doc_id): r for r in lines.cleaned(rows_of(spark, rows, "doc_id long, text string"), min_docs=99, short_docs=99, whole_docs=99).collect()}
     assert cut
     for i, t in rows:
         kept = [[w for a, w in enumerate(line.split()) if a not in cut[of(i), p]] for p, line in enumerate((t or "").split("\n"))]
