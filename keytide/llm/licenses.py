@@ -1,9 +1,9 @@
 """License scans with a positional index of rare template words.
 
 The words of the license templates are weighted by how few documents of the corpus hold them (one counting pass; the result has
-one row per template word). Of each file, the license words of highest weight are looked up in the templates' postings; every
-pair (place in the file, place in the template) votes for a relative position, and a position with enough distinct words is an
-alignment. An alignment counts when the template's mandatory key phrases stand in the aligned stretch; its score is the share
+one row per template word). Of each file, the words of every template whose key phrases stand in it are looked up in the template's
+postings; every pair (place in the file, place in the template) votes for a relative position, and a position with enough distinct
+words is an alignment. Templates do not share votes. An alignment counts when the template's mandatory key phrases stand in the aligned stretch; its score is the share
 of the template's weight found there at the right distance.
 
 Defined cases: null counts as empty; ids may repeat or be null; an empty table gives an empty result. Whole texts are read.
@@ -61,8 +61,8 @@ TEMPLATES = {
     "unlicense": ("This is free and unencumbered software released into the public domain.", ("unencumbered software released into the public domain",)),
 }
 
-#: How many of a file's highest-weight license words are looked up, and how far apart relative positions may lie.
-RAREST, SLACK = 24, 2
+#: How far apart relative positions may lie.
+SLACK = 2
 #: An alignment needs this share of the template's weight.
 LEAST = 0.6
 SPLIT = re.compile(rb"[0-9a-z\x80-\xff]+")
@@ -91,10 +91,10 @@ class Index:
 
     def __init__(self, docs: int, counts: dict[bytes, int]):
         self.weight = {w: math.log((docs + 1) / (counts.get(w, 0) + 1)) + 0.1 for w in vocabulary()}
-        self.postings: dict[bytes, list[tuple[str, int]]] = defaultdict(list)
+        self.postings: dict[str, dict[bytes, list[int]]] = {name: defaultdict(list) for name in templates()}
         for name, (body, _) in templates().items():
             for i, w in enumerate(body):
-                self.postings[w].append((name, i))
+                self.postings[name][w].append(i)
         self.total = {name: sum(self.weight[w] for w in body) for name, (body, _) in templates().items()}
         self.base = [(words_of(p), label) for p, label in PHRASES.items()]
         self.watch = {*self.weight, *(w for p, _ in self.base for w in p)}
@@ -116,17 +116,22 @@ class Index:
                 labels.add(label)
         own, best = set(labels), 1.0 if labels else 0.0
         votes: dict[tuple[str, int], set[int]] = defaultdict(set)
-        rare = sorted((w for w in known if w in self.weight), key=lambda w: (-self.weight[w], w))[:RAREST]
-        for w in rare:
-            for name, k in self.postings[w]:
-                for i in where[w]:
-                    votes[name, i - k].add(k)
+        stand: dict[str, list[list[int]]] = {}
+        for name, (_, phrases) in templates().items():
+            # every key phrase must stand in any alignment, so no template is lost here
+            if not all(hits := [places(words, p, where) for p in phrases]):
+                continue
+            stand[name] = hits
+            for w in known.intersection(self.postings[name]):
+                for k in self.postings[name][w]:
+                    for i in where[w]:
+                        votes[name, i - k].add(k)
         for (name, shift), ks in votes.items():
-            body, phrases = templates()[name]
+            body = templates()[name][0]
             if len(ks) < min(3, len(body)):
                 continue
             low, high = max(0, shift - SLACK), shift + len(body) + SLACK
-            if not all(any(low <= i < high for i in places(words, p, where)) for p in phrases):
+            if not all(any(low <= i < high for i in hits) for hits in stand[name]):
                 continue
             hit = sum(self.weight[w] for k, w in enumerate(body) if any(words[i : i + 1] == [w] for i in range(max(0, shift + k - SLACK), shift + k + SLACK + 1)))
             if (score := hit / self.total[name]) >= LEAST:

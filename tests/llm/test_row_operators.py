@@ -152,6 +152,16 @@ def test_license_templates_are_found_with_gaps(spark):
     assert "bsd" not in got[3].base_labels
 
 
+def test_license_templates_do_not_lose_votes_to_each_other(spark):
+    text = "\n".join(f"part {k} " + body for k, (body, _) in enumerate(licenses.TEMPLATES.values()))
+    r = licenses.scanned(spark.createDataFrame([(1, text)], "doc_id long, text string"), ["doc_id"]).head()
+    assert {*r.labels.split(",")} == {name.removesuffix("-notice") for name in licenses.TEMPLATES} and r.score == 1
+    rare = " ".join(sorted(w.decode() for w in {*licenses.templates()["mit"][0]}))
+    docs = [(1, "a " + licenses.TEMPLATES["bsd"][0] + " b " + rare)] + [(k, licenses.TEMPLATES["bsd"][0]) for k in range(2, 9)]
+    got = licenses.scanned(spark.createDataFrame(docs, "doc_id long, text string"), ["doc_id"]).collect()
+    assert all(r.labels == "bsd" for r in got)
+
+
 def luhn_ok(d):
     return sum(x if i % 2 == 0 else x * 2 // 10 + x * 2 % 10 for i, x in enumerate(map(int, reversed(d)))) % 10 == 0
 
