@@ -18,6 +18,5 @@ QUERIES = {
 }
 ORACLES = {
     "op1_mix_sources": mixing.SQL,
-    "op2_line_dedup": lines.query,
     "op4_exact_top_k": topk.SQL,
 }

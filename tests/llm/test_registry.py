@@ -1,5 +1,6 @@
 import re
 
+import __spark_entry__
 import corpus_pipeline
 from keytide.llm import registry
 
@@ -11,3 +12,7 @@ def test_each_operator_has_one_query():
 
 def test_stages_stand_in_order():
     assert [n for n, _ in corpus_pipeline.STAGES] == ["quality rules", "line dedup", "near duplicates", "source mix", "piece ids"]
+
+
+def test_oracles_are_sql_text():
+    assert all(isinstance(sql, str) for sql in __spark_entry__.oracle_sql().values())
