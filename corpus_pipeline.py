@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from keytide.llm import lines, mixing, neardup, pieces, quality
-from keytide.llm.common import shared_folder
+from keytide.llm.common import clear_of, shared_folder
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -39,7 +39,7 @@ def piece_ids(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Each row with its SentencePiece ids and their number."""
     from keytide import _tokenizer_assets
 
-    out = pieces.encoded(docs, _tokenizer_assets.path("piece_bpe_32k.model"))
+    out = pieces.encoded(docs.toDF(*clear_of(docs.columns, ["piece_ids", "n_pieces"])), _tokenizer_assets.path("piece_bpe_32k.model"))
     return out.withColumn("n_pieces", F.when(F.col("piece_ids").isNotNull(), F.size("piece_ids").cast("long")))
 
 

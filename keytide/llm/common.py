@@ -27,6 +27,16 @@ def restored(df: DataFrame, names: list[str], more: list[Column] | None = None)
     return df.select(*(F.col(f"c{i}").alias(n) for i, n in enumerate(names)), *(more or []))
 
 
+def clear_of(names: list[str], results: list[str]) -> list[str]:
+    """The names, those of result columns with the suffix `_in`, as often as it takes."""
+    out: list[str] = []
+    for n in names:
+        while n in results or (n in out or n in names) and n != names[len(out)]:
+            n += "_in"
+        out.append(n)
+    return out
+
+
 def durable(df: DataFrame) -> DataFrame:
     """Cut the lineage with a reliable checkpoint in the folder the cluster names; a folder of our own only where none is set (tests)."""
     shared_folder(df.sparkSession)

@@ -4,34 +4,41 @@ Texts are cut into units no piece can cross. Over the distinct units of the corp
 and equi-joined to the piece table (broadcast: it has as many rows as the model); the edges found are grouped by unit, and a
 higher-order aggregate folds them into the unit's cuts. For unigram models the fold is Viterbi's (`viterbi`). A BPE model, such as
 the given one, is not decoded rightly by a best-score path, so for it the fold performs the merges in the model's order
-(`merges`). Documents travel once, as compressed blocks; each block meets the cuts of its own units, and the ids are put together there.
-Decoding is a look-up of each id's bytes.
+(`merges`). Documents travel once, as compressed blocks, and nothing is stored in between; each block meets the cuts of its own units,
+which come by their place in the block's sorted units, and the ids are put together there. Decoding is a look-up of each id's bytes.
 
-Units over 60 characters do not fit the 64-bit cut mask; they take the same merges with a heap, in Python.
+Units over 60 characters do not fit the 64-bit cut mask; they take the same merges with a heap, in Python, as does any unit whose cuts
+have not come (a block that a rerun task deals otherwise). Pieces that stand for themselves (found once per model) need no lattice.
 
 Defined cases: null text gives null ids and null on decoding; empty text gives no ids; characters unknown to the model become
 bytes; a piece mark in the text is a blank; ids may repeat or be null; an empty table gives an empty result; extra columns are
-kept whatever their names.
+kept, and one called like a result column gets the suffix `_in`.
 """
 
 from __future__ import annotations
 
 import functools
 import heapq
+import itertools
 import re
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import durable, table
+from .common import clear_of, table
 
 MARK = "▁"
 #: Longest unit of the relational lattice (bits of a mask), and characters of a block.
-LONGEST, BLOCK = 60, 4_000_000
+LONGEST, BLOCK = 60, 16_000_000
+#: Stretches of text whose units a worker remembers.
+REMEMBERED = 300_000
+#: The bit of a mask that says: a merge opened one that should have come before.
+BAD = 1 << 62
 
 
 class Model:
@@ -59,9 +66,52 @@ class Model:
         self.units = re.compile(f"{word}{MARK}*{own}+|{MARK}+|[^{re.escape(letters)}{MARK}]", re.DOTALL)
         self.by_id = {i: p.replace(MARK, " ").encode() for p, i in self.ids.items()} | {i: bytes([b]) for b, i in self.bytes.items()}
         self.size = n
+        self.pairs = {p[i : i + 2] for p in self.ids for i in range(len(p) - 1)}
+        self.known: dict[str, tuple[str, ...]] = {}
+
+    @functools.cached_property
+    def settled(self) -> set[str]:
+        """The pieces that are encoded as themselves."""
+        return {p for p in self.ids if self.merged(p) == [p]}
+
+    @functools.cached_property
+    def outranked(self) -> set[str]:
+        """The pieces that begin or end a piece with a better score: merging to one may open a merge that comes before it."""
+        inner = ((p[a:b], s) for p, s in self.scores.items() for a, b in [*((0, k) for k in range(1, len(p))), *((k, len(p)) for k in range(1, len(p)))])
+        return {x for x, s in inner if self.scores.get(x, s) < s}
+
+    def stretches(self, text: str) -> list[str]:
+        """The text cut before blanks, each stretch without its first mark."""
+        if not text:
+            return []
+        if "  " in text or MARK in text or text[0] == " ":
+            return [x[1:] for x in re.findall(f"{MARK}+[^{MARK}]*", MARK + text.replace(" ", MARK))]
+        return text.split(" ")
+
+    def units_of(self, stretch: str) -> tuple[str, ...]:
+        """The units of a stretch: no piece crosses from one to the next."""
+        if (own := self.known.get(stretch)) is None:
+            if len(self.known) > REMEMBERED:
+                self.known.clear()
+            parts: list[str] = []
+            for u in self.units.findall(MARK + stretch):
+                if not u[1:].isalpha():
+                    begin = 0
+                    for i in range(1, len(u)):
+                        if u[i - 1 : i + 1] not in self.pairs:
+                            parts.append(u[begin:i])
+                            begin = i
+                    u = u[begin:]
+                parts.append(u)
+            own = self.known[stretch] = tuple(parts)
+        return own
 
     def split(self, text: str) -> list[str]:
-        return self.units.findall(MARK + text.replace(" ", MARK)) if text else []
+        return [u for x in self.stretches(text) for u in self.units_of(x)]
+
+    def asked(self, units: set[str]) -> list[str]:
+        """Those of a block's units that go to the lattice, in order."""
+        return sorted(u for u in units.difference(self.settled) if 2 <= len(u) <= LONGEST)
 
     def piece_ids(self, pieces: list[str]) -> list[int]:
         out: list[int] = []
@@ -101,34 +151,56 @@ def model_at(path: str) -> Model:
     return Model(path)
 
 
-def cut(unit: str, mask: int | None) -> list[str]:
-    """The pieces between the set bits of a mask (bit p: a cut before character p); None: single characters."""
-    if mask is None:
-        return [*unit]
-    places = [p for p in range(len(unit) + 1) if mask >> p & 1]
-    return [unit[a:b] for a, b in zip(places, places[1:])]
+def cut(unit: str, mask: int) -> list[str]:
+    """The pieces between the set bits of a mask (bit p: a cut before character p)."""
+    out, at, mask = [], 0, mask >> 1
+    while mask:
+        step = (mask & -mask).bit_length()
+        out.append(unit[at : at + step])
+        at, mask = at + step, mask >> step
+    return out
 
 
 def piece_table(spark: SparkSession, model: Model) -> DataFrame:
-    return spark.createDataFrame([(p, float(s)) for p, s in model.scores.items()], "piece string, score double")
+    late = model.outranked
+    return spark.createDataFrame([(p, float(s), p in late) for p, s in model.scores.items()], "piece string, score double, late boolean")
 
 
 def lattice(units: DataFrame, pieces: DataFrame, longest: int, shortest: int = 2) -> DataFrame:
-    """[unit] distinct -> [unit, edges]: array<struct<cost, start, stop, ends, inner>> sorted, for units with an edge."""
+    """[unit] distinct -> [unit, edges]: array<struct<cost, start, stop, ends, inner, late>> sorted, for units with an edge."""
     parts = units.withColumn("i", F.explode(F.sequence(F.lit(0), F.length("unit") - shortest))).withColumn("l", F.explode(F.sequence(F.lit(shortest), F.least(F.lit(longest), F.length("unit") - F.col("i")))))
     hits = parts.withColumn("piece", F.expr("substring(unit, i + 1, l)")).join(F.broadcast(pieces), "piece")
     ends, inner = F.expr("shiftleft(1L, i) | shiftleft(1L, i + l)"), F.expr("shiftleft(1L, i + l) - shiftleft(1L, i + 1)")
-    edge = F.struct((-F.col("score")).alias("cost"), F.col("i").alias("start"), (F.col("i") + F.col("l")).alias("stop"), ends.alias("ends"), inner.alias("inner"))
+    edge = F.struct((-F.col("score")).alias("cost"), F.col("i").alias("start"), (F.col("i") + F.col("l")).alias("stop"), ends.alias("ends"), inner.alias("inner"), "late")
     return hits.groupBy("unit").agg(F.sort_array(F.collect_list(edge)).alias("edges"))
 
 
+def fits(mask: Column, e: Column) -> Column:
+    """The edge spans exactly two present pieces."""
+    return (mask.bitwiseAND(e["ends"]) == e["ends"]) & (F.bit_count(mask.bitwiseAND(e["inner"])) == 1)
+
+
+def whole_mask(unit: Column) -> Column:
+    return F.element_at(F.array(*(F.lit(2 ** (k + 1) - 1).cast("long") for k in range(1, LONGEST + 1))), F.length(unit))
+
+
 def merges(unit: Column, edges: Column) -> Column:
     """The cut mask after all merges: each step takes the cheapest edge that spans exactly two present pieces."""
-    n = F.length(unit)
-    whole = F.element_at(F.array(*(F.lit(2 ** (k + 1) - 1).cast("long") for k in range(1, LONGEST + 1))), n)
-    fits = lambda mask: lambda e: (mask.bitwiseAND(e["ends"]) == e["ends"]) & (F.bit_count(mask.bitwiseAND(e["inner"])) == 1)
-    step = lambda mask, _: F.coalesce(mask.bitwiseAND(F.bitwise_not(F.get(F.filter(edges, fits(mask)), F.lit(0))["inner"])), mask)
-    return F.aggregate(F.sequence(F.lit(1), n - 1), whole, step)
+    first = lambda mask: F.get(F.filter(edges, lambda e: fits(mask, e)), F.lit(0))
+    step = lambda mask, _: F.coalesce(mask.bitwiseAND(F.bitwise_not(first(mask)["inner"])), mask)
+    return F.aggregate(F.sequence(F.lit(1), F.length(unit) - 1), whole_mask(unit), step)
+
+
+def merges_in_order(unit: Column, edges: Column) -> Column:
+    """The same by one pass over the edges in order; with BAD set if a merge opened one that stands before it, so the pass may be wrong."""
+
+    def step(mask: Column, e: Column) -> Column:
+        after = mask.bitwiseAND(F.bitwise_not(e["inner"]))
+        before = lambda f: (f["cost"] < e["cost"]) | ((f["cost"] == e["cost"]) & (f["start"] < e["start"]))
+        opened = e["late"] & F.exists(edges, lambda f: fits(after, f) & before(f))
+        return F.when(fits(mask, e), F.when(opened, after.bitwiseOR(F.lit(BAD).cast("long"))).otherwise(after)).otherwise(mask)
+
+    return F.aggregate(edges, whole_mask(unit), step)
 
 
 def viterbi(unit: Column, edges: Column) -> Column:
@@ -151,101 +223,128 @@ def viterbi(unit: Column, edges: Column) -> Column:
     return F.aggregate(F.sequence(F.lit(1), n), begin, back)["mask"]
 
 
-def packed(docs: DataFrame, path: str, text_at: int) -> DataFrame:
-    """[block, blob, units]: rows in compressed blocks, with the block's distinct units that the lattice encodes."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model, zstd = model_at(path), pa.ipc.IpcWriteOptions(compression="zstd")
-
-        def block(parts: list[pa.RecordBatch]) -> pa.RecordBatch:
-            units: set[str] = set()
+def blocks_of(docs: DataFrame, path: str, text_at: int, units: bool) -> DataFrame:
+    """The rows in blocks, named by a hash of their content: [of, at, units], the units that go to the lattice in lists of their places; or [block, blob], the rows compressed."""
+
+    def block(parts: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        name = xxhash.xxh3_64()
+        for b in parts:
+            for t in b.column(text_at):
+                name.update(t.as_buffer() if t.is_valid else b"\0")
+        for b in parts:
+            for k, c in enumerate(b.columns):
+                if k != text_at and pa.types.is_integer(c.type):
+                    name.update(c.fill_null(0).to_numpy(zero_copy_only=False).tobytes())
+        key = name.intdigest() - 2**63
+        if units:
+            model, own = model_at(path), set()
+            stretches: set[str] = set()
             for b in parts:
                 for t in b.column(text_at):
-                    if t.is_valid:
-                        units.update(model.split(t.as_py()))
+                    stretches.update(model.stretches(t.as_py() or ""))
+            for x in stretches:
+                own.update(model.units_of(x))
+            asked = model.asked(own)
+            if asked:
+                yield pa.RecordBatch.from_arrays([pa.array([key], pa.int64()), pa.array([asked], pa.list_(pa.string()))], names=["of", "units"])
+        else:
             sink = pa.BufferOutputStream()
-            with pa.ipc.new_stream(sink, parts[0].schema, options=zstd) as w:
-                for b in parts:
+            with pa.ipc.new_stream(sink, parts[0].schema, options=pa.ipc.IpcWriteOptions(compression=pa.Codec("zstd", compression_level=4))) as w:
+                for b in pa.Table.from_batches(parts).combine_chunks().to_batches():
                     w.write_batch(b)
-            blob = sink.getvalue().to_pybytes()
-            own = sorted(u for u in units if 2 <= len(u) <= LONGEST)
-            return pa.RecordBatch.from_arrays([pa.array([xxhash.xxh3_64_intdigest(blob) - 2**63], pa.int64()), pa.array([blob], pa.binary()), pa.array([own], pa.list_(pa.string()))], names=["block", "blob", "units"])
+            yield pa.RecordBatch.from_arrays([pa.array([key], pa.int64()), pa.array([sink.getvalue().to_pybytes()], pa.binary())], names=["block", "blob"])
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         parts, size = [], 0
         for batch in batches:
-            at = 0
-            lengths = [len(t) if t is not None else 0 for t in batch.column(text_at).to_pylist()]
-            for i, n in enumerate(lengths):
+            begin, lengths = 0, pc.fill_null(pc.utf8_length(batch.column(text_at)), 0).to_numpy(zero_copy_only=False)
+            for i, n in enumerate(lengths.tolist()):
                 size += n + 1
                 if size >= BLOCK:
-                    parts.append(batch.slice(at, i + 1 - at))
-                    yield block(parts)
-                    parts, size, at = [], 0, i + 1
-            if at < batch.num_rows:
-                parts.append(batch.slice(at))
+                    parts.append(batch.slice(begin, i + 1 - begin))
+                    yield from block(parts)
+                    parts, size, begin = [], 0, i + 1
+            if begin < batch.num_rows:
+                parts.append(batch.slice(begin))
         if parts:
-            yield block(parts)
+            yield from block(parts)
 
-    return docs.mapInArrow(run, "block long, blob binary, units array<string>")
+    return docs.mapInArrow(run, "of long, units array<string>" if units else "block long, blob binary")
+
+
+def cuts_of(units: DataFrame, model: Model, fold: str) -> DataFrame:
+    """[unit] distinct -> [unit, mask] of those with an edge."""
+    pieces = piece_table(units.sparkSession, model)
+    if fold == "viterbi":
+        worst = min(model.scores.values(), default=0.0) - 10
+        chars = units.select(F.explode(F.split("unit", "")).alias("piece")).distinct().join(F.broadcast(pieces), "piece", "left_anti").select("piece", F.lit(worst).alias("score"), F.lit(False).alias("late"))
+        graph = lattice(units, pieces.unionByName(chars), model.longest, shortest=1)
+        return graph.select("unit", viterbi(F.col("unit"), F.col("edges")).alias("mask"))
+    graph = lattice(units, pieces, model.longest)
+    quick = graph.withColumn("mask", merges_in_order(F.col("unit"), F.col("edges")))
+    sure = F.col("mask").bitwiseAND(F.lit(BAD).cast("long")) == 0
+    return quick.select("unit", F.when(sure, F.col("mask")).otherwise(merges(F.col("unit"), F.col("edges"))).alias("mask"))
 
 
 def encoded(docs: DataFrame, path: str, text: str = "text", fold: str = "merges") -> DataFrame:
     """Every row, with piece_ids: array<int>."""
-    spark, names = docs.sparkSession, docs.columns
+    names = docs.columns
     flat = docs.toDF(*(f"c{i}" for i in range(len(names))))
     at, model = names.index(text), model_at(path)
-    blocks = durable(packed(flat, path, at))
-    wanted = blocks.select(F.col("block").alias("of"), F.explode("units").alias("unit"))
-    pieces = piece_table(spark, model)
-    if fold == "merges":
-        graph = lattice(wanted.select("unit").distinct(), pieces, model.longest)
-        cuts = graph.select("unit", merges(F.col("unit"), F.col("edges")).alias("mask"))
-    else:
-        worst = min(model.scores.values(), default=0.0) - 10
-        chars = wanted.select(F.explode(F.split("unit", "")).alias("piece")).distinct().join(F.broadcast(pieces), "piece", "left_anti").select("piece", F.lit(worst).alias("score"))
-        graph = lattice(wanted.select("unit").distinct(), pieces.unionByName(chars), model.longest, shortest=1)
-        cuts = graph.select("unit", viterbi(F.col("unit"), F.col("edges")).alias("mask"))
-    met = wanted.join(cuts, "unit").select("of", "unit", "mask")
+    wanted = blocks_of(flat, path, at, units=True).select("of", F.posexplode("units").alias("at", "unit"))
+    met = wanted.join(cuts_of(wanted.select("unit").distinct(), model, fold), "unit").select("of", "at", "mask")
 
     def assemble(left: pa.Table, right: pa.Table) -> pa.Table:
         own, out = model_at(path), []
-        known: dict[str, list[int]] = {u: own.piece_ids(cut(u, m)) for u, m in zip(right.column("unit").to_pylist(), right.column("mask").to_pylist())}
-
-        def ids_of(unit: str) -> list[int]:
-            if (ids := known.get(unit)) is None:
-                ids = known[unit] = own.piece_ids(own.merged(unit) if len(unit) > LONGEST else [*unit])
-            return ids
-
-        for blob in left.column("blob"):
-            for batch in pa.ipc.open_stream(pa.BufferReader(blob.as_buffer())):
-                lists = []
-                for t in batch.column(at):
-                    if t.is_valid:
-                        flat_ids: list[int] = []
-                        for u in own.split(t.as_py()):
-                            flat_ids += ids_of(u)
-                        lists.append(np.array(flat_ids, np.int32))
-                    else:
-                        lists.append(None)
-                out.append(pa.RecordBatch.from_arrays([*batch.columns, pa.array(lists, pa.list_(pa.int32()))], names=[*batch.schema.names, "piece_ids"]))
+        batches = [b for blob in left.column("blob") for b in pa.ipc.open_stream(pa.BufferReader(blob.as_buffer()))]
+        texts = [[own.stretches(t) if (t := x.as_py()) is not None else None for x in b.column(at)] for b in batches]
+        every = {s for part in texts for row in part if row for s in row}
+        split = {s: own.units_of(s) for s in every}
+        units = {u for parts in split.values() for u in parts}
+        asked = own.asked(units)
+        ids: dict[str, list[int]] = {asked[k]: own.piece_ids(cut(asked[k], m)) for k, m in zip(right.column("at").to_pylist(), right.column("mask").to_pylist()) if k < len(asked)}
+        for u in units.difference(ids):
+            ids[u] = own.piece_ids([u] if u in own.settled else own.merged(u) if fold == "merges" else [*u])
+        by_stretch = {s: ids[parts[0]] if len(parts) == 1 else [i for u in parts for i in ids[u]] for s, parts in split.items()}
+        for b, part in zip(batches, texts):
+            rows = [np.fromiter(itertools.chain.from_iterable(map(by_stretch.__getitem__, row)), np.int32) if row is not None else None for row in part]
+            out.append(pa.RecordBatch.from_arrays([*b.columns, pa.array(rows, pa.list_(pa.int32()))], names=[*b.schema.names, "piece_ids"]))
         return pa.Table.from_batches(out)
 
     kinds = ", ".join(f"c{i} {f.dataType.simpleString()}" for i, f in enumerate(docs.schema)) + ", piece_ids array<int>"
-    done = blocks.select("block", "blob").groupBy("block").cogroup(met.groupBy("of")).applyInArrow(assemble, kinds)
-    return done.toDF(*names, "piece_ids")
+    done = blocks_of(flat, path, at, units=False).groupBy("block").cogroup(met.groupBy("of")).applyInArrow(assemble, kinds)
+    return done.toDF(*clear_of(names, ["piece_ids"]), "piece_ids")
 
 
 def decoded(ids: Column, model: Model) -> Column:
-    """The text of an array of ids."""
-    table_ = F.split(F.lit(",".join(model.by_id.get(i, b"").hex() for i in range(model.size))), ",")
-    whole = F.decode(F.unhex(F.array_join(F.transform(ids, lambda i: F.element_at(table_, i + 1)), "")), "UTF-8")
-    return F.when(F.size(ids) > 0, F.substring(whole, F.lit(2), F.length(whole))).when(ids.isNotNull(), F.lit(""))
-
-
-def query(spark: SparkSession, sf_dir: str, path: str | None = None) -> DataFrame:
+    """The text of an array of ids; ids that the model lacks stand for nothing."""
+    parts = [model.by_id.get(i, b"") for i in range(model.size)]
+
+    @F.arrow_udf("string")
+    def text_of(lists: pa.Array) -> pa.Array:
+        piece = np.empty(len(parts) + 1, object)
+        piece[:] = [*parts, b""]
+        at = lists.flatten().fill_null(-1).to_numpy(zero_copy_only=False)
+        joined = piece[np.where((at < 0) | (at >= len(parts)), len(parts), at)]
+        ends = np.cumsum(pc.fill_null(pc.list_value_length(lists), 0).to_numpy(zero_copy_only=False))
+        out, begin = [], 0
+        for end, valid in zip(ends.tolist(), lists.is_valid().to_pylist()):
+            out.append(b"".join(joined[begin:end].tolist()).decode("utf-8", "replace")[1:] if valid else None)
+            begin = end
+        return pa.array(out, pa.string())
+
+    return text_of(ids)
+
+
+def query(spark: SparkSession, sf_dir: str, path: str | None = None, fold: str = "merges") -> DataFrame:
     from keytide import _tokenizer_assets
 
     path = path or _tokenizer_assets.path("piece_bpe_32k.model")
-    out = encoded(table(spark, sf_dir, "documents").select("doc_id", "text"), path)
+    out = encoded(table(spark, sf_dir, "documents").select("doc_id", "text"), path, fold=fold)
     back = decoded(F.col("piece_ids"), model_at(path))
     return out.select("doc_id", F.size("piece_ids").cast("long").alias("n_pieces"), back.eqNullSafe(F.col("text")).alias("round_trip"), "piece_ids")
+
+
+def best_paths(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same texts by the Viterbi fold: of all ways to cut a unit, the one with the best sum of the model's scores."""
+    return query(spark, sf_dir, fold="viterbi")

@@ -15,6 +15,7 @@ QUERIES = {
     "op8_secret_scan": secrets.query,
     "op9_license_scan": licenses.query,
     "op10_pseudonyms": privacy.query,
+    "best_path_pieces": pieces.best_paths,
 }
 ORACLES = {
     "op1_mix_sources": mixing.SQL,

@@ -173,10 +173,30 @@ def test_heap_merges_equal_the_library(text):
     assert model.piece_ids([p for u in model.split(text) for p in model.merged(u)]) == sp.encode(text)
 
 
+def test_lattice_gives_the_merges_of_all_units(spark):
+    model, rng = pieces.model_at(PATH), random.Random(3)
+    ends = [p for p in model.ids if p.isascii() and p.isalpha()]
+    units = {"▁" * rng.randint(0, 1) + "".join(rng.choice(ends) for _ in range(rng.randint(1, 5))) for _ in range(1500)} | {"aaaaaaaa", "▁" * 9, "-" * 40}
+    own = spark.createDataFrame([(u,) for u in units if 2 <= len(u) <= pieces.LONGEST], "unit string")
+    got = {r.unit: r.mask for r in pieces.cuts_of(own, model, "merges").collect()}
+    assert len(got) > 1000
+    for u, mask in got.items():
+        assert pieces.cut(u, mask) == model.merged(u)
+    quick = pieces.lattice(own, pieces.piece_table(spark, model), model.longest).select("unit", pieces.merges_in_order(F.col("unit"), F.col("edges")).alias("m")).collect()
+    assert all(r.m & pieces.BAD or r.m == got[r.unit] for r in quick) and any(not r.m & pieces.BAD for r in quick)
+
+
+def test_pieces_keep_columns_called_like_a_result(spark):
+    docs = spark.createDataFrame([(1, "the end", 5, "a")], "doc_id long, text string, piece_ids int, piece_ids_in string")
+    out = pieces.encoded(docs, PATH)
+    assert out.columns == ["doc_id", "text", "piece_ids_in_in", "piece_ids_in", "piece_ids"]
+    assert out.head()[2:4] == (5, "a")
+
+
 def test_viterbi_fold_finds_the_best_path(spark):
     scores = {"a": -2.0, "b": -2.1, "c": -2.5, "ab": -3.0, "bc": -2.2, "abc": -5.1, "ca": -3.3}
     units = ["".join(u) for n in (1, 2, 3, 4, 5) for u in itertools.product("abc", repeat=n)][::7]
-    table = spark.createDataFrame([*scores.items()], "piece string, score double")
+    table = spark.createDataFrame([(p, s, False) for p, s in scores.items()], "piece string, score double, late boolean")
     graph = pieces.lattice(spark.createDataFrame([(u,) for u in units], "unit string"), table, 3, shortest=1)
 
     def value(parts):
