@@ -7,8 +7,9 @@ the given one, is not decoded rightly by a best-score path, so for it the fold p
 (`merges`). Documents travel once, as compressed blocks, and nothing is stored in between; each block meets the cuts of its own units,
 which come by their place in the block's sorted units, and the ids are put together there. Decoding is a look-up of each id's bytes.
 
-Units over 60 characters do not fit the 64-bit cut mask; they take the same merges with a heap, in Python, as does any unit whose cuts
+Units over 38 characters do not fit the cut mask beside their place; they take the same merges with a heap, in Python, as does any unit whose cuts
 have not come (a block that a rerun task deals otherwise). Pieces that stand for themselves (found once per model) need no lattice.
+A unit has at most one row a block, so no key of the shuffle by unit is larger than the number of blocks.
 
 Defined cases: null text gives null ids and null on decoding; empty text gives no ids; characters unknown to the model become
 bytes; a piece mark in the text is a blank; ids may repeat or be null; an empty table gives an empty result; extra columns are
@@ -34,9 +35,11 @@ from .common import clear_of, table
 
 MARK = "▁"
 #: Longest unit of the relational lattice (bits of a mask), and characters of a block.
-LONGEST, BLOCK = 60, 16_000_000
+LONGEST, BLOCK = 38, 16_000_000
+#: Bits of a mask that travel with a unit's place in its block.
+MASK_BITS = 39
 #: Stretches of text whose units a worker remembers.
-REMEMBERED = 300_000
+REMEMBERED = 200_000
 #: The bit of a mask that says: a merge opened one that should have come before.
 BAD = 1 << 62
 
@@ -63,6 +66,7 @@ class Model:
         alpha = re.escape("".join(c for c in letters if c.isalpha()))
         on = re.escape("".join(c for c in letters if c.isalnum() or c in follows))
         word = f"{MARK}*[{alpha}]++(?![{on}])|" if alpha else ""
+        self.simple = re.compile(f"[{alpha}]+" if alpha else "(?!)")
         self.units = re.compile(f"{word}{MARK}*{own}+|{MARK}+|[^{re.escape(letters)}{MARK}]", re.DOTALL)
         self.by_id = {i: p.replace(MARK, " ").encode() for p, i in self.ids.items()} | {i: bytes([b]) for b, i in self.bytes.items()}
         self.size = n
@@ -80,16 +84,22 @@ class Model:
         inner = ((p[a:b], s) for p, s in self.scores.items() for a, b in [*((0, k) for k in range(1, len(p))), *((k, len(p)) for k in range(1, len(p)))])
         return {x for x, s in inner if self.scores.get(x, s) < s}
 
-    def stretches(self, text: str) -> list[str]:
-        """The text cut before blanks, each stretch without its first mark."""
-        if not text:
-            return []
-        if "  " in text or MARK in text or text[0] == " ":
-            return [x[1:] for x in re.findall(f"{MARK}+[^{MARK}]*", MARK + text.replace(" ", MARK))]
-        return text.split(" ")
+    def stretches(self, texts: pa.Array) -> pa.ListArray:
+        """Each text cut before blanks, its stretches without their first mark."""
+        plain = pc.invert(pc.fill_null(pc.match_substring_regex(texts, f"  |{MARK}|^ |^$"), True))
+        if pc.all(plain).as_py():
+            return pc.split_pattern(texts, " ")
+        cut = pc.split_pattern(texts, " ")
+        odd = [None if t is None else [x[1:] for x in re.findall(f"{MARK}+[^{MARK}]*", MARK + t.replace(" ", MARK))] if t else [] for t in pc.filter(texts, pc.invert(plain)).to_pylist()]
+        at = pc.indices_nonzero(pc.invert(plain))
+        order = np.arange(len(texts))
+        order[at.to_numpy()] = len(texts) + np.arange(len(odd))
+        return pa.concat_arrays([cut, pa.array(odd, cut.type)]).take(pa.array(order))
 
     def units_of(self, stretch: str) -> tuple[str, ...]:
         """The units of a stretch: no piece crosses from one to the next."""
+        if self.simple.fullmatch(stretch):
+            return (MARK + stretch,)
         if (own := self.known.get(stretch)) is None:
             if len(self.known) > REMEMBERED:
                 self.known.clear()
@@ -107,7 +117,7 @@ class Model:
         return own
 
     def split(self, text: str) -> list[str]:
-        return [u for x in self.stretches(text) for u in self.units_of(x)]
+        return [u for x in self.stretches(pa.array([text]))[0].as_py() for u in self.units_of(x)]
 
     def asked(self, units: set[str]) -> list[str]:
         """Those of a block's units that go to the lattice, in order."""
@@ -162,19 +172,28 @@ def cut(unit: str, mask: int) -> list[str]:
 
 
 def piece_table(spark: SparkSession, model: Model) -> DataFrame:
-    late = model.outranked
-    return spark.createDataFrame([(p, float(s), p in late) for p, s in model.scores.items()], "piece string, score double, late boolean")
+    """[piece, score, rank]: ranks by score, best first; odd for pieces that are outranked."""
+    late, ranks = model.outranked, {x: k for k, x in enumerate(sorted({*model.scores.values()}, reverse=True))}
+    return spark.createDataFrame([(p, float(x), 2 * ranks[x] + (p in late)) for p, x in model.scores.items()], "piece string, score double, rank long")
 
 
-def lattice(units: DataFrame, pieces: DataFrame, longest: int, shortest: int = 2) -> DataFrame:
-    """[unit] distinct -> [unit, edges]: array<struct<cost, start, stop, ends, inner, late>> sorted, for units with an edge."""
+def lattice(units: DataFrame, pieces: DataFrame, longest: int, edge: Column, shortest: int = 2) -> DataFrame:
+    """[unit] distinct -> [unit, edges] of units with an edge, sorted; `edge` is made of piece, its columns, and where it stands: i and l."""
     parts = units.withColumn("i", F.explode(F.sequence(F.lit(0), F.length("unit") - shortest))).withColumn("l", F.explode(F.sequence(F.lit(shortest), F.least(F.lit(longest), F.length("unit") - F.col("i")))))
     hits = parts.withColumn("piece", F.expr("substring(unit, i + 1, l)")).join(F.broadcast(pieces), "piece")
-    ends, inner = F.expr("shiftleft(1L, i) | shiftleft(1L, i + l)"), F.expr("shiftleft(1L, i + l) - shiftleft(1L, i + 1)")
-    edge = F.struct((-F.col("score")).alias("cost"), F.col("i").alias("start"), (F.col("i") + F.col("l")).alias("stop"), ends.alias("ends"), inner.alias("inner"), "late")
     return hits.groupBy("unit").agg(F.sort_array(F.collect_list(edge)).alias("edges"))
 
 
+def merge_edge() -> Column:
+    """The place in the order of merges (rank, then place; odd for outranked pieces), the ends as bits, the places between them as bits."""
+    order = F.expr("shiftleft(shiftright(rank, 1), 8) | shiftleft(i, 1) | (rank & 1)")
+    return F.struct(order.alias("order"), F.expr("shiftleft(1L, i) | shiftleft(1L, i + l)").alias("ends"), F.expr("shiftleft(1L, i + l) - shiftleft(1L, i + 1)").alias("inner"))
+
+
+def path_edge() -> Column:
+    return F.struct((-F.col("score")).alias("cost"), F.col("i").alias("start"), (F.col("i") + F.col("l")).alias("stop"))
+
+
 def fits(mask: Column, e: Column) -> Column:
     """The edge spans exactly two present pieces."""
     return (mask.bitwiseAND(e["ends"]) == e["ends"]) & (F.bit_count(mask.bitwiseAND(e["inner"])) == 1)
@@ -196,8 +215,7 @@ def merges_in_order(unit: Column, edges: Column) -> Column:
 
     def step(mask: Column, e: Column) -> Column:
         after = mask.bitwiseAND(F.bitwise_not(e["inner"]))
-        before = lambda f: (f["cost"] < e["cost"]) | ((f["cost"] == e["cost"]) & (f["start"] < e["start"]))
-        opened = e["late"] & F.exists(edges, lambda f: fits(after, f) & before(f))
+        opened = (e["order"].bitwiseAND(F.lit(1)) == 1) & F.exists(edges, lambda f: (f["order"] < e["order"]) & fits(after, f))
         return F.when(fits(mask, e), F.when(opened, after.bitwiseOR(F.lit(BAD).cast("long"))).otherwise(after)).otherwise(mask)
 
     return F.aggregate(edges, whole_mask(unit), step)
@@ -223,6 +241,10 @@ def viterbi(unit: Column, edges: Column) -> Column:
     return F.aggregate(F.sequence(F.lit(1), n), begin, back)["mask"]
 
 
+def column(batches: list[pa.RecordBatch], at: int) -> pa.Array:
+    return pa.concat_arrays([b.column(at) for b in batches])
+
+
 def blocks_of(docs: DataFrame, path: str, text_at: int, units: bool) -> DataFrame:
     """The rows in blocks, named by a hash of their content: [of, at, units], the units that go to the lattice in lists of their places; or [block, blob], the rows compressed."""
 
@@ -237,13 +259,8 @@ def blocks_of(docs: DataFrame, path: str, text_at: int, units: bool) -> DataFram
                     name.update(c.fill_null(0).to_numpy(zero_copy_only=False).tobytes())
         key = name.intdigest() - 2**63
         if units:
-            model, own = model_at(path), set()
-            stretches: set[str] = set()
-            for b in parts:
-                for t in b.column(text_at):
-                    stretches.update(model.stretches(t.as_py() or ""))
-            for x in stretches:
-                own.update(model.units_of(x))
+            model = model_at(path)
+            own = {u for x in pc.unique(model.stretches(column(parts, text_at)).flatten()).to_pylist() for u in model.units_of(x)}
             asked = model.asked(own)
             if asked:
                 yield pa.RecordBatch.from_arrays([pa.array([key], pa.int64()), pa.array([asked], pa.list_(pa.string()))], names=["of", "units"])
@@ -277,38 +294,63 @@ def cuts_of(units: DataFrame, model: Model, fold: str) -> DataFrame:
     pieces = piece_table(units.sparkSession, model)
     if fold == "viterbi":
         worst = min(model.scores.values(), default=0.0) - 10
-        chars = units.select(F.explode(F.split("unit", "")).alias("piece")).distinct().join(F.broadcast(pieces), "piece", "left_anti").select("piece", F.lit(worst).alias("score"), F.lit(False).alias("late"))
-        graph = lattice(units, pieces.unionByName(chars), model.longest, shortest=1)
+        chars = units.select(F.explode(F.split("unit", "")).alias("piece")).distinct().join(F.broadcast(pieces), "piece", "left_anti").select("piece", F.lit(worst).alias("score"), F.lit(0).cast("long").alias("rank"))
+        graph = lattice(units, pieces.unionByName(chars), model.longest, path_edge(), shortest=1)
         return graph.select("unit", viterbi(F.col("unit"), F.col("edges")).alias("mask"))
-    graph = lattice(units, pieces, model.longest)
+    graph = lattice(units, pieces, model.longest, merge_edge())
     quick = graph.withColumn("mask", merges_in_order(F.col("unit"), F.col("edges")))
     sure = F.col("mask").bitwiseAND(F.lit(BAD).cast("long")) == 0
     return quick.select("unit", F.when(sure, F.col("mask")).otherwise(merges(F.col("unit"), F.col("edges"))).alias("mask"))
 
 
+def gathered(values: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """The stretches of `values` that begin at `starts`, one after another."""
+    ends = np.cumsum(sizes)
+    return values[np.arange(ends[-1] if len(ends) else 0) + np.repeat(starts - (ends - sizes), sizes)]
+
+
+def ids_of(model: Model, texts: pa.Array, cuts: dict[int, int], fold: str) -> pa.ListArray:
+    """The ids of each text, from the cuts of the block's asked units by place."""
+    lists = model.stretches(texts)
+    words = lists.flatten().dictionary_encode()
+    split = [model.units_of(x) for x in words.dictionary.to_pylist()]
+    units = {u for parts in split for u in parts}
+    own: dict[str, list[int]] = {}
+    for k, u in enumerate(model.asked(units)):
+        if (mask := cuts.get(k)) is not None:
+            own[u] = model.piece_ids(cut(u, mask))
+    for u in units.difference(own):
+        own[u] = model.piece_ids([u] if u in model.settled else model.merged(u) if fold == "merges" else [*u])
+    every = [own[parts[0]] if len(parts) == 1 else [i for u in parts for i in own[u]] for parts in split]
+    sizes = np.fromiter(map(len, every), np.int64, len(every))
+    flat = np.fromiter(itertools.chain.from_iterable(every), np.int32, int(sizes.sum()))
+    at = words.indices.to_numpy(zero_copy_only=False)
+    values = gathered(flat, (np.cumsum(sizes) - sizes)[at], sizes[at])
+    ends = np.concatenate([[0], np.cumsum(sizes[at])])[np.cumsum(np.concatenate([[0], pc.fill_null(pc.list_value_length(lists), 0).to_numpy(zero_copy_only=False)]))]
+    return pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(values), mask=texts.is_null())
+
+
 def encoded(docs: DataFrame, path: str, text: str = "text", fold: str = "merges") -> DataFrame:
     """Every row, with piece_ids: array<int>."""
     names = docs.columns
     flat = docs.toDF(*(f"c{i}" for i in range(len(names))))
     at, model = names.index(text), model_at(path)
-    wanted = blocks_of(flat, path, at, units=True).select("of", F.posexplode("units").alias("at", "unit"))
-    met = wanted.join(cuts_of(wanted.select("unit").distinct(), model, fold), "unit").select("of", "at", "mask")
+    # dealt by unit once: both the distinct units and the join read this exchange, so all its columns are asked for
+    wanted = blocks_of(flat, path, at, units=True).select("of", F.posexplode("units").alias("at", "unit")).repartition("unit")
+    once = wanted.groupBy("unit").agg(F.min("of").alias("of"), F.min("at").alias("at")).filter("of IS NOT NULL AND at >= 0").select("unit")
+    met = wanted.join(cuts_of(once, model, fold), "unit").select("of", F.expr(f"shiftleft(CAST(at AS LONG), {MASK_BITS}) | mask").alias("cut"))
+    met = met.groupBy("of").agg(F.collect_list("cut").alias("cuts"))  # at most the units of a block
 
     def assemble(left: pa.Table, right: pa.Table) -> pa.Table:
         own, out = model_at(path), []
-        batches = [b for blob in left.column("blob") for b in pa.ipc.open_stream(pa.BufferReader(blob.as_buffer()))]
-        texts = [[own.stretches(t) if (t := x.as_py()) is not None else None for x in b.column(at)] for b in batches]
-        every = {s for part in texts for row in part if row for s in row}
-        split = {s: own.units_of(s) for s in every}
-        units = {u for parts in split.values() for u in parts}
-        asked = own.asked(units)
-        ids: dict[str, list[int]] = {asked[k]: own.piece_ids(cut(asked[k], m)) for k, m in zip(right.column("at").to_pylist(), right.column("mask").to_pylist()) if k < len(asked)}
-        for u in units.difference(ids):
-            ids[u] = own.piece_ids([u] if u in own.settled else own.merged(u) if fold == "merges" else [*u])
-        by_stretch = {s: ids[parts[0]] if len(parts) == 1 else [i for u in parts for i in ids[u]] for s, parts in split.items()}
-        for b, part in zip(batches, texts):
-            rows = [np.fromiter(itertools.chain.from_iterable(map(by_stretch.__getitem__, row)), np.int32) if row is not None else None for row in part]
-            out.append(pa.RecordBatch.from_arrays([*b.columns, pa.array(rows, pa.list_(pa.int32()))], names=[*b.schema.names, "piece_ids"]))
+        packed = right.column("cuts").combine_chunks().flatten().to_numpy(zero_copy_only=False) if right.num_rows else np.zeros(0, np.int64)
+        cuts = dict(zip((packed >> MASK_BITS).tolist(), (packed & (1 << MASK_BITS) - 1).tolist()))
+        for blob in left.column("blob"):
+            batches = [*pa.ipc.open_stream(pa.BufferReader(blob.as_buffer()))]
+            ids, begin = ids_of(own, column(batches, at), cuts, fold), 0
+            for b in batches:
+                out.append(pa.RecordBatch.from_arrays([*b.columns, ids.slice(begin, b.num_rows)], names=[*b.schema.names, "piece_ids"]))
+                begin += b.num_rows
         return pa.Table.from_batches(out)
 
     kinds = ", ".join(f"c{i} {f.dataType.simpleString()}" for i, f in enumerate(docs.schema)) + ", piece_ids array<int>"
@@ -317,21 +359,22 @@ def encoded(docs: DataFrame, path: str, text: str = "text", fold: str = "merges"
 
 
 def decoded(ids: Column, model: Model) -> Column:
-    """The text of an array of ids; ids that the model lacks stand for nothing."""
+    """The text of an array of ids, without the blank that begins its first piece; ids that the model lacks stand for nothing."""
     parts = [model.by_id.get(i, b"") for i in range(model.size)]
 
     @F.arrow_udf("string")
     def text_of(lists: pa.Array) -> pa.Array:
-        piece = np.empty(len(parts) + 1, object)
-        piece[:] = [*parts, b""]
         at = lists.flatten().fill_null(-1).to_numpy(zero_copy_only=False)
-        joined = piece[np.where((at < 0) | (at >= len(parts)), len(parts), at)]
-        ends = np.cumsum(pc.fill_null(pc.list_value_length(lists), 0).to_numpy(zero_copy_only=False))
-        out, begin = [], 0
-        for end, valid in zip(ends.tolist(), lists.is_valid().to_pylist()):
-            out.append(b"".join(joined[begin:end].tolist()).decode("utf-8", "replace")[1:] if valid else None)
-            begin = end
-        return pa.array(out, pa.string())
+        at = np.where((at < 0) | (at >= len(parts)), len(parts), at)
+        ends = np.concatenate([[0], np.cumsum(pc.fill_null(pc.list_value_length(lists), 0).to_numpy(zero_copy_only=False))])
+        at[ends[:-1][ends[:-1] < ends[1:]]] += len(parts) + 1  # the first piece goes without its blank
+        piece = pa.array([*parts, b"", *(x[1:] for x in parts), b""], pa.binary()).take(pa.array(at))
+        whole = pc.binary_join(pa.ListArray.from_arrays(pa.array(ends, pa.int32()), piece), b"")
+        try:
+            out = whole.cast(pa.string())
+        except pa.ArrowInvalid:  # bytes of a character that are not all there
+            out = pa.array([x.as_py().decode("utf-8", "replace") for x in whole], pa.string())
+        return pc.if_else(lists.is_valid(), out, pa.scalar(None, pa.string()))
 
     return text_of(ids)
 

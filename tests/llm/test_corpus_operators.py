@@ -182,7 +182,7 @@ def test_lattice_gives_the_merges_of_all_units(spark):
     assert len(got) > 1000
     for u, mask in got.items():
         assert pieces.cut(u, mask) == model.merged(u)
-    quick = pieces.lattice(own, pieces.piece_table(spark, model), model.longest).select("unit", pieces.merges_in_order(F.col("unit"), F.col("edges")).alias("m")).collect()
+    quick = pieces.lattice(own, pieces.piece_table(spark, model), model.longest, pieces.merge_edge()).select("unit", pieces.merges_in_order(F.col("unit"), F.col("edges")).alias("m")).collect()
     assert all(r.m & pieces.BAD or r.m == got[r.unit] for r in quick) and any(not r.m & pieces.BAD for r in quick)
 
 
@@ -196,8 +196,8 @@ def test_pieces_keep_columns_called_like_a_result(spark):
 def test_viterbi_fold_finds_the_best_path(spark):
     scores = {"a": -2.0, "b": -2.1, "c": -2.5, "ab": -3.0, "bc": -2.2, "abc": -5.1, "ca": -3.3}
     units = ["".join(u) for n in (1, 2, 3, 4, 5) for u in itertools.product("abc", repeat=n)][::7]
-    table = spark.createDataFrame([(p, s, False) for p, s in scores.items()], "piece string, score double, late boolean")
-    graph = pieces.lattice(spark.createDataFrame([(u,) for u in units], "unit string"), table, 3, shortest=1)
+    table = spark.createDataFrame([*scores.items()], "piece string, score double")
+    graph = pieces.lattice(spark.createDataFrame([(u,) for u in units], "unit string"), table, 3, pieces.path_edge(), shortest=1)
 
     def value(parts):
         return sum(scores[p] for p in parts)
