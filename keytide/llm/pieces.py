@@ -39,7 +39,9 @@ LONGEST, BLOCK = 38, 16_000_000
 #: Bits of a mask that travel with a unit's place in its block.
 MASK_BITS = 39
 #: Stretches of text whose units a worker remembers.
-REMEMBERED = 200_000
+REMEMBERED = 50_000
+#: Rows, or words, whose ids are laid out at once.
+ROWS, AT_ONCE = 512, 200_000
 #: The bit of a mask that says: a merge opened one that should have come before.
 BAD = 1 << 62
 
@@ -132,6 +134,9 @@ class Model:
                 out += [self.bytes.get(b, self.unknown) for b in p.encode("utf-8", "surrogatepass")] if self.bytes else [self.unknown]
         return out
 
+    def packed_ids(self, pieces: list[str]) -> bytes:
+        return np.array(self.piece_ids(pieces), "<i4").tobytes() if len(pieces) > 8 else b"".join([i.to_bytes(4, "little") for i in self.piece_ids(pieces)])
+
     def merged(self, unit: str) -> list[str]:
         """The merges of one unit, best score first, then leftmost, with a heap."""
         n, right, left, text = len(unit), [*range(1, len(unit) + 1)], [*range(-1, len(unit) - 1)], [*unit]
@@ -312,22 +317,26 @@ def gathered(values: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> np.nd
 def ids_of(model: Model, texts: pa.Array, cuts: dict[int, int], fold: str) -> pa.ListArray:
     """The ids of each text, from the cuts of the block's asked units by place."""
     lists = model.stretches(texts)
+    counts = pc.fill_null(pc.list_value_length(lists), 0).to_numpy(zero_copy_only=False)
     words = lists.flatten().dictionary_encode()
+    del lists
     split = [model.units_of(x) for x in words.dictionary.to_pylist()]
     units = {u for parts in split for u in parts}
-    own: dict[str, list[int]] = {}
+    own: dict[str, bytes] = {}
     for k, u in enumerate(model.asked(units)):
         if (mask := cuts.get(k)) is not None:
-            own[u] = model.piece_ids(cut(u, mask))
+            own[u] = model.packed_ids(cut(u, mask))
     for u in units.difference(own):
-        own[u] = model.piece_ids([u] if u in model.settled else model.merged(u) if fold == "merges" else [*u])
-    every = [own[parts[0]] if len(parts) == 1 else [i for u in parts for i in own[u]] for parts in split]
-    sizes = np.fromiter(map(len, every), np.int64, len(every))
-    flat = np.fromiter(itertools.chain.from_iterable(every), np.int32, int(sizes.sum()))
+        own[u] = model.packed_ids([u] if u in model.settled else model.merged(u) if fold == "merges" else [*u])
+    every = [own[parts[0]] if len(parts) == 1 else b"".join([own[u] for u in parts]) for parts in split]
+    del split, units, own
+    sizes = np.fromiter((len(x) >> 2 for x in every), np.int32, len(every))
+    flat, starts = np.frombuffer(b"".join(every), "<i4"), np.cumsum(sizes, dtype=np.int32) - sizes
+    del every
     at = words.indices.to_numpy(zero_copy_only=False)
-    values = gathered(flat, (np.cumsum(sizes) - sizes)[at], sizes[at])
-    ends = np.concatenate([[0], np.cumsum(sizes[at])])[np.cumsum(np.concatenate([[0], pc.fill_null(pc.list_value_length(lists), 0).to_numpy(zero_copy_only=False)]))]
-    return pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(values), mask=texts.is_null())
+    values = [gathered(flat, starts[part], sizes[part]) for part in (at[k : k + AT_ONCE] for k in range(0, len(at), AT_ONCE))]
+    ends = np.concatenate([[0], np.cumsum(sizes[at])])[np.concatenate([[0], np.cumsum(counts)])]
+    return pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate([np.zeros(0, np.int32), *values])), mask=texts.is_null())
 
 
 def encoded(docs: DataFrame, path: str, text: str = "text", fold: str = "merges") -> DataFrame:
@@ -364,12 +373,15 @@ def decoded(ids: Column, model: Model) -> Column:
 
     @F.arrow_udf("string")
     def text_of(lists: pa.Array) -> pa.Array:
+        pieces = pa.array([*parts, b"", *(x[1:] for x in parts), b""], pa.binary())
+        return pa.concat_arrays([pa.array([], pa.string()), *(some(lists.slice(k, ROWS), pieces) for k in range(0, len(lists), ROWS))])
+
+    def some(lists: pa.Array, pieces: pa.Array) -> pa.Array:
         at = lists.flatten().fill_null(-1).to_numpy(zero_copy_only=False)
         at = np.where((at < 0) | (at >= len(parts)), len(parts), at)
         ends = np.concatenate([[0], np.cumsum(pc.fill_null(pc.list_value_length(lists), 0).to_numpy(zero_copy_only=False))])
         at[ends[:-1][ends[:-1] < ends[1:]]] += len(parts) + 1  # the first piece goes without its blank
-        piece = pa.array([*parts, b"", *(x[1:] for x in parts), b""], pa.binary()).take(pa.array(at))
-        whole = pc.binary_join(pa.ListArray.from_arrays(pa.array(ends, pa.int32()), piece), b"")
+        whole = pc.binary_join(pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pieces.take(pa.array(at))), b"")
         try:
             out = whole.cast(pa.string())
         except pa.ArrowInvalid:  # bytes of a character that are not all there
