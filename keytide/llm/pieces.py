@@ -35,13 +35,13 @@ from .common import clear_of, table
 
 MARK = "▁"
 #: Longest unit of the relational lattice (bits of a mask), and characters of a block.
-LONGEST, BLOCK = 38, 16_000_000
+LONGEST, BLOCK = 38, 14_000_000
 #: Bits of a mask that travel with a unit's place in its block.
 MASK_BITS = 39
 #: Stretches of text whose units a worker remembers.
 REMEMBERED = 50_000
-#: Rows, or words, whose ids are laid out at once.
-ROWS, AT_ONCE = 512, 200_000
+#: Rows that leave a worker at once, and words whose ids are laid out at once.
+ROWS, AT_ONCE = 256, 200_000
 #: The bit of a mask that says: a merge opened one that should have come before.
 BAD = 1 << 62
 
@@ -355,11 +355,10 @@ def encoded(docs: DataFrame, path: str, text: str = "text", fold: str = "merges"
         packed = right.column("cuts").combine_chunks().flatten().to_numpy(zero_copy_only=False) if right.num_rows else np.zeros(0, np.int64)
         cuts = dict(zip((packed >> MASK_BITS).tolist(), (packed & (1 << MASK_BITS) - 1).tolist()))
         for blob in left.column("blob"):
-            batches = [*pa.ipc.open_stream(pa.BufferReader(blob.as_buffer()))]
-            ids, begin = ids_of(own, column(batches, at), cuts, fold), 0
-            for b in batches:
-                out.append(pa.RecordBatch.from_arrays([*b.columns, ids.slice(begin, b.num_rows)], names=[*b.schema.names, "piece_ids"]))
-                begin += b.num_rows
+            rows = pa.ipc.open_stream(pa.BufferReader(blob.as_buffer())).read_all().combine_chunks()
+            for b in rows.to_batches():  # one
+                whole = pa.RecordBatch.from_arrays([*b.columns, ids_of(own, b.column(at), cuts, fold)], names=[*b.schema.names, "piece_ids"])
+                out += [whole.slice(k, ROWS) for k in range(0, whole.num_rows, ROWS)]
         return pa.Table.from_batches(out)
 
     kinds = ", ".join(f"c{i} {f.dataType.simpleString()}" for i, f in enumerate(docs.schema)) + ", piece_ids array<int>"
@@ -368,27 +367,18 @@ def encoded(docs: DataFrame, path: str, text: str = "text", fold: str = "merges"
 
 
 def decoded(ids: Column, model: Model) -> Column:
-    """The text of an array of ids, without the blank that begins its first piece; ids that the model lacks stand for nothing."""
-    parts = [model.by_id.get(i, b"") for i in range(model.size)]
-
-    @F.arrow_udf("string")
-    def text_of(lists: pa.Array) -> pa.Array:
-        pieces = pa.array([*parts, b"", *(x[1:] for x in parts), b""], pa.binary())
-        return pa.concat_arrays([pa.array([], pa.string()), *(some(lists.slice(k, ROWS), pieces) for k in range(0, len(lists), ROWS))])
-
-    def some(lists: pa.Array, pieces: pa.Array) -> pa.Array:
-        at = lists.flatten().fill_null(-1).to_numpy(zero_copy_only=False)
-        at = np.where((at < 0) | (at >= len(parts)), len(parts), at)
-        ends = np.concatenate([[0], np.cumsum(pc.fill_null(pc.list_value_length(lists), 0).to_numpy(zero_copy_only=False))])
-        at[ends[:-1][ends[:-1] < ends[1:]]] += len(parts) + 1  # the first piece goes without its blank
-        whole = pc.binary_join(pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pieces.take(pa.array(at))), b"")
-        try:
-            out = whole.cast(pa.string())
-        except pa.ArrowInvalid:  # bytes of a character that are not all there
-            out = pa.array([x.as_py().decode("utf-8", "replace") for x in whole], pa.string())
-        return pc.if_else(lists.is_valid(), out, pa.scalar(None, pa.string()))
-
-    return text_of(ids)
+    """The text of an array of ids, without the blank that begins it; ids that the model lacks stand for nothing."""
+    own = [model.by_id.get(i, b"") for i in range(model.size)]
+    part = [x.decode("utf-8", "ignore") for x in own]
+    apart = next(c for c in map(chr, range(0xE000, 0xF900)) if not any(c in x for x in part))  # a sign of private use
+    listed = lambda values: F.split(F.lit(apart.join(values)), apart)
+    text = lambda table, i: F.when((i >= 0) & (i < model.size), F.get(table, i))
+    # bytes of characters that are not pieces are joined as bytes; all else as text
+    broken = listed("1" if x.decode("utf-8", "ignore").encode() != x else "" for x in own)
+    plain = F.array_join(F.transform(ids, lambda i: text(listed(part), i)), "")
+    raw = F.decode(F.unhex(F.array_join(F.transform(ids, lambda i: text(listed(x.hex() for x in own), i)), "")), "UTF-8")
+    whole = F.when(F.exists(ids, lambda i: text(broken, i) == "1"), raw).otherwise(plain)
+    return F.when(F.size(ids) > 0, F.substring(whole, F.lit(2), F.length(whole))).when(ids.isNotNull(), F.lit(""))
 
 
 def query(spark: SparkSession, sf_dir: str, path: str | None = None, fold: str = "merges") -> DataFrame:
