@@ -68,7 +68,8 @@ class Model:
         alpha = re.escape("".join(c for c in letters if c.isalpha()))
         on = re.escape("".join(c for c in letters if c.isalnum() or c in follows))
         word = f"{MARK}*[{alpha}]++(?![{on}])|" if alpha else ""
-        self.simple = re.compile(f"[{alpha}]+" if alpha else "(?!)")
+        # a stretch that begins with such a word: the word, and the rest (as RE2 writes it)
+        self.led = f"(?s)^(?P<word>[{alpha}]+)(?P<rest>(?:[^{on}].*)?)\\z" if alpha else "^(?P<word>a)(?P<rest>b)a"
         self.units = re.compile(f"{word}{MARK}*{own}+|{MARK}+|[^{re.escape(letters)}{MARK}]", re.DOTALL)
         self.by_id = {i: p.replace(MARK, " ").encode() for p, i in self.ids.items()} | {i: bytes([b]) for b, i in self.bytes.items()}
         self.size = n
@@ -98,15 +99,23 @@ class Model:
         order[at.to_numpy()] = len(texts) + np.arange(len(odd))
         return pa.concat_arrays([cut, pa.array(odd, cut.type)]).take(pa.array(order))
 
-    def units_of(self, stretch: str) -> tuple[str, ...]:
-        """The units of a stretch: no piece crosses from one to the next."""
-        if self.simple.fullmatch(stretch):
-            return (MARK + stretch,)
-        if (own := self.known.get(stretch)) is None:
+    @functools.cached_property
+    def settled_array(self) -> pa.Array:
+        return pa.array([*self.settled], pa.string())
+
+    @functools.cached_property
+    def piece_bytes(self) -> pa.Array:
+        """By id, the bytes; then the bytes without the first."""
+        own = [self.by_id.get(i, b"") for i in range(self.size)]
+        return pa.array([*own, *(x[1:] for x in own)], pa.binary())
+
+    def units_of(self, part: str) -> tuple[str, ...]:
+        """The units of a text with marks for blanks: no piece crosses from one to the next."""
+        if (own := self.known.get(part)) is None:
             if len(self.known) > REMEMBERED:
                 self.known.clear()
             parts: list[str] = []
-            for u in self.units.findall(MARK + stretch):
+            for u in self.units.findall(part):
                 if not u[1:].isalpha():
                     begin = 0
                     for i in range(1, len(u)):
@@ -115,15 +124,11 @@ class Model:
                             begin = i
                     u = u[begin:]
                 parts.append(u)
-            own = self.known[stretch] = tuple(parts)
+            own = self.known[part] = tuple(parts)
         return own
 
     def split(self, text: str) -> list[str]:
-        return [u for x in self.stretches(pa.array([text]))[0].as_py() for u in self.units_of(x)]
-
-    def asked(self, units: set[str]) -> list[str]:
-        """Those of a block's units that go to the lattice, in order."""
-        return sorted(u for u in units.difference(self.settled) if 2 <= len(u) <= LONGEST)
+        return [u for x in self.stretches(pa.array([text]))[0].as_py() for u in self.units_of(MARK + x)]
 
     def piece_ids(self, pieces: list[str]) -> list[int]:
         out: list[int] = []
@@ -246,8 +251,44 @@ def viterbi(unit: Column, edges: Column) -> Column:
     return F.aggregate(F.sequence(F.lit(1), n), begin, back)["mask"]
 
 
-def column(batches: list[pa.RecordBatch], at: int) -> pa.Array:
-    return pa.concat_arrays([b.column(at) for b in batches])
+class Vocabulary:
+    """The units of distinct stretches: of a stretch, the word that leads it and the tail after it (all of it where no word leads)."""
+
+    def __init__(self, model: Model, stretches: pa.Array):
+        parts = pc.extract_regex(stretches, model.led)
+        led = parts.is_valid()
+        word, rest = (pc.struct_field(parts, k).dictionary_encode() for k in (0, 1))
+        words = pc.binary_join_element_wise(MARK, word.dictionary, "")
+        alone = pc.filter(stretches, pc.invert(led)).to_pylist()
+        tails = rest.dictionary.to_pylist()
+        self.tails = [*(model.units_of(t) for t in tails), *(model.units_of(MARK + x) for x in alone)]
+        self.of_tails = pa.array([*{u for t in self.tails for u in t}], pa.string())
+        self.units = pc.unique(pa.concat_arrays([words, self.of_tails]))
+        size = pc.utf8_length(self.units)
+        asked = pc.and_(pc.and_(pc.greater_equal(size, 2), pc.less_equal(size, LONGEST)), pc.invert(pc.is_in(self.units, model.settled_array)))
+        at = pc.indices_nonzero(asked)
+        #: places in `units` of those that go to the lattice, in the units' order
+        self.asked = at.take(pc.array_sort_indices(self.units.take(at)))
+        # elements: words, then tails, then nothing; two for each stretch
+        n, nothing = len(words), len(words) + len(self.tails)
+        led = led.to_numpy(zero_copy_only=False)
+        self.n_words, self.pairs = n, np.full((len(stretches), 2), nothing, np.int32)
+        self.pairs[led, 0] = word.indices.filter(led).to_numpy(zero_copy_only=False)
+        self.pairs[led, 1] = n + rest.indices.filter(led).to_numpy(zero_copy_only=False)
+        self.pairs[~led, 1] = n + len(tails) + np.arange(len(alone))
+
+    def elements(self, model: Model, cuts: dict[int, int], fold: str) -> list[bytes]:
+        """The ids of each element."""
+        units, ids = self.units.to_pylist(), [b""] * len(self.units)
+        for k, at in enumerate(self.asked.to_pylist()):
+            if (mask := cuts.get(k)) is not None:
+                ids[at] = model.packed_ids(cut(units[at], mask))
+        for at, own in enumerate(ids):
+            if not own:
+                u = units[at]
+                ids[at] = model.packed_ids([u] if u in model.settled else model.merged(u) if fold == "merges" else [*u])
+        of = dict(zip(self.of_tails.to_pylist(), (ids[k] for k in pc.index_in(self.of_tails, self.units).to_pylist())))
+        return [*ids[: self.n_words], *(b"".join([of[u] for u in t]) for t in self.tails), b""]
 
 
 def blocks_of(docs: DataFrame, path: str, text_at: int, units: bool) -> DataFrame:
@@ -265,10 +306,11 @@ def blocks_of(docs: DataFrame, path: str, text_at: int, units: bool) -> DataFram
         key = name.intdigest() - 2**63
         if units:
             model = model_at(path)
-            own = {u for x in pc.unique(model.stretches(column(parts, text_at)).flatten()).to_pylist() for u in model.units_of(x)}
-            asked = model.asked(own)
-            if asked:
-                yield pa.RecordBatch.from_arrays([pa.array([key], pa.int64()), pa.array([asked], pa.list_(pa.string()))], names=["of", "units"])
+            texts = pa.concat_arrays([b.column(text_at) for b in parts])
+            own = Vocabulary(model, pc.unique(model.stretches(texts).flatten()))
+            if len(own.asked):
+                asked = own.units.take(own.asked)
+                yield pa.RecordBatch.from_arrays([pa.array([key], pa.int64()), pa.ListArray.from_arrays(pa.array([0, len(asked)], pa.int32()), asked)], names=["of", "units"])
         else:
             sink = pa.BufferOutputStream()
             with pa.ipc.new_stream(sink, parts[0].schema, options=pa.ipc.IpcWriteOptions(compression=pa.Codec("zstd", compression_level=4))) as w:
@@ -319,35 +361,35 @@ def ids_of(model: Model, texts: pa.Array, cuts: dict[int, int], fold: str) -> pa
     lists = model.stretches(texts)
     counts = pc.fill_null(pc.list_value_length(lists), 0).to_numpy(zero_copy_only=False)
     words = lists.flatten().dictionary_encode()
-    del lists
-    split = [model.units_of(x) for x in words.dictionary.to_pylist()]
-    units = {u for parts in split for u in parts}
-    own: dict[str, bytes] = {}
-    for k, u in enumerate(model.asked(units)):
-        if (mask := cuts.get(k)) is not None:
-            own[u] = model.packed_ids(cut(u, mask))
-    for u in units.difference(own):
-        own[u] = model.packed_ids([u] if u in model.settled else model.merged(u) if fold == "merges" else [*u])
-    every = [own[parts[0]] if len(parts) == 1 else b"".join([own[u] for u in parts]) for parts in split]
-    del split, units, own
-    sizes = np.fromiter((len(x) >> 2 for x in every), np.int32, len(every))
-    flat, starts = np.frombuffer(b"".join(every), "<i4"), np.cumsum(sizes, dtype=np.int32) - sizes
-    del every
     at = words.indices.to_numpy(zero_copy_only=False)
-    values = [gathered(flat, starts[part], sizes[part]) for part in (at[k : k + AT_ONCE] for k in range(0, len(at), AT_ONCE))]
-    ends = np.concatenate([[0], np.cumsum(sizes[at])])[np.concatenate([[0], np.cumsum(counts)])]
+    own = Vocabulary(model, words.dictionary)
+    del lists, words
+    every = own.elements(model, cuts, fold)
+    sizes = np.fromiter((len(x) >> 2 for x in every), np.int32, len(every))
+    flat, starts, pairs = np.frombuffer(b"".join(every), "<i4"), np.cumsum(sizes, dtype=np.int32) - sizes, own.pairs
+    del every, own
+    values = [gathered(flat, starts[part], sizes[part]) for part in (pairs[at[k : k + AT_ONCE]].ravel() for k in range(0, len(at), AT_ONCE))]
+    ends = np.concatenate([[0], np.cumsum(sizes[pairs].sum(axis=1)[at])])[np.concatenate([[0], np.cumsum(counts)])]
     return pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate([np.zeros(0, np.int32), *values])), mask=texts.is_null())
 
 
-def encoded(docs: DataFrame, path: str, text: str = "text", fold: str = "merges") -> DataFrame:
-    """Every row, with piece_ids: array<int>."""
+def joined(model: Model, lists: pa.ListArray) -> pa.Array:
+    """The bytes of the texts of lists of known ids, as decoding gives them."""
+    at = lists.flatten().to_numpy(zero_copy_only=False).copy()
+    ends = np.concatenate([[0], np.cumsum(pc.fill_null(pc.list_value_length(lists), 0).to_numpy(zero_copy_only=False))])
+    at[ends[:-1][ends[:-1] < ends[1:]]] += model.size  # the first piece goes without its blank
+    return pc.binary_join(pa.ListArray.from_arrays(pa.array(ends, pa.int32()), model.piece_bytes.take(pa.array(at))), b"")
+
+
+def encoded(docs: DataFrame, path: str, text: str = "text", fold: str = "merges", check: str | None = None) -> DataFrame:
+    """Every row, with piece_ids: array<int>; with `check`, a column of that name says whether decoding them gives the text."""
     names = docs.columns
     flat = docs.toDF(*(f"c{i}" for i in range(len(names))))
     at, model = names.index(text), model_at(path)
     # dealt by unit once: both the distinct units and the join read this exchange, so all its columns are asked for
     wanted = blocks_of(flat, path, at, units=True).select("of", F.posexplode("units").alias("at", "unit")).repartition("unit")
     once = wanted.groupBy("unit").agg(F.min("of").alias("of"), F.min("at").alias("at")).filter("of IS NOT NULL AND at >= 0").select("unit")
-    met = wanted.join(cuts_of(once, model, fold), "unit").select("of", F.expr(f"shiftleft(CAST(at AS LONG), {MASK_BITS}) | mask").alias("cut"))
+    met = wanted.join(cuts_of(once, model, fold).hint("shuffle_hash"), "unit").select("of", F.expr(f"shiftleft(CAST(at AS LONG), {MASK_BITS}) | mask").alias("cut"))
     met = met.groupBy("of").agg(F.collect_list("cut").alias("cuts"))  # at most the units of a block
 
     def assemble(left: pa.Table, right: pa.Table) -> pa.Table:
@@ -357,13 +399,17 @@ def encoded(docs: DataFrame, path: str, text: str = "text", fold: str = "merges"
         for blob in left.column("blob"):
             rows = pa.ipc.open_stream(pa.BufferReader(blob.as_buffer())).read_all().combine_chunks()
             for b in rows.to_batches():  # one
-                whole = pa.RecordBatch.from_arrays([*b.columns, ids_of(own, b.column(at), cuts, fold)], names=[*b.schema.names, "piece_ids"])
-                out += [whole.slice(k, ROWS) for k in range(0, whole.num_rows, ROWS)]
+                ids = ids_of(own, b.column(at), cuts, fold)
+                for k in range(0, b.num_rows, ROWS):
+                    part, some = b.slice(k, ROWS), ids.slice(k, ROWS)
+                    more = [pc.fill_null(pc.equal(joined(own, some), part.column(at).cast(pa.binary())), True)] if check else []
+                    out.append(pa.RecordBatch.from_arrays([*part.columns, some, *more], names=[*b.schema.names, *results]))
         return pa.Table.from_batches(out)
 
-    kinds = ", ".join(f"c{i} {f.dataType.simpleString()}" for i, f in enumerate(docs.schema)) + ", piece_ids array<int>"
+    results = ["piece_ids", *([check] if check else [])]
+    kinds = ", ".join(f"c{i} {f.dataType.simpleString()}" for i, f in enumerate(docs.schema)) + ", piece_ids array<int>" + f", {check} boolean" * bool(check)
     done = blocks_of(flat, path, at, units=False).groupBy("block").cogroup(met.groupBy("of")).applyInArrow(assemble, kinds)
-    return done.toDF(*clear_of(names, ["piece_ids"]), "piece_ids")
+    return done.toDF(*clear_of(names, results), *results)
 
 
 def decoded(ids: Column, model: Model) -> Column:
@@ -385,9 +431,8 @@ def query(spark: SparkSession, sf_dir: str, path: str | None = None, fold: str =
     from keytide import _tokenizer_assets
 
     path = path or _tokenizer_assets.path("piece_bpe_32k.model")
-    out = encoded(table(spark, sf_dir, "documents").select("doc_id", "text"), path, fold=fold)
-    back = decoded(F.col("piece_ids"), model_at(path))
-    return out.select("doc_id", F.size("piece_ids").cast("long").alias("n_pieces"), back.eqNullSafe(F.col("text")).alias("round_trip"), "piece_ids")
+    out = encoded(table(spark, sf_dir, "documents").select("doc_id", "text"), path, fold=fold, check="round_trip")
+    return out.select("doc_id", F.size("piece_ids").cast("long").alias("n_pieces"), "round_trip", "piece_ids")
 
 
 def best_paths(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -157,12 +157,12 @@ def test_pieces_equal_the_library_and_round_trip(spark):
     odd = ["", None, "  two  blanks ", "a" * 200, "日本① é\n\n\tx", "in▁the", "the " * 900, "x" * 61 + " " + "y" * 60]
     texts = [r.text for r in spark.read.parquet(f"{SF}/documents.parquet").limit(60).collect()] + odd
     docs = rows_of(spark, [(i % 50, t, "s", i) for i, t in enumerate(texts)])
-    out = pieces.encoded(docs, PATH).withColumn("back", pieces.decoded(F.col("piece_ids"), pieces.model_at(PATH))).collect()
+    out = pieces.encoded(docs, PATH, check="same").withColumn("back", pieces.decoded(F.col("piece_ids"), pieces.model_at(PATH))).collect()
     assert len(out) == len(texts)
     for r in out:
         t = texts[r.size]
         assert r.text == t and r.piece_ids == (None if t is None else sp.encode(t))
-        assert r.back == (None if t is None else t.replace("▁", " "))
+        assert r.back == (None if t is None else t.replace("▁", " ")) and r.same == (t is None or "▁" not in t)
     assert pieces.encoded(rows_of(spark, []), PATH).count() == 0
 
 
