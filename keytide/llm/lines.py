@@ -9,11 +9,12 @@ Passages inside the remaining lines are matched word by word: every stretch of P
 goes but for its first place. Stretches are found by fingerprints, the least n-gram hash of each window of n-grams, so that any two
 equal stretches of PASSAGE words share one; the stretches around shared fingerprints are then compared by their own hashes.
 
-Levels, counts and first lines are plain aggregates over template keys: a hot template is pre-aggregated, and no leaf is ever
-collected. Lines of leaves with a single line are set aside before templates are formed.
+Levels, counts and first lines are plain aggregates over template keys (128 bits with the leaf): a hot template is pre-aggregated, and
+no leaf is ever collected. Lines of leaves with a single line are set aside before templates are formed. One pass over the texts
+yields templates and fingerprints; what is dropped is told by row (a hash of id and text) and place, so no row loses lines for another's.
 
 Defined cases: null text stays null, empty text stays empty; lines without words are never dropped; rows that share an id are
-one document; null ids are one document, last; a line of which a passage is cut keeps its other words, and counts as dropped only
+one document, in the order of their row hashes; rows with equal id and text fare alike; null ids are one document, last; a line of which a passage is cut keeps its other words, and counts as dropped only
 when none are left; a document that had words and loses all its lines is left with an empty text
 (`deduplicated` removes it); an empty table gives an empty result; extra columns are kept whatever their names.
 """
@@ -40,57 +41,91 @@ SHORT, LONG = 5, 50
 #: Words of a passage; words of an n-gram, and n-grams that a fingerprint is the least of.
 PASSAGE, GRAM = 50, 16
 WINDOW = PASSAGE - GRAM + 1
-BASE = 0x9E3779B97F4A7C15
-#: Words whose fingerprints are taken together; documents whose ids are broadcast at most.
-AT_ONCE, BROADCAST_DOCS = 16_384, 100_000
+BASES = 0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93
+#: Words whose fingerprints are taken together, lines that leave a worker together; rows whose keys are broadcast at most.
+AT_ONCE, LINES, BROADCAST_ROWS = 16_384, 4_096, 100_000
 BLANKS = " \t\x0b\x0c\r"
-WITH_DIGIT = re.compile(r"[^\x20\x09-\x0D]*[0-9][^\x20\x09-\x0D]*")
+DIGIT = re.compile(rb"[0-9]")
 NO_ID = 2**63 - 1
 
 
-def hash64(text: str) -> int:
-    return xxhash.xxh3_64_intdigest(text.encode("utf-8", "surrogatepass")) - 2**63
+def hash64(text: bytes) -> int:
+    return xxhash.xxh3_64_intdigest(text) - 2**63
 
 
-def parsed(line: str) -> tuple[int, int, list[int], int] | None:
-    """(leaf, whole template, segment hashes, token count) of a line with words. Short rests have no segments."""
-    masked = WITH_DIGIT.sub("<*>", line)
-    tokens = WORD_RE.findall(masked)
+def parsed(words: list[bytes], digits: bool = True) -> tuple[int, int, list[int], int]:
+    """(leaf, whole template, segment hashes, token count) of a line's words. Short rests have no segments."""
+    tokens = [b"<*>" if DIGIT.search(w) else w for w in words] if digits else words
     n = len(tokens)
-    if not n:
-        return None
-    leaf = hash64(f"{n} " + " ".join(tokens[:LEAD]))
+    leaf = hash64(b"%d " % n + b" ".join(tokens[:LEAD]))
+    whole = hash64(b"%d=" % n + b" ".join(tokens))
     rest = tokens[LEAD:]
-    whole = hash64(f"{n}=" + " ".join(tokens))
     cuts = [len(rest) * k // SEGMENTS for k in range(SEGMENTS + 1)]
-    return leaf, whole, [hash64(" ".join(rest[a:b])) for a, b in zip(cuts, cuts[1:])] if len(rest) >= LEAST_REST else [], n
+    return leaf, whole, [hash64(b" ".join(rest[a:b])) for a, b in zip(cuts, cuts[1:])] if len(rest) >= LEAST_REST else [], n
+
+
+def listed(counts: list[int] | np.ndarray, values: list[int] | np.ndarray, kind: pa.DataType) -> pa.Array:
+    ends = np.concatenate([np.zeros(1, np.int32), np.cumsum(np.asarray(counts, np.int32), dtype=np.int32)])
+    return pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(values, kind))
+
+
+def keyed(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
+    """[id, row, t] of every row."""
+    i = F.coalesce(F.col(doc_id).cast("long"), F.lit(NO_ID))
+    return docs.select(i.alias("id"), F.xxhash64(i, F.col(text)).alias("row"), F.col(text).alias("t"))
+
 
+def lines_of(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
+    """[id, row, place, leaf, whole, segments, tokens, ats, keys] of every line with words, places from 0; the last two are its fingerprints."""
 
-def templates_of(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
-    """[id, leaf, whole, segments, tokens, places] for every template of every row, places from 0."""
-    kind = pa.schema([("id", pa.int64()), ("leaf", pa.int64()), ("whole", pa.int64()), ("segments", pa.list_(pa.int64())), ("tokens", pa.int32()), ("places", pa.list_(pa.int32()))])
+    class Part:
+        def __init__(self):
+            self.cols, self.segments, self.n_segments, self.sizes, self.at, self.words = [[] for _ in range(6)], [], [], [], [], []
+
+        def add(self, i: int, row: int, text: bytes) -> None:
+            for place, line in enumerate(text.split(b"\n")):
+                if words := line.split():
+                    leaf, whole, segments, n = parsed(words, DIGIT.search(line) is not None)
+                    if n >= PASSAGE:
+                        self.at.append(len(self.n_segments))
+                        self.sizes.append(n)
+                        self.words += words
+                    self.n_segments.append(len(segments))
+                    self.segments += segments
+                    for c, v in zip(self.cols, (i, row, place, leaf, whole, n)):
+                        c.append(v)
+
+        def batch(self) -> pa.RecordBatch:
+            i, row, place, leaf, whole, n = (pa.array(c, k) for c, k in zip(self.cols, (pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int32())))
+            counts = np.zeros(len(i), np.int32)
+            ats, keys = np.zeros(0, np.int32), np.zeros(0, np.int64)
+            if self.sizes:
+                line, ats, keys = fingerprints(self.words, self.sizes)
+                counts[self.at] = np.bincount(line, minlength=len(self.sizes))
+            return pa.RecordBatch.from_arrays(
+                [i, row, place, leaf, whole, listed(self.n_segments, self.segments, pa.int64()), n, listed(counts, ats, pa.int32()), listed(counts, keys, pa.int64())],
+                names=["id", "row", "place", "leaf", "whole", "segments", "tokens", "ats", "keys"],
+            )
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        part = Part()
         for batch in batches:
-            cols: list[list] = [[] for _ in kind]
-            for i, t in zip(batch.column(0).to_pylist(), batch.column(1)):
-                own: dict[tuple[int, int], tuple] = {}
-                for place, line in enumerate((t.as_py() or "").split("\n")):
-                    if p := parsed(line):
-                        own.setdefault(p[:2], (*p, []))[4].append(place)
-                for leaf, whole, segments, n, at in own.values():
-                    for c, v in zip(cols, (NO_ID if i is None else i, leaf, whole, segments, n, at)):
-                        c.append(v)
-            yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cols, kind)], schema=kind)
+            for i, row, t in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2)):
+                if t.is_valid:
+                    part.add(i, row, t.as_buffer().to_pybytes())
+                if len(part.words) >= AT_ONCE or len(part.n_segments) >= LINES:
+                    yield part.batch()
+                    part = Part()
+        yield part.batch()
 
-    return docs.select(F.col(doc_id).cast("long"), text).mapInArrow(run, "id long, leaf long, whole long, segments array<long>, tokens int, places array<int>")
+    return keyed(docs, doc_id, text).mapInArrow(run, "id long, row long, place int, leaf long, whole long, segments array<long>, tokens int, ats array<int>, keys array<long>")
 
 
-def dropped_places(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", min_docs: int = MIN_DOCS, short_docs: int = SHORT_DOCS, whole_docs: int = WHOLE_DOCS) -> DataFrame:
-    """[id, places]: the lines to drop of each document that has any."""
-    lines = durable(templates_of(docs, doc_id, text))
+def dropped_lines(lines: DataFrame, min_docs: int = MIN_DOCS, short_docs: int = SHORT_DOCS, whole_docs: int = WHOLE_DOCS) -> DataFrame:
+    """[row, place]: the lines to drop."""
     need = F.when(F.col("tokens") < SHORT, short_docs).otherwise(whole_docs)
     need_open = F.when(F.col("tokens") < LONG, min_docs).otherwise(whole_docs)
+    lines = lines.select("id", "row", "place", "leaf", "whole", "segments", "tokens")
     leaves = lines.groupBy("leaf", "tokens").agg(F.count(F.lit(1)).alias("c"))
     leaves = leaves.filter(F.col("c") >= F.least(need, need_open)).select("leaf")
     # stored first, so that the join's own exchange holds the lines and a hot leaf's rows can be split over tasks
@@ -98,17 +133,16 @@ def dropped_places(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     # one key for the whole template, and one per segment left open
     opened = F.when(F.size("segments") > 0, F.transform(F.sequence(F.lit(1), F.lit(SEGMENTS)), lambda k: F.xxhash64("leaf", k, F.filter("segments", lambda _, i: i != k - 1)))).otherwise(F.array().cast("array<bigint>"))
     keys = F.array_append(F.transform(opened, lambda k: F.struct(k.alias("key"), need_open.alias("need"))), F.struct(F.col("whole").alias("key"), need.alias("need")))
-    keyed = shared.select("id", "leaf", "places", F.inline(keys))
-    first = F.struct(F.col("id").alias("i"), F.array_min("places").alias("p"))
-    recurring = keyed.groupBy("leaf", "key", "need").agg(F.min(F.col("id")).alias("lo"), F.max("id").alias("hi"), F.count(F.lit(1)).alias("c"), F.min(first).alias("first"))
+    under = shared.select("id", "row", "place", "leaf", F.inline(keys))
+    first = F.struct(F.col("id").alias("i"), F.col("row").alias("r"), F.col("place").alias("p"))
+    recurring = under.groupBy("leaf", "key", "need").agg(F.min(F.col("id")).alias("lo"), F.max("id").alias("hi"), F.count(F.lit(1)).alias("c"), F.min(first).alias("first"))
     recurring = recurring.filter((F.col("lo") != F.col("hi")) & (F.col("c") >= F.col("need"))).select("leaf", "key", "first")
-    hit = durable(keyed.join(durable(recurring), ["leaf", "key"]))
-    # rows are not documents: an id counts once, whatever its lines and rows; two documents are told by lo and hi
+    hit = durable(under.join(durable(recurring), ["leaf", "key"]))
+    # lines are not documents: an id counts once, whatever its lines and rows; two documents are told by lo and hi
     counted = hit.filter("need > 2").select("leaf", "key", "need", "id").distinct().groupBy("leaf", "key", "need").agg(F.count(F.lit(1)).alias("c"))
     enough = durable(counted.filter("c >= need").select("leaf", "key"))
     hit = hit.filter("need <= 2").unionByName(hit.filter("need > 2").join(enough, ["leaf", "key"], "left_semi"))
-    later = F.filter("places", lambda p: (F.col("id") != F.col("first.i")) | (p != F.col("first.p")))
-    return hit.select("id", F.explode(later).alias("place")).distinct().groupBy("id").agg(F.sort_array(F.collect_list("place")).alias("places"))
+    return hit.filter((F.col("row") != F.col("first.r")) | (F.col("place") != F.col("first.p"))).select("row", "place").distinct()
 
 
 def split_words(line: str) -> list[bytes]:
@@ -122,15 +156,15 @@ def byte_codes() -> np.ndarray:
 
 
 @lru_cache(4)
-def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+def powers(n: int, base: int) -> tuple[np.ndarray, np.ndarray]:
     """The first n powers of the base and of its inverse modulo 2**64."""
-    return tuple(np.cumprod(np.concatenate([np.ones(1, np.uint64), np.full(n - 1, b, np.uint64)])) for b in (BASE, pow(BASE, -1, 2**64)))
+    return tuple(np.cumprod(np.concatenate([np.ones(1, np.uint64), np.full(n - 1, b, np.uint64)])) for b in (base, pow(base, -1, 2**64)))
 
 
-def stretches(words: list[bytes], length: int) -> np.ndarray:
+def stretches(words: list[bytes], length: int, base: int = BASES[0]) -> np.ndarray:
     """A hash of every stretch of `length` words, from sums of byte codes times powers of an odd base."""
     data = np.frombuffer(b" ".join(words), np.uint8)
-    up, down = powers(1 << max(12, len(data).bit_length()))
+    up, down = powers(1 << max(12, len(data).bit_length()), base)
     sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(byte_codes()[data] * up[: len(data)])])
     gaps = np.flatnonzero(data == 32)
     starts = np.concatenate([[0], gaps + 1])[: len(words) - length + 1]
@@ -161,89 +195,47 @@ def fingerprints(words: list[bytes], sizes: list[int]) -> tuple[np.ndarray, np.n
     return line[at], (at - (np.cumsum(sizes) - sizes)[line[at]]).astype(np.int32), grams[at]
 
 
-def flat(parts: list[tuple], kinds: list, names: list[str]) -> pa.RecordBatch:
-    """One batch of parts (id, place, places of words, hashes)."""
-    sizes = [len(x[2]) for x in parts]
-    cols = [np.repeat(np.array([x[k] for x in parts], kind), sizes) for k, kind in enumerate(kinds[:2])]
-    cols += [np.concatenate([np.zeros(0, kind), *(x[k] for x in parts)]).astype(kind) for k, kind in enumerate(kinds[2:], 2)]
-    return pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=names)
-
-
-PLACED, KINDS = ["id", "place", "at", "key"], [np.int64, np.int32, np.int32, np.int64]
-
-
-def prints_of(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
-    """[id, place, at, key]: the fingerprints of every line of PASSAGE words or more."""
-
-    def found(at: list[tuple[int, int]], sizes: list[int], words: list[bytes]) -> pa.RecordBatch:
-        line, place, key = fingerprints(words, sizes)
-        of = np.array(at, np.int64)[line]
-        return pa.RecordBatch.from_arrays([pa.array(c) for c in (of[:, 0], of[:, 1].astype(np.int32), place, key)], names=PLACED)
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        at, sizes, words = [], [], []
-        for batch in batches:
-            for i, t in zip(batch.column(0).to_pylist(), batch.column(1)):
-                for place, line in enumerate((t.as_py() or "").split("\n")):
-                    if len(line) >= 2 * PASSAGE - 1 and len(own := split_words(line)) >= PASSAGE:
-                        at.append((NO_ID if i is None else i, place))
-                        sizes.append(len(own))
-                        words += own
-                if len(words) >= AT_ONCE:
-                    yield found(at, sizes, words)
-                    at, sizes, words = [], [], []
-        if words:
-            yield found(at, sizes, words)
-
-    return docs.select(F.col(doc_id).cast("long"), text).mapInArrow(run, "id long, place int, at int, key long")
-
-
 def passages_at(docs: DataFrame) -> DataFrame:
-    """[id, place, at, key]: the stretches of PASSAGE words that hold a given n-gram, from [id, text, spots]."""
+    """[id, row, place, at, key, other]: the stretches of PASSAGE words that hold a given n-gram, each with two hashes, from [id, row, t, spots]."""
+    names = ["id", "row", "place", "at", "key", "other"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             parts, size = [], 0
-            for row in range(batch.num_rows):  # one at a time: spots are many objects
-                i, t, spots = (batch.column(k)[row].as_py() for k in range(3))
-                lines, by_place = (t or "").split("\n"), {}
+            for k in range(batch.num_rows):  # one at a time: spots are many objects
+                i, row, t, spots = (batch.column(c)[k].as_py() for c in range(4))
+                lines, by_place = t.split("\n"), {}
                 for s in spots:
                     by_place.setdefault(s["place"], []).append(s["at"])
                 for place, ats in by_place.items():
-                    words = split_words(lines[place]) if place < len(lines) else []  # rows may share an id
-                    if len(words) >= PASSAGE:
-                        all_ = stretches(words, PASSAGE)
-                        at = np.unique(np.concatenate([np.arange(max(0, a - PASSAGE + GRAM), min(a + 1, len(all_))) for a in ats]))
-                        parts.append((i, place, at, all_[at]))
-                        size += len(at)
-                if size >= AT_ONCE:
-                    yield flat(parts, KINDS, PLACED)
+                    words = split_words(lines[place])
+                    one, two = (stretches(words, PASSAGE, b) for b in BASES)
+                    at = np.unique(np.concatenate([np.arange(max(0, a - PASSAGE + GRAM), min(a + 1, len(one))) for a in ats]))
+                    parts.append((np.full(len(at), i, np.int64), np.full(len(at), row, np.int64), np.full(len(at), place, np.int32), at.astype(np.int32), one[at], two[at]))
+                    size += len(at)
+                if parts and (size >= AT_ONCE or k == batch.num_rows - 1):
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*parts)], names=names)
                     parts, size = [], 0
-            yield flat(parts, KINDS, PLACED)
 
-    return docs.mapInArrow(run, "id long, place int, at int, key long")
+    return docs.select("id", "row", "t", "spots").mapInArrow(run, "id long, row long, place int, at int, key long, other long")
 
 
 def trimmed(text: str | None, cuts: list | None) -> tuple[str, list[int]] | None:
-    """The text without the stretches [place, at, key], and the places of lines that lose all words. Stretches of another row with the id do not fit."""
+    """The text without the stretches [place, at], and the places of lines that lose all words."""
     if text is None or cuts is None:
         return None
     lines, by_place, gone = text.split("\n"), {}, []
     for c in cuts:
-        by_place.setdefault(c["place"], []).append((c["at"], c["key"]))
+        by_place.setdefault(c["place"], []).append(c["at"])
     for place, own in by_place.items():
-        line = lines[place] if place < len(lines) else ""
+        line = lines[place]
         spans = [m.span() for m in WORD_RE.finditer(line)]
-        if len(spans) < PASSAGE:
-            continue
-        all_ = stretches(split_words(line), PASSAGE)
         out = np.zeros(len(spans), bool)
-        for at, key in own:
-            if at < len(all_) and all_[at] == key:
-                out[at : at + PASSAGE] = True
+        for at in own:
+            out[at : at + PASSAGE] = True
         if out.all():
             gone.append(place)
-        elif out.any():
+        else:
             edges = np.flatnonzero(np.diff(np.concatenate([[0], out.view(np.int8), [0]])))
             for a, b in reversed([*zip(edges[::2].tolist(), edges[1::2].tolist())]):
                 after = line[spans[b - 1][1] :].lstrip(BLANKS)
@@ -252,31 +244,33 @@ def trimmed(text: str | None, cuts: list | None) -> tuple[str, list[int]] | None
     return "\n".join(lines), gone
 
 
-def passage_cuts(docs: DataFrame, drops: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """[id, cuts]: the stretches [place, at, key] to cut from the lines that `drops` [id, places] leaves."""
+def passage_cuts(texts: DataFrame, lines: DataFrame, dropped: DataFrame) -> DataFrame:
+    """[row, cuts]: the stretches [place, at] to cut from the lines that `dropped` [row, place] leaves, of texts [id, row, t]."""
     apart = F.col("lo") != F.col("hi")
-    left_out = drops.select("id", F.explode("places").alias("place"))
-    prints = durable(prints_of(docs, doc_id, text).join(left_out, ["id", "place"], "left_anti"))
+    long_ = durable(lines.filter(F.size("keys") > 0).select("id", "row", "place", "ats", "keys").join(dropped, ["row", "place"], "left_anti"))
+    prints = long_.select("id", "row", "place", F.inline(F.arrays_zip(F.col("ats").alias("at"), F.col("keys").alias("key"))))
     shared = prints.groupBy("key").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).filter(apart).select("key")
-    spots = durable(prints.join(durable(shared), "key").groupBy("id").agg(F.collect_list(F.struct("place", "at")).alias("spots")))
-    texts = docs.select(F.coalesce(F.col(doc_id).cast("long"), F.lit(NO_ID)).alias("id"), F.col(text).alias("t"))
-    if spots.count() <= BROADCAST_DOCS:  # else all texts are shuffled
-        texts = texts.join(F.broadcast(spots.select("id")), "id", "left_semi")
-    found = durable(passages_at(texts.join(spots, "id").select("id", "t", "spots")))
-    first = F.min(F.struct(F.col("id").alias("i"), F.col("place").alias("p"), F.col("at").alias("a"))).alias("first")
-    firsts = durable(found.groupBy("key").agg(F.min("id").alias("lo"), F.max("id").alias("hi"), first).filter(apart).select("key", "first"))
-    later = (F.col("id") != F.col("first.i")) | (F.col("place") != F.col("first.p")) | (F.col("at") - F.col("first.a") >= PASSAGE)
-    return found.join(firsts, "key").filter(later).groupBy("id").agg(F.collect_list(F.struct("place", "at", "key")).alias("cuts"))
+    spots = durable(prints.join(durable(shared), "key").groupBy("row").agg(F.collect_set(F.struct("place", "at")).alias("spots")))
+    if spots.count() <= BROADCAST_ROWS:  # else all texts are shuffled
+        texts = texts.join(F.broadcast(spots.select("row")), "row", "left_semi")
+    found = durable(passages_at(texts.dropDuplicates(["id", "row"]).join(spots, "row")))
+    place = F.struct(F.col("id").alias("i"), F.col("row").alias("r"), F.col("place").alias("p"), F.col("at").alias("a"))
+    firsts = found.groupBy("key", "other").agg(F.min("id").alias("lo"), F.max("id").alias("hi"), F.min(place).alias("first")).filter(apart)
+    later = (F.col("row") != F.col("first.r")) | (F.col("place") != F.col("first.p")) | (F.col("at") - F.col("first.a") >= PASSAGE)
+    return found.join(durable(firsts.select("key", "other", "first")), ["key", "other"]).filter(later).groupBy("row").agg(F.collect_list(F.struct("place", "at")).alias("cuts"))
 
 
 def cleaned(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", min_docs: int = MIN_DOCS, short_docs: int = SHORT_DOCS, whole_docs: int = WHOLE_DOCS) -> DataFrame:
     """Every row, its text without the dropped lines and cut passages, and lines_before, lines_dropped."""
-    drops = durable(dropped_places(docs, doc_id, text, min_docs, short_docs, whole_docs))
-    gone = drops.join(passage_cuts(docs, drops, doc_id, text), "id", "full").toDF("_id", "_places", "_cuts")
+    lines = durable(lines_of(docs, doc_id, text))
+    dropped = durable(dropped_lines(lines, min_docs, short_docs, whole_docs))
+    cuts = passage_cuts(keyed(docs, doc_id, text), lines, dropped)
+    places = dropped.groupBy("row").agg(F.sort_array(F.collect_list("place")).alias("places"))  # at most the lines of a text
+    gone = durable(places.join(cuts, "row", "full")).toDF("_row", "_places", "_cuts")
     names = docs.columns
     flat = docs.toDF(*(f"c{i}" for i in range(len(names))))
     at, body = f"c{names.index(doc_id)}", f"c{names.index(text)}"
-    joined = flat.withColumn("_id", F.coalesce(F.col(at).cast("long"), F.lit(NO_ID))).join(gone, "_id", "left")
+    joined = flat.withColumn("_row", F.xxhash64(F.coalesce(F.col(at).cast("long"), F.lit(NO_ID)), F.col(body))).join(gone, "_row", "left")
     cut = F.udf(trimmed, "struct<text string, gone array<int>>")(F.when(F.col("_cuts").isNotNull(), F.col(body)), "_cuts")
     joined = joined.withColumn("_cut", cut)
     none = F.array().cast("array<int>")

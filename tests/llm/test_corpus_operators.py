@@ -75,24 +75,26 @@ def test_line_dedup_equals_brute_force(spark):
     pool = [f"served page {k} of the site to reader number {rng.randint(0, 99)} in {rng.randint(1, 9)} ms today ok" for k in range(6)] + ["all rights reserved by us now", "next", "a b c d e f g h i j k l m n o p", "a b c d e X g h i j k l m n o p", ""]
     rows = [(i, "\n".join(rng.choice(pool) if rng.random() < 0.5 else f"own {i} {k} zz{rng.random()}" for k in range(rng.randint(1, 6))), "s", 1) for i in range(120)]
     rows += [(3, rows[3][1], "s", 1), (500, None, "s", 1), (501, "", "s", 1), (None, pool[0] + "\n" + pool[8], "s", 1)]
-    seen, drop = collections.defaultdict(list), set()
-    for i, text in {(lines.NO_ID if r[0] is None else r[0], r[1]) for r in rows}:
-        own = {}
+    rows += [(7, "next\n" + pool[2] + "\nmore of it"), (8, pool[7]), (None, "another text without id\n" + pool[6])]
+    rows = [r if len(r) == 4 else (*r, "s", 1) for r in rows]
+    row_keys = {r.i: r.h for r in spark.createDataFrame([(k, lines.NO_ID if r[0] is None else r[0], r[1]) for k, r in enumerate(rows)], "i int, d long, t string").select("i", F.xxhash64("d", "t").alias("h")).collect()}
+    seen, drop = collections.defaultdict(set), set()
+    for k, (i, text, *_) in enumerate(rows):
         for p, line in enumerate((text or "").split("\n")):
-            if x := lines.parsed(line):
-                own.setdefault(x[:2], (x, []))[1].append(p)
-        for (leaf, whole, seg, n), places in own.values():
-            for key in [(leaf, whole)] + [(leaf, k, *(s for j, s in enumerate(seg) if j != k)) for k in range(len(seg))]:
-                seen[key].append((i, places, n < lines.SHORT))
-    for entries in seen.values():
-        need = 20 if all(s for *_, s in entries) else 3
-        count = len(entries) + sum(1 for e in entries if e[0] == 3)  # the repeated row
-        if len({i for i, *_ in entries}) > 1 and count >= need:
-            first = min((i, min(p)) for i, p, _ in entries)
-            drop |= {(i, p) for i, places, _ in entries for p in places if (i, p) != first}
+            words = ["#" if any(c in "0123456789" for c in w) else w for w in line.split()]
+            at, n = (lines.NO_ID if i is None else i, row_keys[k], p), len(words)
+            if words:
+                seen[n, tuple(words), "whole", 20 if n < 5 else 2].add(at)
+            if n >= 3 + 8:
+                edges = [3 + (n - 3) * q // 4 for q in range(5)]
+                for q in range(4):
+                    seen[n, tuple(words[: edges[q]]), tuple(words[edges[q + 1] :]), q, 3 if n < 50 else 2].add(at)
+    for key, entries in seen.items():
+        if len({i for i, *_ in entries}) >= key[-1]:
+            drop |= {x[1:] for x in entries if x != min(entries)}
     docs = rows_of(spark, rows)
     got = lines.cleaned(docs).collect()
-    want = collections.Counter((i, None if t is None else "\n".join(x for p, x in enumerate(t.split("\n")) if (lines.NO_ID if i is None else i, p) not in drop)) for i, t, *_ in rows)
+    want = collections.Counter((i, None if t is None else "\n".join(x for p, x in enumerate(t.split("\n")) if (row_keys[k], p) not in drop)) for k, (i, t, *_) in enumerate(rows))
     assert collections.Counter((r.doc_id, r.text) for r in got) == want and drop
     out = lines.deduplicated(docs)
     assert out.columns == docs.columns and out.filter("doc_id >= 500").count() == 2
@@ -100,8 +102,15 @@ def test_line_dedup_equals_brute_force(spark):
 
 
 def test_line_templates_generalise_fields():
-    a, b = lines.parsed("user 17 logged in from 10.0.0.1"), lines.parsed("user 99 logged in from 8.8.8.8")
-    assert a[:2] == b[:2] and lines.parsed(" \t") is None and a[:2] != lines.parsed("user 17 logged in from home")[:2]
+    a, b = lines.parsed(b"user 17 logged in from 10.0.0.1".split()), lines.parsed(b"user 99 logged in from 8.8.8.8".split())
+    assert a[:2] == b[:2] and a[:2] != lines.parsed(b"user 17 logged in from home".split())[:2]
+
+
+def test_no_row_loses_lines_for_another_with_its_id(spark):
+    shared = "a footer that stands in two documents"
+    rows = [(1, f"one\n{shared}"), (2, f"two\n{shared}"), (2, "three\nits own line that stands nowhere else"), (None, f"four\n{shared}"), (None, "five\nanother line that stands nowhere else")]
+    got = {r.text for r in lines.cleaned(rows_of(spark, rows, "doc_id long, text string")).collect()}
+    assert got == {f"one\n{shared}", "two", "three\nits own line that stands nowhere else", "four", "five\nanother line that stands nowhere else"}
 
 
 def test_lines_recur_in_two_distinct_documents(spark):
