@@ -137,12 +137,13 @@ def dropped_lines(lines: DataFrame, min_docs: int = MIN_DOCS, short_docs: int =
     first = F.struct(F.col("id").alias("i"), F.col("row").alias("r"), F.col("place").alias("p"))
     recurring = under.groupBy("leaf", "key", "need").agg(F.min(F.col("id")).alias("lo"), F.max("id").alias("hi"), F.count(F.lit(1)).alias("c"), F.min(first).alias("first"))
     recurring = recurring.filter((F.col("lo") != F.col("hi")) & (F.col("c") >= F.col("need"))).select("leaf", "key", "first")
-    hit = durable(under.join(durable(recurring), ["leaf", "key"]))
+    later = (F.col("row") != F.col("first.r")) | (F.col("place") != F.col("first.p"))
+    hit = durable(under.join(durable(recurring), ["leaf", "key"]).select("id", "row", "place", "leaf", "key", "need", later.alias("later")).filter("later OR need > 2"))
     # lines are not documents: an id counts once, whatever its lines and rows; two documents are told by lo and hi
     counted = hit.filter("need > 2").select("leaf", "key", "need", "id").distinct().groupBy("leaf", "key", "need").agg(F.count(F.lit(1)).alias("c"))
     enough = durable(counted.filter("c >= need").select("leaf", "key"))
     hit = hit.filter("need <= 2").unionByName(hit.filter("need > 2").join(enough, ["leaf", "key"], "left_semi"))
-    return hit.filter((F.col("row") != F.col("first.r")) | (F.col("place") != F.col("first.p"))).select("row", "place").distinct()
+    return hit.filter("later").select("row", "place").distinct()
 
 
 def split_words(line: str) -> list[bytes]:
@@ -196,8 +197,8 @@ def fingerprints(words: list[bytes], sizes: list[int]) -> tuple[np.ndarray, np.n
 
 
 def passages_at(docs: DataFrame) -> DataFrame:
-    """[id, row, place, at, key, other]: the stretches of PASSAGE words that hold a given n-gram, each with two hashes, from [id, row, t, spots]."""
-    names = ["id", "row", "place", "at", "key", "other"]
+    """[id, row, place, ats, keys, others]: of each line the stretches of PASSAGE words that hold a given n-gram, each with two hashes, from [id, row, t, spots]."""
+    names = ["id", "row", "place", "ats", "keys", "others"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -211,13 +212,16 @@ def passages_at(docs: DataFrame) -> DataFrame:
                     words = split_words(lines[place])
                     one, two = (stretches(words, PASSAGE, b) for b in BASES)
                     at = np.unique(np.concatenate([np.arange(max(0, a - PASSAGE + GRAM), min(a + 1, len(one))) for a in ats]))
-                    parts.append((np.full(len(at), i, np.int64), np.full(len(at), row, np.int64), np.full(len(at), place, np.int32), at.astype(np.int32), one[at], two[at]))
+                    parts.append((i, row, place, at, one[at], two[at]))
                     size += len(at)
                 if parts and (size >= AT_ONCE or k == batch.num_rows - 1):
-                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*parts)], names=names)
+                    ids, rows, places, *lists = zip(*parts)
+                    counts = [len(x) for x in lists[0]]
+                    flat = [listed(counts, np.concatenate(x), kind) for x, kind in zip(lists, (pa.int32(), pa.int64(), pa.int64()))]
+                    yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(rows, pa.int64()), pa.array(places, pa.int32()), *flat], names=names)
                     parts, size = [], 0
 
-    return docs.select("id", "row", "t", "spots").mapInArrow(run, "id long, row long, place int, at int, key long, other long")
+    return docs.select("id", "row", "t", "spots").mapInArrow(run, "id long, row long, place int, ats array<int>, keys array<long>, others array<long>")
 
 
 def trimmed(text: str | None, cuts: list | None) -> tuple[str, list[int]] | None:
@@ -253,7 +257,8 @@ def passage_cuts(texts: DataFrame, lines: DataFrame, dropped: DataFrame) -> Data
     spots = durable(prints.join(durable(shared), "key").groupBy("row").agg(F.collect_set(F.struct("place", "at")).alias("spots")))
     if spots.count() <= BROADCAST_ROWS:  # else all texts are shuffled
         texts = texts.join(F.broadcast(spots.select("row")), "row", "left_semi")
-    found = durable(passages_at(texts.dropDuplicates(["id", "row"]).join(spots, "row")))
+    found = durable(passages_at(texts.dropDuplicates(["id", "row"]).join(spots, "row")))  # in lists, which take a third of the room
+    found = found.select("id", "row", "place", F.inline(F.arrays_zip(F.col("ats").alias("at"), F.col("keys").alias("key"), F.col("others").alias("other"))))
     place = F.struct(F.col("id").alias("i"), F.col("row").alias("r"), F.col("place").alias("p"), F.col("at").alias("a"))
     firsts = found.groupBy("key", "other").agg(F.min("id").alias("lo"), F.max("id").alias("hi"), F.min(place).alias("first")).filter(apart)
     later = (F.col("row") != F.col("first.r")) | (F.col("place") != F.col("first.p")) | (F.col("at") - F.col("first.a") >= PASSAGE)
