@@ -102,7 +102,7 @@ def set_key(own: np.ndarray) -> int:
 
 
 def profiled(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
-    """[id, n, key, bands] of every row; key and bands are null without shingles."""
+    """[id, n, key, bands, t] of every row; key and bands are null without shingles, t is a hash of the text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = Hashes()
@@ -113,9 +113,10 @@ def profiled(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
                 sizes.append(len(own))
                 keys.append(set_key(own) if len(own) else None)
                 bands.append(band_keys(signature(own)) if len(own) else None)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), pa.array(keys, pa.int64()), pa.array(bands, pa.list_(pa.int64()))], names=["id", "n", "key", "bands"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), pa.array(keys, pa.int64()), pa.array(bands, pa.list_(pa.int64())), batch.column(2)], names=["id", "n", "key", "bands", "t"])
 
-    return docs.select(F.col(doc_id).cast("long").alias("id"), F.col(text).alias("t")).mapInArrow(run, "id long, n long, key long, bands array<long>")
+    picked = docs.select(F.col(doc_id).cast("long").alias("id"), F.col(text).alias("text"), F.xxhash64(text).alias("t"))
+    return picked.mapInArrow(run, "id long, n long, key long, bands array<long>, t long")
 
 
 def full_sets(docs: DataFrame, wanted: DataFrame, doc_id: str, text: str) -> DataFrame:
@@ -214,11 +215,13 @@ def across_components(stars: DataFrame, labels: DataFrame | None, percent: int =
     asks = open_.filter("asking").withColumn("i", deal("asking_blocks")).withColumn("j", every("all_blocks")).withColumn("asks", F.lit(True))
     others = open_.withColumn("j", deal("all_blocks")).withColumn("i", every("asking_blocks")).withColumn("asks", F.lit(False))
     pick = ("lead", "i", "j", "asks", "key", "comp", "size", "missing", "extra")
-    return asks.select(*pick).unionByName(others.select(*pick)).groupBy("lead", "i", "j").applyInPandas(lambda g: linked_by_edits(g, percent), "u long, v long")
+    # dealt by block pair, for a frame that is dealt by lead alone would satisfy the grouping too and leave a hot lead in one task
+    dealt = asks.select(*pick).unionByName(others.select(*pick)).repartition("lead", "i", "j")
+    return dealt.groupBy("lead", "i", "j").applyInPandas(lambda g: linked_by_edits(g, percent), "u long, v long")
 
 
 def grouped(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", percent: int = PERCENT) -> tuple[DataFrame, DataFrame]:
-    """(rows, nodes): [id, n, key] of every row, and [key, component_id] of every node (distinct set)."""
+    """(rows, nodes): [id, n, key, t] of every row, and [key, comp, component_id] of every node (distinct set)."""
     rows = durable(profiled(docs, doc_id, text))
     nodes = rows.filter("key IS NOT NULL").groupBy("key").agg(F.min("id").alias("id"))
     members = rows.filter("key IS NOT NULL").select("key", F.explode("bands").alias("h"))
@@ -238,7 +241,7 @@ def grouped(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", percent
     final = nodes.withColumn("comp", F.col("key"))
     for step in filter(None, (labels, joined)):
         final = final.join(step.select(F.col("node").alias("comp"), F.col("comp").alias("to")), "comp", "left").select("key", "id", F.coalesce("to", "comp").alias("comp"))
-    return rows.select("id", "n", "key"), final.join(final.groupBy("comp").agg(F.min("id").alias("component_id")), "comp").select("key", "component_id")
+    return rows.select("id", "n", "key", "t"), final.join(final.groupBy("comp").agg(F.min("id").alias("component_id")), "comp").select("key", "comp", "component_id")
 
 
 def classed(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", percent: int = PERCENT) -> DataFrame:
@@ -249,12 +252,16 @@ def classed(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", percent
 
 
 def deduplicated(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", percent: int = PERCENT) -> DataFrame:
-    """One row of each component, with the input's columns: the one with the smallest id; of repeated rows with that id, one."""
-    decided = classed(docs, doc_id, text, percent).filter("kept").select(id_text(doc_id).alias("_key")).distinct()
+    """One row of each component, with the input's columns: the one with the smallest id; of several rows with that id, one."""
+    rows, nodes = grouped(docs, doc_id, text, percent)
+    # of each component the row with the smallest id, and among rows with that id the smallest text hash; rows without shingles are alone
+    lone = rows.filter("key IS NULL").select("id", "t").distinct()
+    best = rows.join(nodes, "key").groupBy("component_id", "comp").agg(F.min(F.struct(F.col("id").isNull().alias("none"), "id", "t")).alias("b")).select("b.id", "b.t")
+    decided = lone.unionByName(best).select(id_text("id").alias("_key"), F.col("t").alias("_text"))
     names = docs.columns
     flat = docs.toDF(*(f"c{i}" for i in range(len(names))))
     at, body = f"c{names.index(doc_id)}", f"c{names.index(text)}"
-    kept = flat.withColumn("_key", id_text(at)).join(decided, "_key", "left_semi").withColumn("_text", F.xxhash64(body))
+    kept = flat.withColumn("_key", id_text(at)).withColumn("_text", F.xxhash64(body)).join(decided.distinct(), ["_key", "_text"], "left_semi")
     once = kept.withColumn("_rn", F.row_number().over(W.partitionBy("_key", "_text").orderBy("_key"))).filter("_rn = 1")
     return once.select(*(F.col(f"c{i}").alias(n) for i, n in enumerate(names)))
 

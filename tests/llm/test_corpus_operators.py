@@ -156,6 +156,22 @@ def test_rows_sharing_an_id_lose_only_their_own_passages(spark):
     assert sorted(r.text for r in out) == sorted(["x " + passage, "one two", other])
 
 
+# near duplicates
+
+
+def test_rows_sharing_an_id_are_deduplicated_by_row(spark):
+    a, b = " ".join(f"a{k}" for k in range(40)), " ".join(f"b{k}" for k in range(40))
+    rows = [(3, a), (5, a), (5, b), (5, b), (None, a), (7, None), (8, "")]
+    out = neardup.deduplicated(rows_of(spark, rows, "doc_id long, text string")).collect()
+    assert sorted(map(tuple, out), key=str) == sorted([(3, a), (5, b), (7, None), (8, "")], key=str)
+
+
+def test_blocks_of_a_hot_lead_are_dealt_apart(spark):
+    stars = spark.createDataFrame([(1, k, 9, True, b"", b"") for k in range(2, 5)], "lead long, key long, size long, linked boolean, missing binary, extra binary")
+    plan = neardup.across_components(stars, None)._jdf.queryExecution().executedPlan().toString().split("FlatMapGroupsInPandas")[1]
+    assert re.search(r"hashpartitioning\(lead\S*, i\S*, j", plan.split("Exchange")[1])
+
+
 # SentencePiece
 
 PATH = _tokenizer_assets.path("piece_bpe_32k.model")
