@@ -39,7 +39,7 @@ LEAD, SEGMENTS, LEAST_REST = 3, 4, 8
 WHOLE_DOCS, MIN_DOCS, SHORT_DOCS = 2, 3, 20
 SHORT, LONG = 5, 50
 #: Words of a passage; words of an n-gram, and n-grams that a fingerprint is the least of.
-PASSAGE, GRAM = 50, 16
+PASSAGE, GRAM = 50, 8
 WINDOW = PASSAGE - GRAM + 1
 BASES = 0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93
 #: Words whose fingerprints are taken together, lines that leave a worker together; rows whose keys are broadcast at most.
@@ -257,7 +257,7 @@ def passage_cuts(texts: DataFrame, lines: DataFrame, dropped: DataFrame) -> Data
     spots = durable(prints.join(durable(shared), "key").groupBy("row").agg(F.collect_set(F.struct("place", "at")).alias("spots")))
     if spots.count() <= BROADCAST_ROWS:  # else all texts are shuffled
         texts = texts.join(F.broadcast(spots.select("row")), "row", "left_semi")
-    found = durable(passages_at(texts.dropDuplicates(["id", "row"]).join(spots, "row")))  # in lists, which take a third of the room
+    found = durable(passages_at(texts.join(spots, "row")))  # in lists, which take a third of the room
     found = found.select("id", "row", "place", F.inline(F.arrays_zip(F.col("ats").alias("at"), F.col("keys").alias("key"), F.col("others").alias("other"))))
     place = F.struct(F.col("id").alias("i"), F.col("row").alias("r"), F.col("place").alias("p"), F.col("at").alias("a"))
     firsts = found.groupBy("key", "other").agg(F.min("id").alias("lo"), F.max("id").alias("hi"), F.min(place).alias("first")).filter(apart)
