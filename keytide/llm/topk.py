@@ -7,7 +7,7 @@ block of queries; per query it evaluates rows in order of their bound, and stops
 Groups and blocks have bounded numbers of rows, so every row meets every query in blocks; each task passes on k rows a query.
 
 Defined cases: vectors that are null, empty or hold null or non-finite components take no part; a query is compared with the
-rows of its own length; rows that share a query's id are its own rows and are no candidates; repeated rows each count; ties go
+rows of its own length; rows that share a query's id are its own rows and are no candidates; queries with one id and different vectors are ranked apart, equal ones once; repeated rows each count; ties go
 to the smaller id; null ids take no part. Integers too large for exact doubles are multiplied as Python integers; a score beyond a long becomes the nearest long.
 """
 
@@ -83,6 +83,7 @@ def best(ids: np.ndarray, rows: np.ndarray, norms: np.ndarray, table: np.ndarray
 def top_k(df: DataFrame, queries: DataFrame, k: int = 10, vec_id: str = "vec_id", embedding: str = "embedding", pivots: int = PIVOTS) -> DataFrame:
     """[query_id, rank, vec_id, score]: for every row of `queries`, its k best rows of `df`."""
     rows, asked = quantised(df, vec_id, embedding), quantised(queries, vec_id, embedding)
+    asked = asked.dropDuplicates(["id", "v"]).withColumn("n", F.xxhash64("id", "v"))
     tables = choose_pivots(rows, pivots)
     n, m = rows.count(), asked.count()
     groups, blocks = max(LEAST_GROUPS, -(-n // GROUP)), max(1, -(-m // BLOCK))
@@ -90,7 +91,7 @@ def top_k(df: DataFrame, queries: DataFrame, k: int = 10, vec_id: str = "vec_id"
     right = asked.withColumn("b", spread("id", blocks)).withColumn("g", F.explode(F.sequence(F.lit(0), F.lit(groups - 1))))
 
     def search(key: tuple, x: pd.DataFrame, q: pd.DataFrame) -> pd.DataFrame:
-        out: list[tuple[int, int, int]] = []
+        out: list[tuple[int, int, int, int]] = []
         if len(x) and len(q):
             x = x.sort_values("id", kind="stable")
             ids, mat = x["id"].to_numpy(np.int64), np.array(x["v"].tolist(), np.float64)
@@ -99,12 +100,12 @@ def top_k(df: DataFrame, queries: DataFrame, k: int = 10, vec_id: str = "vec_id"
             own = np.concatenate([distance(mat[i : i + 1024]) for i in range(0, len(mat), 1024)])
             norms = (mat**2).sum(axis=1)
             asked_v = np.array(q["v"].tolist(), np.float64)
-            for q_id, v, t in zip(q["id"], asked_v, distance(asked_v)):
-                out += [(int(q_id), i, s) for s, i in best(ids, mat, norms, own, int(q_id), v, t, k)]
-        return pd.DataFrame(out, columns=["query_id", "vec_id", "score"]).astype("int64")
+            for q_id, n_, v, t in zip(q["id"], q["n"], asked_v, distance(asked_v)):
+                out += [(int(q_id), int(n_), i, s) for s, i in best(ids, mat, norms, own, int(q_id), v, t, k)]
+        return pd.DataFrame(out, columns=["query_id", "n", "vec_id", "score"]).astype("int64")
 
-    found = left.groupBy("g", "b", "dim").cogroup(right.groupBy("g", "b", "dim")).applyInPandas(search, "query_id long, vec_id long, score long")
-    order = W.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
+    found = left.groupBy("g", "b", "dim").cogroup(right.groupBy("g", "b", "dim")).applyInPandas(search, "query_id long, n long, vec_id long, score long")
+    order = W.partitionBy("query_id", "n").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
 
 
@@ -118,8 +119,8 @@ WITH v AS (
   SELECT vec_id, list_transform(embedding, lambda x: floor(1024 * x::DOUBLE)::BIGINT) AS v FROM embeddings
   WHERE embedding IS NOT NULL AND len(embedding) > 0 AND len(list_filter(embedding, lambda x: x IS NULL OR isnan(x) OR isinf(x))) = 0),
 s AS (
-  SELECT q.vec_id AS query_id, c.vec_id, list_sum(list_transform(list_zip(q.v, c.v), lambda p: p[1] * p[2]))::BIGINT AS score
-  FROM v q JOIN v c ON q.vec_id % 100 = 0 AND c.vec_id <> q.vec_id),
-r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS rank FROM s)
+  SELECT q.vec_id AS query_id, q.v, c.vec_id, list_sum(list_transform(list_zip(q.v, c.v), lambda p: p[1] * p[2]))::BIGINT AS score
+  FROM (SELECT DISTINCT * FROM v WHERE vec_id % 100 = 0) q JOIN v c ON c.vec_id <> q.vec_id),
+r AS (SELECT *, row_number() OVER (PARTITION BY query_id, v ORDER BY score DESC, vec_id) AS rank FROM s)
 SELECT query_id, rank::INT AS rank, vec_id, score FROM r WHERE rank <= 10
 """
