@@ -103,7 +103,8 @@ def encode_long(tokenizer, text: str, chunk: int = CHUNK, overlap: int = OVERLAP
                 end = min(len(text), end + max(chunk, end - start))
                 keep = now.ids[:took]
                 now = tokenizer.encode(text[start:end], add_special_tokens=False)
-                assert now.ids[:took] == keep, "tokens before a settled boundary changed"
+                if now.ids[:took] != keep:  # a boundary moved after all
+                    return tokenizer.encode(text, add_special_tokens=False).ids
                 break
             stop = min(len(text), begin + max(chunk, 2 * back))
             after = tokenizer.encode(text[begin:stop], add_special_tokens=False)
