@@ -13,6 +13,7 @@ from __future__ import annotations
 
 import math
 import re
+from bisect import bisect_left
 from collections import Counter, defaultdict
 from collections.abc import Iterator
 from functools import lru_cache
@@ -131,7 +132,7 @@ class Index:
             if len(ks) < min(3, len(body)):
                 continue
             low, high = max(0, shift - SLACK), shift + len(body) + SLACK
-            if not all(any(low <= i < high for i in hits) for hits in stand[name]):
+            if not all((k := bisect_left(hits, low)) < len(hits) and hits[k] < high for hits in stand[name]):
                 continue
             hit = sum(self.weight[w] for k, w in enumerate(body) if any(words[i : i + 1] == [w] for i in range(max(0, shift + k - SLACK), shift + k + SLACK + 1)))
             if (score := hit / self.total[name]) >= LEAST:

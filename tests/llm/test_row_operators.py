@@ -202,3 +202,16 @@ def test_permutations_are_bijective(spark):
     assert sorted(r.p for r in numbers.collect()) == list(range(35 * 31))
     texts = spark.range(1000).select(privacy.permuted_text(F.lpad(F.col("id").cast("string"), 3, "0"), "k", "t").alias("p"))
     assert sorted(r.p for r in texts.collect()) == [f"{i:03d}" for i in range(1000)]
+
+
+def test_many_notices_in_one_file_are_scanned_in_time():
+    import time
+
+    index = licenses.Index(10, {})
+    notice = licenses.TEMPLATES["mit"][0] + "\n"
+    times = []
+    for n in (200, 1600):
+        began = time.perf_counter()
+        assert index.scan(notice * n)["labels"] == "mit"
+        times.append(time.perf_counter() - began)
+    assert times[1] < 30 * times[0]  # eight times the text; the square would be 64
