@@ -76,6 +76,8 @@ class DynamicFdEngine:
     version: int = 0
     reports: list[Report] = field(default_factory=list)
     n_rows: int = -1
+    #: Deletes [row_id, since] of a stream whose inserts have not come.
+    waiting: DataFrame | None = None
 
     @classmethod
     def bootstrap(cls, df: DataFrame, attributes: list[str], key: str | None = None, strategy: str = "residual", nulls: str = "equal", **options) -> DynamicFdEngine:
@@ -99,10 +101,10 @@ class DynamicFdEngine:
     def encode(self, df: DataFrame, key: str | None, nulls: str = "equal") -> DataFrame:
         return coded(df, self.catalog, key, nulls)
 
-    def costs(self, changed: DataFrame, n_changed: int) -> Costs:
-        """From the value histograms of the rows that the changed rows meet."""
-        n = self.n_rows
-        few = self.rows.agg(*(F.approx_count_distinct(c).alias(c) for c in self.catalog.codes)).head()
+    def costs(self, met_rows: DataFrame, n_changed: int) -> Costs:
+        """From the numbers of values of the rows that the changed rows meet: those held and those of the batch."""
+        n = self.n_rows + n_changed
+        few = met_rows.agg(*(F.approx_count_distinct(c).alias(c) for c in self.catalog.codes)).head()
         met = [n / max(1, few[c]) for c in self.catalog.codes]
         coarse = 1.0
         fine = 0.0
@@ -140,8 +142,9 @@ class DynamicFdEngine:
         n_ins, n_del = new.count(), gone.count()
         self.n_rows = self.rows.count() if self.n_rows < 0 else self.n_rows
         probe = self.probe
-        if probe == "auto":  # a scan of few pairs needs no estimate
-            probe = "scan" if (n_ins + n_del) * self.n_rows <= CHEAP_PAIRS else self.costs(new, n_ins + n_del).choose(n_ins + n_del <= BROADCAST_ROWS)
+        if probe == "auto":  # a scan of few pairs, within the batch too, needs no estimate
+            n = n_ins + n_del
+            probe = "scan" if n <= BROADCAST_ROWS and n * (n + self.n_rows) <= CHEAP_PAIRS else self.costs(self.rows.unionByName(new), n).choose(n <= BROADCAST_ROWS)
         after_rows, delta = self.difference_delta(new, gone, probe)
         weights = durable(differences.summed(self.weights, delta))
         held_sets = weights.agg(F.coalesce(F.min("weight"), F.lit(0)).alias("least"), F.count_if(F.col("diff_mask") != 0).alias("n")).head()
@@ -154,7 +157,9 @@ class DynamicFdEngine:
         # all edges are needed only where a minimal one was lost, and of those only the ones above a lost one
         leavers = flips.filter("kind = 'lost'").join(self.fmin, ["rhs", "edge_mask"], "left_semi").select("rhs", F.col("edge_mask").alias("leaver"))
         every = hypergraph.edges_all(weights.select("diff_mask"), self.catalog).select(F.col("rhs").cast("long").alias("rhs"), "edge_mask")
-        held = every.join(leavers.withColumn("rhs", F.col("rhs").cast("long")), "rhs").filter(F.col("edge_mask").bitwiseAND(F.col("leaver")) == F.col("leaver")).select("rhs", "edge_mask").distinct()
+        # one row a right side, so no edge is multiplied by the leavers; they are minimal edges, whose number does not follow the rows
+        lists = leavers.groupBy(F.col("rhs").cast("long").alias("rhs")).agg(F.collect_list("leaver").alias("leavers"))
+        held = every.join(lists, "rhs").filter(F.exists("leavers", lambda l: F.col("edge_mask").bitwiseAND(l) == l)).select("rhs", "edge_mask").distinct()
         state = (
             tag(self.hitting.join(touched, "rhs", "left_semi"), "hs_mask", "hs")
             .unionByName(tag(self.fmin.join(touched, "rhs", "left_semi"), "edge_mask", "fmin"))
@@ -194,6 +199,8 @@ class DynamicFdEngine:
         at = f"{folder}/v={self.version}"
         for name in ("rows", "weights", "fmin", "hitting"):
             getattr(self, name).write.mode("overwrite").parquet(f"{at}/{name}")
+        waiting = self.spark.createDataFrame([], "row_id long, since int") if self.waiting is None else self.waiting
+        waiting.write.mode("overwrite").parquet(f"{at}/waiting")
         meta = [(self.version, ",".join(self.catalog.names), ",".join(str(r.batch_id) for r in self.reports), self.order, self.probe)]
         self.spark.createDataFrame(meta, "version long, names string, batches string, how string, probe string").coalesce(1).write.mode("overwrite").parquet(f"{folder}/manifest/v={self.version}")
 
@@ -203,6 +210,7 @@ class DynamicFdEngine:
         at = f"{folder}/v={last.version}"
         read = lambda name: spark.read.parquet(f"{at}/{name}")
         out = cls(spark, Catalog(tuple(last.names.split(","))), read("rows"), read("weights"), read("fmin"), read("hitting"), last.how, last.probe, last.version)
+        out.waiting = read("waiting")
         out.reports = [Report(int(b), *[0] * 9, 0.0, 0.0, 0, 0, "") for b in last.batches.split(",") if b]
         return out
 

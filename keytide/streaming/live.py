@@ -14,26 +14,32 @@ from keytide.plans.engine import DynamicFdEngine
 from keytide.sources.frames import FRAMES
 
 
-def maintain(feed: DataFrame, engine: DynamicFdEngine, key: str, checkpoint: str, folder: str | None = None, event_time: str | None = None, late: str = "1 day", nulls: str = "equal") -> StreamingQuery:
+def maintain(feed: DataFrame, engine: DynamicFdEngine, key: str, checkpoint: str, folder: str | None = None, event_time: str | None = None, late: str = "1 day", nulls: str = "equal", patience: int | None = None) -> StreamingQuery:
     """Apply a stream [op, seq, attributes..., key] until its input is used up.
 
     With an event time, repeated events (same key and op) within the watermark are dropped. The micro-batch id is the version's
     batch id, so a batch that is replayed after a restart changes nothing. The set of rows has no order: a late insert is
-    an insert; a delete that comes before its insert is kept until the insert comes, and both cancel.
+    an insert; a delete that comes before its insert waits until the insert comes, and both cancel. Waiting deletes are part of the
+    engine's saved state; with `patience` they wait for so many batches at most.
     """
     if event_time:
         feed = feed.withWatermark(event_time, late).dropDuplicatesWithinWatermark([key, "op"])
-    early: dict[str, DataFrame | None] = {"deletes": None}
 
     def batch(df: DataFrame, batch_id: int) -> None:
+        if any(r.batch_id == batch_id for r in engine.reports):  # replayed
+            return
         rows = coded(df, engine.catalog, key, nulls).join(df.select(F.col(key).cast("long").alias("row_id"), "op").distinct(), "row_id")
         inserts, deletes = split_feed(rows.withColumn("seq", F.lit(0)))
-        if early["deletes"] is not None:
-            deletes = deletes.unionByName(early["deletes"])
+        deletes = deletes.withColumn("since", F.lit(engine.version))
+        if engine.waiting is not None:
+            deletes = deletes.unionByName(engine.waiting)
         known = engine.rows.select("row_id").unionByName(inserts.select("row_id"))
-        waiting = deletes.distinct().join(known, "row_id", "left_anti")
-        early["deletes"] = durable(waiting) if not waiting.isEmpty() else None
-        engine.apply(inserts, deletes, batch_id)
+        waiting = deletes.groupBy("row_id").agg(F.max("since").alias("since")).join(known, "row_id", "left_anti")
+        if patience is not None:
+            waiting = waiting.filter(F.col("since") + patience > engine.version)
+        waiting = durable(waiting)
+        engine.apply(inserts, deletes.select("row_id"), batch_id)
+        engine.waiting = waiting
         if folder:
             engine.save(folder)
 

@@ -81,7 +81,9 @@ def test_stream_with_deletes_before_inserts_and_repeats(spark, tmp_path):
         feed = spark.readStream.schema(schema).parquet(f"{tmp_path}/feed{k}")
         engine.reports.clear()
         live.maintain(feed, engine, "id", f"{tmp_path}/at{k}", folder=f"{tmp_path}/state").awaitTermination()
-    assert {r.row_id for r in engine.rows.collect()} >= {1, 3, 4}
+        engine = DynamicFdEngine.load(spark, f"{tmp_path}/state")  # as after a restart
+    assert {r.row_id for r in engine.rows.collect()} == {1, 3, 4}  # 9 went before it came
+    assert engine.waiting.isEmpty()
     fresh = DynamicFdEngine.from_rows(engine.rows, cat, "pairs")
     pick = lambda e: {(r.rhs, r.lhs_mask) for r in e.sigma.collect()}
     assert pick(engine) == pick(fresh)
