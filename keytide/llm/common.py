@@ -2,8 +2,12 @@
 
 from __future__ import annotations
 
+import gc
 import re
 import tempfile
+import uuid
+from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -51,6 +55,30 @@ def shared_folder(spark: SparkSession) -> str:
     return sc._jsc.sc().getCheckpointDir().get()
 
 
+def released(spark: SparkSession) -> None:
+    """Lets go of the shuffle files of finished steps: Spark removes them when the driver's garbage is collected, which it may not do for half an hour."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
+@contextmanager
+def scratch(spark: SparkSession) -> Iterator[Callable[[DataFrame], DataFrame]]:
+    """Gives a function that writes a table to the shared folder and reads it again. The tables go at the end; what outlives them must be durable by then."""
+    folder = f"{shared_folder(spark)}/scratch-{uuid.uuid4().hex}"
+
+    def stored(df: DataFrame) -> DataFrame:
+        at = f"{folder}/{uuid.uuid4().hex}"
+        df.write.option("compression", "zstd").parquet(at)
+        return spark.read.schema(df.schema).parquet(at)
+
+    try:
+        yield stored
+    finally:
+        path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(folder)
+        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+        released(spark)
+
+
 def id_text(col: str) -> Column:
     """A non-null string form of an id column, distinct for null."""
     return F.coalesce(F.concat(F.lit("v"), F.col(col).cast("string")), F.lit("n"))

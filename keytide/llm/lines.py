@@ -22,7 +22,7 @@ when none are left; a document that had words and loses all its lines is left wi
 from __future__ import annotations
 
 import re
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from functools import lru_cache
 
 import numpy as np
@@ -31,7 +31,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import WORD_RE, durable, table
+from .common import WORD_RE, durable, released, scratch, table
 
 #: Leading tokens that make a leaf, segments of the rest, and the least length of a rest with a variable field.
 LEAD, SEGMENTS, LEAST_REST = 3, 4, 8
@@ -121,15 +121,15 @@ def lines_of(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
     return keyed(docs, doc_id, text).mapInArrow(run, "id long, row long, place int, leaf long, whole long, segments array<long>, tokens int, ats array<int>, keys array<long>")
 
 
-def dropped_lines(lines: DataFrame, min_docs: int = MIN_DOCS, short_docs: int = SHORT_DOCS, whole_docs: int = WHOLE_DOCS) -> DataFrame:
-    """[row, place]: the lines to drop."""
+def dropped_lines(lines: DataFrame, stored: Callable[[DataFrame], DataFrame], min_docs: int = MIN_DOCS, short_docs: int = SHORT_DOCS, whole_docs: int = WHOLE_DOCS) -> DataFrame:
+    """[row, place]: the lines to drop. `stored` cuts the lineage."""
     need = F.when(F.col("tokens") < SHORT, short_docs).otherwise(whole_docs)
     need_open = F.when(F.col("tokens") < LONG, min_docs).otherwise(whole_docs)
     lines = lines.select("id", "row", "place", "leaf", "whole", "segments", "tokens")
     leaves = lines.groupBy("leaf", "tokens").agg(F.count(F.lit(1)).alias("c"))
     leaves = leaves.filter(F.col("c") >= F.least(need, need_open)).select("leaf")
     # stored first, so that the join's own exchange holds the lines and a hot leaf's rows can be split over tasks
-    shared = durable(lines.join(durable(leaves), "leaf", "left_semi"))
+    shared = stored(lines.join(stored(leaves), "leaf", "left_semi"))
     # one key for the whole template, and one per segment left open
     opened = F.when(F.size("segments") > 0, F.transform(F.sequence(F.lit(1), F.lit(SEGMENTS)), lambda k: F.xxhash64("leaf", k, F.filter("segments", lambda _, i: i != k - 1)))).otherwise(F.array().cast("array<bigint>"))
     keys = F.array_append(F.transform(opened, lambda k: F.struct(k.alias("key"), need_open.alias("need"))), F.struct(F.col("whole").alias("key"), need.alias("need")))
@@ -138,10 +138,10 @@ def dropped_lines(lines: DataFrame, min_docs: int = MIN_DOCS, short_docs: int =
     recurring = under.groupBy("leaf", "key", "need").agg(F.min(F.col("id")).alias("lo"), F.max("id").alias("hi"), F.count(F.lit(1)).alias("c"), F.min(first).alias("first"))
     recurring = recurring.filter((F.col("lo") != F.col("hi")) & (F.col("c") >= F.col("need"))).select("leaf", "key", "first")
     later = (F.col("row") != F.col("first.r")) | (F.col("place") != F.col("first.p"))
-    hit = durable(under.join(durable(recurring), ["leaf", "key"]).select("id", "row", "place", "leaf", "key", "need", later.alias("later")).filter("later OR need > 2"))
+    hit = stored(under.join(stored(recurring), ["leaf", "key"]).select("id", "row", "place", "leaf", "key", "need", later.alias("later")).filter("later OR need > 2"))
     # lines are not documents: an id counts once, whatever its lines and rows; two documents are told by lo and hi
     counted = hit.filter("need > 2").select("leaf", "key", "need", "id").distinct().groupBy("leaf", "key", "need").agg(F.count(F.lit(1)).alias("c"))
-    enough = durable(counted.filter("c >= need").select("leaf", "key"))
+    enough = stored(counted.filter("c >= need").select("leaf", "key"))
     hit = hit.filter("need <= 2").unionByName(hit.filter("need > 2").join(enough, ["leaf", "key"], "left_semi"))
     return hit.filter("later").select("row", "place").distinct()
 
@@ -248,30 +248,33 @@ def trimmed(text: str | None, cuts: list | None) -> tuple[str, list[int]] | None
     return "\n".join(lines), gone
 
 
-def passage_cuts(texts: DataFrame, lines: DataFrame, dropped: DataFrame) -> DataFrame:
-    """[row, cuts]: the stretches [place, at] to cut from the lines that `dropped` [row, place] leaves, of texts [id, row, t]."""
+def passage_cuts(texts: DataFrame, lines: DataFrame, dropped: DataFrame, stored: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """[row, cuts]: the stretches [place, at] to cut from the lines that `dropped` [row, place] leaves, of texts [id, row, t]. `stored` cuts the lineage."""
     apart = F.col("lo") != F.col("hi")
-    long_ = durable(lines.filter(F.size("keys") > 0).select("id", "row", "place", "ats", "keys").join(dropped, ["row", "place"], "left_anti"))
+    long_ = stored(lines.filter(F.size("keys") > 0).select("id", "row", "place", "ats", "keys").join(dropped, ["row", "place"], "left_anti"))
     prints = long_.select("id", "row", "place", F.inline(F.arrays_zip(F.col("ats").alias("at"), F.col("keys").alias("key"))))
     shared = prints.groupBy("key").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).filter(apart).select("key")
-    spots = durable(prints.join(durable(shared), "key").groupBy("row").agg(F.collect_set(F.struct("place", "at")).alias("spots")))
+    spots = stored(prints.join(stored(shared), "key").groupBy("row").agg(F.collect_set(F.struct("place", "at")).alias("spots")))
     if spots.count() <= BROADCAST_ROWS:  # else all texts are shuffled
         texts = texts.join(F.broadcast(spots.select("row")), "row", "left_semi")
-    found = durable(passages_at(texts.join(spots, "row")))  # in lists, which take a third of the room
+    found = stored(passages_at(texts.join(spots, "row")))  # in lists, which take a third of the room
     found = found.select("id", "row", "place", F.inline(F.arrays_zip(F.col("ats").alias("at"), F.col("keys").alias("key"), F.col("others").alias("other"))))
     place = F.struct(F.col("id").alias("i"), F.col("row").alias("r"), F.col("place").alias("p"), F.col("at").alias("a"))
     firsts = found.groupBy("key", "other").agg(F.min("id").alias("lo"), F.max("id").alias("hi"), F.min(place).alias("first")).filter(apart)
     later = (F.col("row") != F.col("first.r")) | (F.col("place") != F.col("first.p")) | (F.col("at") - F.col("first.a") >= PASSAGE)
-    return found.join(durable(firsts.select("key", "other", "first")), ["key", "other"]).filter(later).groupBy("row").agg(F.collect_list(F.struct("place", "at")).alias("cuts"))
+    return found.join(stored(firsts.select("key", "other", "first")), ["key", "other"]).filter(later).groupBy("row").agg(F.collect_list(F.struct("place", "at")).alias("cuts"))
 
 
 def cleaned(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", min_docs: int = MIN_DOCS, short_docs: int = SHORT_DOCS, whole_docs: int = WHOLE_DOCS) -> DataFrame:
     """Every row, its text without the dropped lines and cut passages, and lines_before, lines_dropped."""
-    lines = durable(lines_of(docs, doc_id, text))
-    dropped = durable(dropped_lines(lines, min_docs, short_docs, whole_docs))
-    cuts = passage_cuts(keyed(docs, doc_id, text), lines, dropped)
-    places = dropped.groupBy("row").agg(F.sort_array(F.collect_list("place")).alias("places"))  # at most the lines of a text
-    gone = durable(places.join(cuts, "row", "full")).toDF("_row", "_places", "_cuts")
+    with scratch(docs.sparkSession) as stored:
+        lines = stored(lines_of(docs, doc_id, text))
+        dropped = stored(dropped_lines(lines, stored, min_docs, short_docs, whole_docs))
+        released(docs.sparkSession)
+        cuts = passage_cuts(keyed(docs, doc_id, text), lines, dropped, stored)
+        places = dropped.groupBy("row").agg(F.sort_array(F.collect_list("place")).alias("places"))  # at most the lines of a text
+        gone = durable(places.join(cuts, "row", "full")).toDF("_row", "_places", "_cuts")
+        del lines, dropped, cuts, places
     names = docs.columns
     flat = docs.toDF(*(f"c{i}" for i in range(len(names))))
     at, body = f"c{names.index(doc_id)}", f"c{names.index(text)}"
