@@ -2,26 +2,27 @@
 
 Mask 0 stands for pairs of equal rows; it is kept so that the weights sum to n(n - 1), and is never an edge.
 Strategies: `pairs` compares all pairs; `postings` enumerates only pairs that share a value and counts the rest; `residual` does
-so for selective attributes and takes the coarse ones from counted projections; `cube` derives everything from group sizes.
+so for selective attributes and takes the coarse ones from group sizes; `cube` derives everything from group sizes.
 """
 
 from __future__ import annotations
 
+from typing import NamedTuple
+
 import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from keytide.functions.bits import bit
-from keytide.operators.postings import build_postings
+from keytide.operators.postings import build_postings, cluster_sizes
 from keytide.plans.catalog import Catalog
 
 WEIGHT = "decimal(38,0)"
 #: Cubes are inverted on the driver over 2**m sets.
 WIDEST_CUBE = 14
-#: Attributes whose largest cluster is below this share of the rows count as selective.
-SELECTIVE = 0.02
-#: Distinct coarse projections that are paired among one another.
-COARSE = 8_192
+#: Attributes whose agreements are counted by group sizes, at most; what a met pair costs beside a row of the cube.
+WIDEST_COARSE = 12
+PAIR_COST = 4
 
 
 def mask_between(left: str, right: str, catalog: Catalog, attributes: list[int] | None = None) -> Column:
@@ -67,47 +68,70 @@ def by_postings(rows: DataFrame, catalog: Catalog) -> DataFrame:
     return summed(near, rest)
 
 
+def exactly_agreeing(counts: DataFrame, cols: list[str], pairs: Column) -> list[int]:
+    """Pairs that agree on exactly X, for every X of `cols` as a bit set, from `counts` [cols, l, r] by projection. `pairs` adds up
+    over groups: those that agree on at least X number its sum over the groups of X, and inclusion and exclusion gives the rest."""
+    m = len(cols)
+    # a grouping is a number in the row, not a branch of the code as in a cube, whose code no longer compiles beyond some ten columns
+    x = F.explode(F.sequence(F.lit(0), F.lit((1 << m) - 1))).alias("x")
+    masked = [F.when(F.col("x").bitwiseAND(F.lit(1 << i)) != 0, F.col(c)).alias(c) for i, c in enumerate(cols)]
+    groups = counts.select(x, "*").select("x", *masked, "l", "r").groupBy("x", *cols).agg(F.sum("l").alias("l"), F.sum("r").alias("r"))
+    out = np.zeros(1 << m, object)
+    for r in groups.groupBy("x").agg(F.sum(pairs.cast(WEIGHT)).alias("pairs")).collect():  # 2**m rows
+        out[r.x] = int(r.pairs or 0)
+    for i in range(m):
+        for x in range(1 << m):
+            if not x >> i & 1:
+                out[x] -= out[x | 1 << i]
+    return out.tolist()
+
+
 def by_cube(rows: DataFrame, catalog: Catalog) -> DataFrame:
-    """Pairs that agree on at least X number the sum of squared group sizes; inclusion and exclusion gives those on exactly X."""
     m = catalog.width
     if m > WIDEST_CUBE:
         raise ValueError(f"a cube over {m} attributes; {WIDEST_CUBE} at most")
-    groups = rows.cube(*catalog.codes).agg(F.count(F.lit(1)).alias("n"), F.grouping_id().alias("gid"))
-    sums = groups.groupBy("gid").agg(F.sum(F.col("n").cast("decimal(20,0)") * (F.col("n") - 1)).alias("pairs")).collect()  # 2**m rows
-    at_least = np.zeros(1 << m, object)
-    for r in sums:  # grouping_id has the first column in the highest bit, set where the column is aggregated away
-        at_least[sum(1 << i for i in range(m) if not r.gid >> (m - 1 - i) & 1)] = int(r.pairs)
-    for i in range(m):
-        for x in range(1 << m):
-            if not x >> i & 1:
-                at_least[x] -= at_least[x | 1 << i]
-    out = [(catalog.full ^ x, int(w)) for x, w in enumerate(at_least) if w]
-    frame = rows.sparkSession.createDataFrame([(d, str(w)) for d, w in out], "diff_mask long, w string")
+    counts = rows.groupBy(*catalog.codes).agg(F.count(F.lit(1)).alias("l"), F.lit(0).alias("r"))
+    exact = exactly_agreeing(counts, catalog.codes, F.col("l").cast("decimal(20,0)") * (F.col("l") - 1))
+    return as_weights(rows, {catalog.full ^ x: w for x, w in enumerate(exact)})
+
+
+def as_weights(rows: DataFrame, weights: dict[int, int]) -> DataFrame:
+    frame = rows.sparkSession.createDataFrame([(d, str(w)) for d, w in weights.items() if w], "diff_mask long, w string")
     return frame.select("diff_mask", F.col("w").cast(WEIGHT).alias("weight"))
 
 
-def coarse_attributes(rows: DataFrame, catalog: Catalog, selective: float = SELECTIVE, coarse: int = COARSE) -> list[int]:
-    """Attributes to take from counted projections: those with few values, as long as their joint projections stay few."""
-    few = rows.agg(*(F.approx_count_distinct(c).alias(c) for c in catalog.codes)).head()
-    ranked = sorted(range(catalog.width), key=lambda i: (few[f"c{i}"], i))
-    chosen: list[int] = []
-    for i in ranked:
-        if few[f"c{i}"] > 1 / selective:
-            break
-        if rows.agg(F.approx_count_distinct(F.xxhash64(*(f"c{k}" for k in [*chosen, i]))).alias("n")).head().n > coarse:
-            break
-        chosen.append(i)
-    return sorted(chosen)
+class Profile(NamedTuple):
+    """Of one attribute: its values, and the ordered pairs of rows that share one."""
 
+    values: int
+    near: int
 
-def projected(rows: DataFrame, coarse: list[int]) -> DataFrame:
-    cols = [f"c{i}" for i in coarse]
-    return rows.groupBy(*cols).agg(F.count(F.lit(1)).alias("n")) if cols else rows.agg(F.count(F.lit(1)).alias("n"))
+
+def profile(rows: DataFrame, catalog: Catalog) -> list[Profile]:
+    """One pass over all attributes; values are counted before anything is shuffled, so a hot one is one row a task."""
+    sizes = cluster_sizes(build_postings(rows, catalog))
+    n = F.col("size").cast("decimal(20,0)")
+    found = {r.attr: Profile(int(r.values), int(r.near)) for r in sizes.groupBy("attr").agg(F.count(F.lit(1)).alias("values"), F.sum((n * (n - 1)).cast(WEIGHT)).alias("near")).collect()}  # one row an attribute
+    return [found.get(i, Profile(0, 0)) for i in range(catalog.width)]
+
+
+def coarse_attributes(of: list[Profile], n: int, share: float = 1.0) -> list[int]:
+    """Attributes to count by group sizes, from the one with the most pairs on: those for which the larger cube costs less than
+    meeting the pairs, of which `share` are to be met."""
+    chosen: list[int] = []
+    projections = 1
+    for i in sorted(range(len(of)), key=lambda i: (-of[i].near, i)):
+        after = max(1, min(n, projections * of[i].values))
+        more = (2 << len(chosen)) * after - (1 << len(chosen)) * projections
+        if len(chosen) < WIDEST_COARSE and more <= PAIR_COST * share * of[i].near / 2:
+            chosen.append(i)
+            projections = after
+    return sorted(chosen)
 
 
 def by_residual(rows: DataFrame, catalog: Catalog, coarse: list[int] | None = None) -> DataFrame:
-    """Selective attributes through postings; pairs that share none of their values are counted by coarse projection."""
-    coarse = coarse_attributes(rows, catalog) if coarse is None else coarse
+    """Selective attributes through postings; pairs that share none of their values are counted by the groups of the coarse ones."""
+    coarse = coarse_attributes(profile(rows, catalog), rows.count()) if coarse is None else coarse
     fine = [i for i in range(catalog.width) if i not in coarse]
     return summed(*residual_parts(rows, rows, catalog, fine, coarse, within=True))
 
@@ -117,13 +141,19 @@ def residual_parts(left: DataFrame, right: DataFrame, catalog: Catalog, fine: li
     fine_mask = F.lit(sum(1 << i for i in fine)).cast("long")
     post = lambda df: build_postings(df, catalog, fine)
     hit = agreeing(post(left), post(right), within) if fine else None
-    l, r = projected(left, coarse).alias("a"), projected(right, coarse).alias("b")
-    counted = l.join(F.broadcast(r) if not within else r).select(mask_between("a", "b", catalog, coarse).alias("k"), (F.col("a.n").cast(WEIGHT) * F.col("b.n")).cast(WEIGHT).alias("w"))
-    if not within:
-        counted = counted.withColumn("w", (F.col("w") * 2).cast(WEIGHT))
-    full = counted.select(F.col("k").bitwiseOR(fine_mask).alias("diff_mask"), F.col("w").alias("weight"))
-    parts = [full]
-    if within:  # the projections' pairs hold every row with itself
+    sides = [(left, 1, 1)] if within else [(left, 1, 0), (right, 0, 1)]
+    both = None
+    for df, l, r in sides:
+        side = df.select(*(f"c{i}" for i in coarse), F.lit(l).alias("l"), F.lit(r).alias("r"))
+        both = side if both is None else both.unionByName(side)
+    cols = [f"c{i}" for i in coarse]
+    # rows are counted by projection first, and only these counts are multiplied by the groupings
+    counts = both.groupBy(*cols).agg(F.sum("l").alias("l"), F.sum("r").alias("r"))
+    exact = exactly_agreeing(counts, cols, F.col("l").cast("decimal(19,0)") * F.col("r"))
+    each, all_fine = 1 if within else 2, sum(1 << i for i in fine)
+    spread = lambda x: sum(1 << i for j, i in enumerate(coarse) if not x >> j & 1)
+    parts = [as_weights(left, {spread(x) | all_fine: each * w for x, w in enumerate(exact)})]
+    if within:  # the groups' pairs hold every row with itself
         parts.append(left.agg((-F.count(F.lit(1))).cast(WEIGHT).alias("weight")).select(fine_mask.alias("diff_mask"), "weight"))
     if hit is not None:
         keep = lambda df, n: df.select(F.col("row_id").alias(n), F.struct(*(f"c{i}" for i in coarse)).alias(f"{n}c") if coarse else F.lit(1).alias(f"{n}c"))
@@ -173,7 +203,9 @@ def pair_weights(left: DataFrame, right: DataFrame | None, catalog: Catalog, pro
         less = near.agg(F.coalesce(F.sum("weight"), F.lit(0)).alias("w")).select(full.alias("diff_mask"), (-F.col("w")).cast(WEIGHT).alias("weight"))
         return summed(near, every, less)
     if probe == "residual":
-        coarse = coarse_attributes(other, catalog) if coarse is None else coarse
+        if coarse is None:
+            n = other.count()
+            coarse = coarse_attributes(profile(other, catalog), n, 1.0 if within else left.count() / max(1, n))
         fine = [i for i in range(catalog.width) if i not in coarse]
         out = summed(*residual_parts(left, other, catalog, fine, coarse, within))
         return out if each == 2 else out.withColumn("weight", (F.col("weight") * each / 2).cast(WEIGHT))

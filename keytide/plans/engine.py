@@ -7,6 +7,7 @@ task, from their former hitting sets. All state is DataFrames; each version is c
 
 from __future__ import annotations
 
+import math
 import time
 from dataclasses import asdict, dataclass, field
 
@@ -104,16 +105,12 @@ class DynamicFdEngine:
     def costs(self, met_rows: DataFrame, n_changed: int) -> Costs:
         """From the numbers of values of the rows that the changed rows meet: those held and those of the batch."""
         n = self.n_rows + n_changed
-        few = met_rows.agg(*(F.approx_count_distinct(c).alias(c) for c in self.catalog.codes)).head()
-        met = [n / max(1, few[c]) for c in self.catalog.codes]
-        coarse = 1.0
-        fine = 0.0
-        for c, each in sorted(zip(self.catalog.codes, met), key=lambda x: -x[1]):
-            if few[c] * coarse <= differences.COARSE and few[c] <= 1 / differences.SELECTIVE:
-                coarse *= few[c]
-            else:
-                fine += each
-        return Costs(float(n_changed) * n, 8.0 * n_changed * sum(met), 8.0 * n_changed * fine + float(min(n_changed, coarse)) * min(n, coarse))
+        of = differences.profile(met_rows, self.catalog)
+        coarse = differences.coarse_attributes(of, n, n_changed / max(1, n))
+        met = [p.near / max(1, n) for p in of]
+        groups = min(n, math.prod(max(1, of[i].values) for i in coarse))
+        fine = sum(m for i, m in enumerate(met) if i not in coarse)
+        return Costs(float(n_changed) * n, 8.0 * n_changed * sum(met), 8.0 * n_changed * fine + float(groups << len(coarse)))
 
     def difference_delta(self, new: DataFrame, gone_ids: DataFrame, probe: str) -> tuple[DataFrame, DataFrame]:
         """(rows after the batch, signed weights of the pairs that came and went)."""
