@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from keytide.functions import sqlface
 from keytide.functions.ship import ship
 from keytide.operators import reasoning, validity
-from keytide.plans import queries, workloads
+from keytide.plans import oracles, queries, workloads
 from keytide.plans.catalog import Catalog, coded
 from keytide.plans.engine import DynamicFdEngine
 from keytide.sources import io
@@ -125,4 +125,4 @@ def test_long_lines_equal_their_sql(spark):
     con = duckdb.connect()
     con.execute(f"CREATE VIEW lineitem AS SELECT * FROM '{SF}/lineitem.parquet'")
     got = {(r.rhs, r.lhs_mask) for r in queries.QUERIES["sigma_li11"](spark, SF).collect()}
-    assert got == {r[:2] for r in con.execute(queries.ORACLES["sigma_li11"]).fetchall()}
+    assert got == {r[:2] for r in con.execute(oracles.sigma(FRAMES["li11"])).fetchall()}
