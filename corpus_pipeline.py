@@ -21,8 +21,8 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Lines under a recurring template go, but for its first; so do documents of which nothing remains."""
-    return lines.deduplicated(docs)
+    """Lines under a recurring template go, but for its first; so do documents of which less than a quarter remains."""
+    return lines.deduplicated(docs, least_left=lines.LEAST_LEFT)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -16,7 +16,7 @@ yields templates and fingerprints; what is dropped is told by row (a hash of id
 Defined cases: null text stays null, empty text stays empty; lines without words are never dropped; rows that share an id are
 one document, in the order of their row hashes; rows with equal id and text fare alike; null ids are one document, last; a line of which a passage is cut keeps its other words, and counts as dropped only
 when none are left; a document that had words and loses all its lines is left with an empty text
-(`deduplicated` removes it); an empty table gives an empty result; extra columns are kept whatever their names.
+(`deduplicated` removes it, and rests under a given share of a text); an empty table gives an empty result; extra columns are kept whatever their names.
 """
 
 from __future__ import annotations
@@ -41,6 +41,8 @@ SHORT, LONG = 5, 50
 #: Words of a passage; words of an n-gram, and n-grams that a fingerprint is the least of.
 PASSAGE, GRAM = 50, 8
 WINDOW = PASSAGE - GRAM + 1
+#: Share of its characters that a text must keep to stay in the pipeline: three quarters standing elsewhere make a copy.
+LEAST_LEFT = 0.25
 BASES = 0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93
 #: Words whose fingerprints are taken together, lines that leave a worker together; rows whose keys are broadcast at most.
 AT_ONCE, LINES, BROADCAST_ROWS = 16_384, 4_096, 100_000
@@ -265,8 +267,8 @@ def passage_cuts(texts: DataFrame, lines: DataFrame, dropped: DataFrame, stored:
     return found.join(stored(firsts.select("key", "other", "first")), ["key", "other"]).filter(later).groupBy("row").agg(F.collect_list(F.struct("place", "at")).alias("cuts"))
 
 
-def cleaned(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", min_docs: int = MIN_DOCS, short_docs: int = SHORT_DOCS, whole_docs: int = WHOLE_DOCS) -> DataFrame:
-    """Every row, its text without the dropped lines and cut passages, and lines_before, lines_dropped."""
+def rested(docs: DataFrame, doc_id: str, text: str, min_docs: int = MIN_DOCS, short_docs: int = SHORT_DOCS, whole_docs: int = WHOLE_DOCS) -> DataFrame:
+    """Every row with columns c0, c1, ..., and _text (without the dropped lines and cut passages), _before and _dropped (lines)."""
     with scratch(docs.sparkSession) as stored:
         lines = stored(lines_of(docs, doc_id, text))
         dropped = stored(dropped_lines(lines, stored, min_docs, short_docs, whole_docs))
@@ -286,16 +288,25 @@ def cleaned(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", min_doc
     lines = F.split(F.coalesce("_cut.text", body), "\n", -1)
     kept = F.array_join(F.filter(lines, lambda _, i: ~F.array_contains("_out", i)), "\n")
     out = joined.withColumn("_text", F.when(F.col("_places").isNull() & F.col("_cuts").isNull(), F.col(body)).otherwise(kept)).withColumn("_lines", F.size(lines))
-    return out.select(*(F.col("_text" if n == text else f"c{i}").alias(n) for i, n in enumerate(names)), F.greatest("_lines", F.lit(0)).cast("long").alias("lines_before"), F.size("_out").cast("long").alias("lines_dropped"))
+    return out.select(*(f"c{i}" for i in range(len(names))), "_text", F.greatest("_lines", F.lit(0)).cast("long").alias("_before"), F.size("_out").cast("long").alias("_dropped"))
+
+
+def cleaned(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", **options) -> DataFrame:
+    """Every row, its text without the dropped lines and cut passages, and lines_before, lines_dropped."""
+    out = rested(docs, doc_id, text, **options)
+    return out.select(*(F.col("_text" if n == text else f"c{i}").alias(n) for i, n in enumerate(docs.columns)), F.col("_before").alias("lines_before"), F.col("_dropped").alias("lines_dropped"))
 
 
-def deduplicated(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", **options) -> DataFrame:
-    """The rows with their remaining lines, without those of which nothing remains; the input's columns."""
+def deduplicated(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", least_left: float = 0.0, **options) -> DataFrame:
+    """The rows with their remaining lines, the input's columns. Rows go of which no word remains, or less than the share `least_left`
+    of the characters other than blanks: the rest of a copy, whose text stands elsewhere."""
     names = docs.columns
-    out = cleaned(docs, doc_id, text, **options).toDF(*(f"c{i}" for i in range(len(names))), "before", "dropped")
+    out = rested(docs, doc_id, text, **options)
     body = F.col(f"c{names.index(text)}")
-    rest = out.filter((F.col("dropped") == 0) | body.rlike(r"[^\x20\x09-\x0D]"))
-    return rest.select(*(F.col(f"c{i}").alias(n) for i, n in enumerate(names)))
+    size = lambda c: F.length(F.translate(c, BLANKS + "\n", ""))
+    # only texts that changed are measured
+    rest = out.filter(F.when(body == F.col("_text"), True).otherwise(body.isNull() | (size(F.col("_text")) > 0) & (size(F.col("_text")) >= least_left * size(body))))
+    return rest.select(*(F.col("_text" if n == text else f"c{i}").alias(n) for i, n in enumerate(names)))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

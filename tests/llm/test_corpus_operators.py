@@ -156,6 +156,14 @@ def test_rows_sharing_an_id_lose_only_their_own_passages(spark):
     assert sorted(r.text for r in out) == sorted(["x " + passage, "one two", other])
 
 
+def test_rests_of_copies_go_at_a_given_share(spark):
+    passage, other = " ".join(f"p{k}" for k in range(60)), " ".join(f"r{k}" for k in range(30))
+    rows = [(1, passage), (2, "a b c " + passage), (3, other + " " + passage), (4, passage), (5, ""), (6, None), (7, " \n"), (8, "short\n" + other[:20])]
+    docs = rows_of(spark, rows, "doc_id long, text string")
+    ids = lambda **o: sorted(r.doc_id for r in lines.deduplicated(docs, **o).collect())
+    assert ids() == [1, 2, 3, 5, 6, 7, 8] and ids(least_left=lines.LEAST_LEFT) == [1, 3, 5, 6, 7, 8]
+
+
 # near duplicates
 
 
