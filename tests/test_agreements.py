@@ -6,6 +6,7 @@ import pytest
 
 from keytide.operators import agreements, differences
 from keytide.plans.catalog import Catalog
+from keytide.sources.frames import star
 
 
 def brute(left, right, width):
@@ -47,3 +48,16 @@ def test_copies_and_keys_do_not_multiply_the_pairs(spark):
     want = {1: n * (n // 20 - 1), 5: n * (n // 4 - n // 20), 3: n * (n // 5 - n // 20), 7: n * (n - n // 4 - n // 5 + n // 20)}
     for strategy in differences.STRATEGIES:
         assert got(differences.weighted_differences(rows, catalog, strategy)) == want, strategy
+
+
+def test_sixteen_attributes_of_the_join_equal_all_pairs(spark):
+    frame = star(16, 12)
+    rows = frame.rows(spark, "/root/testdata/sf0.001")
+    plain = [tuple(r[1:]) for r in rows.collect()]
+    assert got(agreements_of(rows, frame)) == brute(plain, None, 16)
+
+
+def agreements_of(rows, frame):
+    """Dates met, the rest by groups, whatever a small table would choose."""
+    coarse = [i for i, n in enumerate(frame.attributes) if n not in ("l_orderkey", "o_custkey", "l_suppkey", "l_shipdate", "o_orderdate")]
+    return differences.by_residual(rows, frame.catalog, coarse)
