@@ -126,3 +126,16 @@ def test_long_lines_equal_their_sql(spark):
     con.execute(f"CREATE VIEW lineitem AS SELECT * FROM '{SF}/lineitem.parquet'")
     got = {(r.rhs, r.lhs_mask) for r in queries.QUERIES["sigma_li11"](spark, SF).collect()}
     assert got == {r[:2] for r in con.execute(oracles.sigma(FRAMES["li11"])).fetchall()}
+
+
+def test_lines_with_long_keys_are_dealt_without_overflow(spark, tmp_path):
+    """Keys of ten times the given orders: their product with the dealing's factor is beyond a long."""
+    li = FRAMES["li11"]
+    lines = spark.read.parquet(f"{SF}/lineitem.parquet").limit(500)
+    lines.withColumn("l_orderkey", F.col("l_orderkey") + 9_000_000).write.parquet(f"{tmp_path}/lineitem.parquet")
+    keys = [(((o * 31 + p) * 31 + s) * 7 + n) for o, p, s, n in spark.read.parquet(f"{tmp_path}/lineitem.parquet").select("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber").collect()]
+    assert max(keys) * 2654435761 >= 1 << 63
+    deal = [k * 2654435761 % 4294967296 % 1000 for k in keys]
+    split = RATIOS[10]
+    assert li.rows(spark, str(tmp_path), split.start).count() == sum(d < 800 for d in deal)
+    assert li.rows(spark, str(tmp_path), split.inserted).count() == sum(800 <= d < 853 for d in deal)
