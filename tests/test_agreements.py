@@ -2,6 +2,7 @@
 
 import random
 
+import numpy as np
 import pytest
 
 from keytide.operators import agreements, differences
@@ -61,3 +62,25 @@ def agreements_of(rows, frame):
     """Dates met, the rest by groups, whatever a small table would choose."""
     coarse = [i for i, n in enumerate(frame.attributes) if n not in ("l_orderkey", "o_custkey", "l_suppkey", "l_shipdate", "o_orderdate")]
     return differences.by_residual(rows, frame.catalog, coarse)
+
+
+@pytest.mark.parametrize("block", [6, 1 << 13])
+def test_a_change_is_counted_in_one_pass_without_pairs_of_kept_rows(spark, monkeypatch, block):
+    monkeypatch.setattr(agreements, "BLOCK", block)
+    seen = []
+    add = agreements.Tally.add
+    monkeypatch.setattr(agreements.Tally, "add", lambda self, masks, weights: (seen.append(len(masks)), add(self, masks, weights))[1])
+    rng, values = random.Random(5), (2, 3, 4, 30)
+    before = [tuple(rng.randrange(v) for v in values) for _ in range(50)]
+    kept, gone, new = before[:40], before[40:], before[38:44] + [tuple(rng.randrange(v) for v in values) for _ in range(6)]
+    catalog = Catalog(tuple("ABCD"))
+    marked = spark.createDataFrame([(*x, l, r) for part, l, r in ((kept, 0, 2), (gone, -1, 1), (new, 1, 1)) for x in part], ", ".join(f"{c} long" for c in catalog.codes) + ", l long, r long")
+    was, now = brute(before, None, 4), brute(kept + new, None, 4)
+    want = {m: now.get(m, 0) - was.get(m, 0) for m in {*was, *now} if now.get(m, 0) != was.get(m, 0)}
+    for probe in differences.PROBES:
+        assert got(differences.change_weights(agreements.numbered(marked, catalog), probe)) == want, probe
+    # one row goes: it meets the others, which do not meet one another
+    tally = agreements.Tally(8, False)
+    n = agreements.SHIFTED + 16
+    agreements.compare_within(np.zeros((n, 8), np.int32), np.array([-1] + [0] * (n - 1)), np.array([1] + [2] * (n - 1)), np.array([n]), tally)
+    assert sum(seen) == n - 1 and tally.result() == {255: -2 * (n - 1)}
