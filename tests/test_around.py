@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from keytide.functions import sqlface
 from keytide.functions.ship import ship
-from keytide.operators import reasoning, validity
+from keytide.operators import differences, reasoning, validity
 from keytide.plans import oracles, queries, workloads
 from keytide.plans.catalog import Catalog, coded
 from keytide.plans.engine import DynamicFdEngine
@@ -139,3 +139,11 @@ def test_lines_with_long_keys_are_dealt_without_overflow(spark, tmp_path):
     split = RATIOS[10]
     assert li.rows(spark, str(tmp_path), split.start).count() == sum(d < 800 for d in deal)
     assert li.rows(spark, str(tmp_path), split.inserted).count() == sum(800 <= d < 853 for d in deal)
+
+
+def test_batch_beside_the_engine_walks_through_no_pairs(spark, monkeypatch):
+    asked = []
+    ways = {k: lambda *a, k=k, way=way: (asked.append(k), way(*a))[1] for k, way in differences.STRATEGIES.items()}
+    monkeypatch.setattr(differences, "STRATEGIES", ways)
+    [row] = workloads.measured(spark, SF, [("ratio", 0.2, star(8, 60), Split.of(0.2, 0.5))]).collect()
+    assert row.agrees and asked == ["residual", "residual"]
