@@ -21,7 +21,6 @@ when none are left; a document that had words and loses all its lines is left wi
 
 from __future__ import annotations
 
-import re
 from collections.abc import Callable, Iterator
 from functools import lru_cache
 
@@ -31,7 +30,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import WORD_RE, durable, released, scratch, table
+from .common import WORD_RE, durable, mixed64, released, scratch, small_batches, table
 
 #: Leading tokens that make a leaf, segments of the rest, and the least length of a rest with a variable field.
 LEAD, SEGMENTS, LEAST_REST = 3, 4, 8
@@ -44,26 +43,39 @@ WINDOW = PASSAGE - GRAM + 1
 #: Share of its characters that a text must keep to stay in the pipeline: three quarters standing elsewhere make a copy.
 LEAST_LEFT = 0.25
 BASES = 0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93
-#: Words whose fingerprints are taken together, lines that leave a worker together; rows whose keys are broadcast at most.
-AT_ONCE, LINES, BROADCAST_ROWS = 16_384, 4_096, 100_000
+#: Passages whose hashes leave a worker together; rows whose keys are broadcast at most.
+AT_ONCE, BROADCAST_ROWS = 16_384, 100_000
+#: Bytes of texts that are parsed together, and bytes whose words are hashed together; the hash of a word with a digit.
+TOGETHER, SPAN, WILD = 1 << 18, 1 << 16, 0xA0761D6478BD642F
 BLANKS = " \t\x0b\x0c\r"
-DIGIT = re.compile(rb"[0-9]")
+BLANK = np.isin(np.arange(256), [9, 10, 11, 12, 13, 32])
 NO_ID = 2**63 - 1
 
 
-def hash64(text: bytes) -> int:
-    return xxhash.xxh3_64_intdigest(text) - 2**63
+def templates(words: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(leaf, whole template, number of segments, segments) of lines from the hashes of their words, which stand one after another. Short rests have no segments.
 
+    A hash of some words is that of a sum over them, where each counts by what it is and where in its line it stands.
+    """
+    starts = np.cumsum(sizes) - sizes
+    place = np.arange(1, len(words) + 1) - np.repeat(starts, sizes)
+    tokens = np.where(words & np.uint64(1), np.uint64(WILD), words)
+    sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(mixed64(tokens + place.astype(np.uint64) * np.uint64(BASES[0])))])
+    n = mixed64(sizes.astype(np.uint64))
+    leaf = mixed64(sums[starts + np.minimum(sizes, LEAD)] - sums[starts] + n)
+    whole = mixed64(sums[starts + sizes] - sums[starts] + n * np.uint64(BASES[1]))
+    many = np.flatnonzero(sizes >= LEAD + LEAST_REST)
+    edges = (starts[many] + LEAD)[:, None] + (sizes[many] - LEAD)[:, None] * np.arange(SEGMENTS + 1) // SEGMENTS
+    segments = mixed64(sums[edges[:, 1:]] - sums[edges[:, :-1]]).reshape(-1)
+    counts = np.zeros(len(sizes), np.int32)
+    counts[many] = SEGMENTS
+    return leaf.view(np.int64), whole.view(np.int64), counts, segments.view(np.int64)
 
-def parsed(words: list[bytes], digits: bool = True) -> tuple[int, int, list[int], int]:
-    """(leaf, whole template, segment hashes, token count) of a line's words. Short rests have no segments."""
-    tokens = [b"<*>" if DIGIT.search(w) else w for w in words] if digits else words
-    n = len(tokens)
-    leaf = hash64(b"%d " % n + b" ".join(tokens[:LEAD]))
-    whole = hash64(b"%d=" % n + b" ".join(tokens))
-    rest = tokens[LEAD:]
-    cuts = [len(rest) * k // SEGMENTS for k in range(SEGMENTS + 1)]
-    return leaf, whole, [hash64(b" ".join(rest[a:b])) for a, b in zip(cuts, cuts[1:])] if len(rest) >= LEAST_REST else [], n
+
+def parsed(words: list[bytes]) -> tuple[int, int, list[int], int]:
+    """(leaf, whole template, segment hashes, token count) of a line's words."""
+    leaf, whole, _, segments = templates(word_hashes(np.frombuffer(b" ".join(words), np.uint8))[1], np.array([len(words)]))
+    return int(leaf[0]), int(whole[0]), segments.tolist(), len(words)
 
 
 def listed(counts: list[int] | np.ndarray, values: list[int] | np.ndarray, kind: pa.DataType) -> pa.Array:
@@ -80,45 +92,41 @@ def keyed(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
 def lines_of(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
     """[id, row, place, leaf, whole, segments, tokens, ats, keys] of every line with words, places from 0; the last two are its fingerprints."""
 
-    class Part:
-        def __init__(self):
-            self.cols, self.segments, self.n_segments, self.sizes, self.at, self.words = [[] for _ in range(6)], [], [], [], [], []
-
-        def add(self, i: int, row: int, text: bytes) -> None:
-            for place, line in enumerate(text.split(b"\n")):
-                if words := line.split():
-                    leaf, whole, segments, n = parsed(words, DIGIT.search(line) is not None)
-                    if n >= PASSAGE:
-                        self.at.append(len(self.n_segments))
-                        self.sizes.append(n)
-                        self.words += words
-                    self.n_segments.append(len(segments))
-                    self.segments += segments
-                    for c, v in zip(self.cols, (i, row, place, leaf, whole, n)):
-                        c.append(v)
-
-        def batch(self) -> pa.RecordBatch:
-            i, row, place, leaf, whole, n = (pa.array(c, k) for c, k in zip(self.cols, (pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int32())))
-            counts = np.zeros(len(i), np.int32)
-            ats, keys = np.zeros(0, np.int32), np.zeros(0, np.int64)
-            if self.sizes:
-                line, ats, keys = fingerprints(self.words, self.sizes)
-                counts[self.at] = np.bincount(line, minlength=len(self.sizes))
-            return pa.RecordBatch.from_arrays(
-                [i, row, place, leaf, whole, listed(self.n_segments, self.segments, pa.int64()), n, listed(counts, ats, pa.int32()), listed(counts, keys, pa.int64())],
-                names=["id", "row", "place", "leaf", "whole", "segments", "tokens", "ats", "keys"],
-            )
+    def batch(rows: list[tuple[int, int]], texts: list[bytes]) -> pa.RecordBatch:
+        data = np.frombuffer(b"\n".join(texts), np.uint8)
+        starts, hashes = word_hashes(data)
+        begins = np.concatenate([[0], np.flatnonzero(data == 10) + 1])
+        sizes = np.diff(np.searchsorted(starts, begins), append=len(starts))
+        first = np.searchsorted(begins, np.cumsum([0, *(len(t) + 1 for t in texts[:-1])]))  # line of each text
+        n_lines = np.diff(first, append=len(begins))
+        held = np.flatnonzero(sizes)
+        of, sizes = np.repeat(np.arange(len(texts)), n_lines)[held], sizes[held]
+        leaf, whole, n_segments, segments = templates(hashes, sizes)
+        counts = np.zeros(len(sizes), np.int32)
+        ats, keys = np.zeros(0, np.int32), np.zeros(0, np.int64)
+        long_ = sizes >= PASSAGE
+        if long_.any():
+            line, ats, keys = fingerprints(hashes[np.repeat(long_, sizes)], sizes[long_])
+            counts[long_] = np.bincount(line, minlength=np.count_nonzero(long_))
+        of_row = np.array(rows, np.int64)[of]
+        return pa.RecordBatch.from_arrays(
+            [pa.array(of_row[:, 0]), pa.array(of_row[:, 1]), pa.array((held - first[of]).astype(np.int32)), pa.array(leaf), pa.array(whole), listed(n_segments, segments, pa.int64()), pa.array(sizes.astype(np.int32)), listed(counts, ats, pa.int32()), listed(counts, keys, pa.int64())],
+            names=["id", "row", "place", "leaf", "whole", "segments", "tokens", "ats", "keys"],
+        )
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        part = Part()
-        for batch in batches:
-            for i, row, t in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2)):
+        rows, texts, size = [], [], 0
+        for b in batches:
+            for i, row, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2)):
                 if t.is_valid:
-                    part.add(i, row, t.as_buffer().to_pybytes())
-                if len(part.words) >= AT_ONCE or len(part.n_segments) >= LINES:
-                    yield part.batch()
-                    part = Part()
-        yield part.batch()
+                    rows.append((i, row))
+                    texts.append(t.as_buffer().to_pybytes())
+                    size += len(texts[-1])
+                    if size >= TOGETHER:
+                        yield batch(rows, texts)
+                        rows, texts, size = [], [], 0
+        if texts:
+            yield batch(rows, texts)
 
     return keyed(docs, doc_id, text).mapInArrow(run, "id long, row long, place int, leaf long, whole long, segments array<long>, tokens int, ats array<int>, keys array<long>")
 
@@ -186,9 +194,43 @@ def sliding(x: np.ndarray, width: int, least: bool) -> np.ndarray:
     return x
 
 
-def fingerprints(words: list[bytes], sizes: list[int]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(line, place in it, hash) of the n-grams that are least in some window inside a line; the lines' words stand one after another."""
-    grams = stretches(words, GRAM)
+def word_hashes(data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(start, hash) of every word of the bytes, from sums of byte codes times powers. The lowest bit of a hash tells whether the word has a digit."""
+    blank = np.ones(len(data) + 2, bool)
+    blank[1:-1] = BLANK[data]
+    edges = np.flatnonzero(blank[1:] != blank[:-1])
+    starts, ends = edges[::2], edges[1::2]
+    out = np.empty(len(starts), np.uint64)
+    a = 0
+    while a < len(starts):
+        b = max(a + 1, int(np.searchsorted(ends, starts[a] + SPAN, "right")))  # the words that end in reach
+        at, to = starts[a:b] - starts[a], ends[a:b] - starts[a]
+        part = data[starts[a] : ends[b - 1]]
+        if len(part) > SPAN:  # a single one beyond it
+            out[a] = xxhash.xxh3_64_intdigest(part.tobytes())
+        else:
+            up, down = powers(SPAN, BASES[0])
+            sums = np.zeros(len(part) + 1, np.uint64)
+            np.cumsum(byte_codes()[part] * up[: len(part)], out=sums[1:])
+            out[a:b] = mixed64((sums[to] - sums[at]) * down[at])
+        a = b
+    out &= np.uint64(2**64 - 2)
+    digits = np.flatnonzero((data - np.uint8(48)) < 10)
+    out[np.searchsorted(starts, digits, "right") - 1] |= np.uint64(1)
+    return starts, out
+
+
+def grams_of(words: np.ndarray) -> np.ndarray:
+    """A hash of every GRAM words, from their hashes."""
+    total = np.zeros(len(words) - GRAM + 1, np.uint64)
+    for j in range(GRAM):
+        total = total * np.uint64(BASES[0]) + words[j : j + len(total)]
+    return mixed64(total).view(np.int64)
+
+
+def fingerprints(words: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(line, place in it, hash) of the n-grams that are least in some window inside a line, from word hashes; the lines' words stand one after another."""
+    grams = grams_of(words)
     line = np.repeat(np.arange(len(sizes)), sizes)
     lowest = np.iinfo(np.int64).min
     least = np.where(line[: len(line) - PASSAGE + 1] == line[PASSAGE - 1 :], sliding(grams, WINDOW, True), lowest)
@@ -269,6 +311,7 @@ def passage_cuts(texts: DataFrame, lines: DataFrame, dropped: DataFrame, stored:
 
 def rested(docs: DataFrame, doc_id: str, text: str, min_docs: int = MIN_DOCS, short_docs: int = SHORT_DOCS, whole_docs: int = WHOLE_DOCS) -> DataFrame:
     """Every row with columns c0, c1, ..., and _text (without the dropped lines and cut passages), _before and _dropped (lines)."""
+    small_batches(docs.sparkSession)
     with scratch(docs.sparkSession) as stored:
         lines = stored(lines_of(docs, doc_id, text))
         dropped = stored(dropped_lines(lines, stored, min_docs, short_docs, whole_docs))

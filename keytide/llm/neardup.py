@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from .common import durable, id_text, table
+from .common import durable, id_text, mixed64, small_batches, table
 from .components import components
 
 SHINGLE, PERCENT = 5, 75
@@ -47,12 +47,6 @@ class Hashes(dict):
         return value
 
 
-def mixed64(x: np.ndarray) -> np.ndarray:
-    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
-    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
-    return x ^ (x >> np.uint64(31))
-
-
 def shingles(text: str | None, hashes: Hashes) -> np.ndarray:
     """The sorted distinct 64-bit hashes of the text's shingles."""
     words = WORD_BYTES.findall((text or "").encode("utf-8", "surrogatepass").lower())
@@ -222,6 +216,7 @@ def across_components(stars: DataFrame, labels: DataFrame | None, percent: int =
 
 def grouped(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", percent: int = PERCENT) -> tuple[DataFrame, DataFrame]:
     """(rows, nodes): [id, n, key, t] of every row, and [key, comp, component_id] of every node (distinct set)."""
+    small_batches(docs.sparkSession)
     rows = durable(profiled(docs, doc_id, text))
     nodes = rows.filter("key IS NOT NULL").groupBy("key").agg(F.min("id").alias("id"))
     members = rows.filter("key IS NOT NULL").select("key", F.explode("bands").alias("h"))

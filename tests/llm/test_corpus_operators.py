@@ -106,6 +106,32 @@ def test_line_templates_generalise_fields():
     assert a[:2] == b[:2] and a[:2] != lines.parsed(b"user 17 logged in from home".split())[:2]
 
 
+@given(st.lists(st.one_of(st.text(alphabet="ab1é \t\n\x0b\x1c\xa0", max_size=40), st.sampled_from(["x" * 70_000, "x" * 69_999 + "7", " " * 70_000, "", "\n\n"])), max_size=5))
+@settings(deadline=None, max_examples=150)
+def test_words_hashed_together_are_those_of_each_line(texts):
+    data = "\n".join(texts).encode()
+    words = data.split()
+    starts, got = lines.word_hashes(lines.np.frombuffer(data, lines.np.uint8))
+    assert [data[a : a + len(w)] for a, w in zip(starts, words)] == words and len(got) == len(words)
+    assert [h & 1 for h in got.tolist()] == [any(48 <= b < 58 for b in w) for w in words]
+    alone = {w: lines.word_hashes(lines.np.frombuffer(w, lines.np.uint8))[1].item() for w in words}
+    assert got.tolist() == [alone[w] for w in words] and len({*alone.values()}) == len(alone)
+
+
+def test_lines_parsed_together_stand_where_they_stood(spark, monkeypatch):
+    monkeypatch.setattr(lines, "TOGETHER", 200)
+    rng, n = random.Random(12), lines.PASSAGE
+    line = lambda: " ".join(f"{rng.choice('abc')}{rng.choice(['', '7'])}" for _ in range(rng.choice([0, 1, 3, 10, 11, n - 1, n, n + 9])))
+    rows = [(k, rng.choice([None, "", "\n", "\n".join(line() for _ in range(rng.randint(1, 5)))])) for k in range(60)]
+    got = {(r.id, r.place): r for r in lines.lines_of(rows_of(spark, rows, "doc_id long, text string"), "doc_id", "text").collect()}
+    want = {(k, p): x.split() for k, t in rows for p, x in enumerate((t or "").split("\n")) if x.split()}
+    assert got.keys() == want.keys()
+    for at, words in want.items():
+        r = got[at]
+        assert (r.leaf, r.whole, r.segments, r.tokens) == lines.parsed([w.encode() for w in words])
+        assert len(r.ats) == len(r.keys) and bool(r.keys) == (len(words) >= n) and all(0 <= a <= len(words) - lines.GRAM for a in r.ats)
+
+
 def test_no_row_loses_lines_for_another_with_its_id(spark):
     shared = "a footer that stands in two documents"
     rows = [(1, f"one\n{shared}"), (2, f"two\n{shared}"), (2, "three\nits own line that stands nowhere else"), (None, f"four\n{shared}"), (None, "five\nanother line that stands nowhere else")]
