@@ -12,11 +12,11 @@ count; an empty table gives an empty result; extra columns are kept whatever the
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from .common import WORD, id_text, numbered, restored, table
+from .common import WORD, durable, id_text, numbered, restored, table
 
 #: Hash buckets of a size class; a bucket's rows are sorted in one task.
 BUCKETS = 256
@@ -46,12 +46,10 @@ def water_levels(sizes: DataFrame, weights: tuple[int, ...] = (1, 2, 3), cap: in
     return out.select("sk", "n", "s", F.when(F.col("free"), level).otherwise((F.col("s") * cap).cast("double")).alias("target"))
 
 
-def mixed(docs: DataFrame, text: str = "text", source: str = "source", doc_id: str = "doc_id", weights: tuple[int, ...] = (1, 2, 3), cap: int = 3, seed: str = "mix", buckets: int = BUCKETS) -> DataFrame:
-    """Every row, with mix_size, mix_source_size, mix_target (its source's) and mix_copies (how often the mix emits it)."""
-    flat, at, names = numbered(docs)
-    key = id_text(at[doc_id])
-    digest = F.md5(key)
-    sized = (
+def sized(flat: DataFrame, at: dict[str, str], names: list[str], text: str, source: str, doc_id: str, buckets: int) -> DataFrame:
+    """Every row with its size, source, size class, bucket and hashes."""
+    digest = F.md5(id_text(at[doc_id]))
+    return (
         flat.withColumn("size", F.coalesce(F.regexp_count(F.col(at[text]), F.lit(WORD)), F.lit(0)).cast("long"))
         .withColumn("sk", F.coalesce(F.concat(F.lit("s"), F.col(at[source])), F.lit("n")))
         .withColumn("source_is_null", F.col(at[source]).isNull())
@@ -60,7 +58,11 @@ def mixed(docs: DataFrame, text: str = "text", source: str = "source", doc_id: s
         .withColumn("h", digest)
         .withColumn("row_hash", F.xxhash64(*(f"c{i}" for i in range(len(names)))))
     )
-    cells = sized.groupBy("sk", "source_is_null", "cls", "bucket").agg(F.count(F.lit(1)).alias("n"), F.sum("size").alias("s"))
+
+
+def taken(rows: DataFrame, weights: tuple[int, ...] = (1, 2, 3), cap: int = 3, seed: str = "mix") -> DataFrame:
+    """Rows of `sized` with s (their source's size), target and copies."""
+    cells = rows.groupBy("sk", "source_is_null", "cls", "bucket").agg(F.count(F.lit(1)).alias("n"), F.sum("size").alias("s"))
     classes = cells.groupBy("sk", "source_is_null", "cls").agg(F.sum("n").alias("n"), F.sum("s").alias("s"))
     sources = classes.groupBy("sk", "source_is_null").agg(F.sum("n").alias("n"), F.sum("s").alias("s"))
     levels = water_levels(sources, weights, cap)
@@ -74,21 +76,47 @@ def mixed(docs: DataFrame, text: str = "text", source: str = "source", doc_id: s
     )
     offset = F.conv(F.substring(F.md5(F.concat(F.lit(f"{seed}:"), F.col("sk"))), 1, 8), 16, 10).cast("double") / float(1 << 32)
     rate = F.when(F.col("s") > 0, F.col("target") / F.col("s")).otherwise(F.lit(0.0))
-    placed = sized.withColumn("rn", F.row_number().over(W.partitionBy("sk", "cls", "bucket").orderBy("size", "h", "row_hash")))
-    done = (
+    placed = rows.withColumn("rn", F.row_number().over(W.partitionBy("sk", "cls", "bucket").orderBy("size", "h", "row_hash")))
+    crossed = F.floor(F.col("rate") * F.col("place") + offset) - F.floor(F.col("rate") * (F.col("place") - 1) + offset)
+    return (
         placed.join(starts, ["sk", "cls", "bucket"])
         .withColumn("place", F.col("start") + F.col("rn"))
         .withColumn("rate", rate)
-        .withColumn("copies", F.floor(F.col("rate") * F.col("place") + offset) - F.floor(F.col("rate") * (F.col("place") - 1) + offset))
+        .withColumn("copies", F.least(crossed, F.ceil("rate")).cast("int"))
     )
-    return restored(done, names, [F.col("size").alias("mix_size"), F.col("s").alias("mix_source_size"), F.col("target").alias("mix_target"), F.least(F.col("copies"), F.ceil("rate")).cast("int").alias("mix_copies")])
 
 
-def mix(docs: DataFrame, **options) -> DataFrame:
-    """The mixed corpus itself: each row as often as it is taken, with the input's columns."""
-    names = docs.columns
-    out = mixed(docs, **options).toDF(*(f"c{i}" for i in range(len(names))), "size", "s", "target", "copies").filter("copies > 0")
-    return restored(out.withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("copies")))), names)
+def mixed(docs: DataFrame, text: str = "text", source: str = "source", doc_id: str = "doc_id", weights: tuple[int, ...] = (1, 2, 3), cap: int = 3, seed: str = "mix", buckets: int = BUCKETS) -> DataFrame:
+    """Every row, with mix_size, mix_source_size, mix_target (its source's) and mix_copies (how often the mix emits it)."""
+    flat, at, names = numbered(docs)
+    done = taken(sized(flat, at, names, text, source, doc_id, buckets), weights, cap, seed)
+    return restored(done, names, [F.col("size").alias("mix_size"), F.col("s").alias("mix_source_size"), F.col("target").alias("mix_target"), F.col("copies").alias("mix_copies")])
+
+
+def mix(docs: DataFrame, text: str = "text", source: str = "source", doc_id: str = "doc_id", weights: tuple[int, ...] = (1, 2, 3), cap: int = 3, seed: str = "mix", buckets: int = BUCKETS) -> DataFrame:
+    """The mixed corpus itself: each row as often as it is taken, with the input's columns.
+
+    Rows are ranked without their texts, which are read once more and meet only their numbers of copies: a hash table of these, no sort.
+    """
+    flat, at, names = numbered(docs)
+    key = id_text(at[doc_id]).alias("key")
+    rows = sized(flat, at, names, text, source, doc_id, buckets)
+    narrow = durable(rows.select(key, "row_hash", "size", "sk", "source_is_null", "cls", "bucket", "h"))
+    # equal rows are told by their number alone
+    counts = durable(taken(narrow, weights, cap, seed).groupBy("key", "row_hash").agg(F.sum("copies").alias("total"), F.count(F.lit(1)).alias("n")).filter("total > 0"))
+    whole = flat.withColumn("key", key).withColumn("row_hash", F.xxhash64(*(f"c{i}" for i in range(len(names)))))
+    repeated = counts.filter("n > 1")
+
+    def met(some: DataFrame, copies: Column) -> DataFrame:
+        found = whole.join(some.hint("shuffle_hash"), ["key", "row_hash"])
+        return restored(found.withColumn("copies", copies).filter("copies > 0").withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("copies")))), names)
+
+    out = met(counts.filter("n = 1"), F.col("total").cast("int"))
+    if repeated.isEmpty():
+        return out
+    number = F.row_number().over(W.partitionBy("key", "row_hash").orderBy(F.lit(0)))
+    share = F.expr("total div n").cast("int") + (number <= F.col("total") % F.col("n")).cast("int")
+    return out.unionByName(met(repeated, share))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -31,7 +31,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import clear_of, table
+from .common import clear_of, small_batches, table
 
 MARK = "▁"
 #: Longest unit of the relational lattice (bits of a mask), and characters of a block.
@@ -383,6 +383,7 @@ def joined(model: Model, lists: pa.ListArray) -> pa.Array:
 
 def encoded(docs: DataFrame, path: str, text: str = "text", fold: str = "merges", check: str | None = None) -> DataFrame:
     """Every row, with piece_ids: array<int>; with `check`, a column of that name says whether decoding them gives the text."""
+    small_batches(docs.sparkSession)
     names = docs.columns
     flat = docs.toDF(*(f"c{i}" for i in range(len(names))))
     at, model = names.index(text), model_at(path)

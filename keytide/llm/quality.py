@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import WORD_RE, table
+from .common import WORD_RE, small_batches, table
 
 SYMBOLS = "#*$%&|<>"
 BASE_WINDOW = 8
@@ -122,6 +122,7 @@ def profiled(docs: DataFrame, keep: list[str], text: str = "text", limits: Limit
 
 def accepted(docs: DataFrame, text: str = "text", limits: Limits = Limits()) -> DataFrame:
     """The rows that pass all rules, whole; the text crosses to Python and back in the same stage, without a shuffle."""
+    small_batches(docs.sparkSession)
     names = docs.columns
     flat = docs.toDF(*(f"c{i}" for i in range(len(names))))
     at, given = names.index(text), asdict(limits)

@@ -67,6 +67,19 @@ def test_mix_meets_targets_and_repeats(spark):
     assert [r.mix_copies for r in mixing.mixed(rows_of(spark, [(1, None, "a", 0)])).collect()] == [0]
 
 
+def test_mix_ranks_rows_without_their_texts(spark):
+    rng = random.Random(6)
+    rows = [(i, " ".join(["w"] * rng.choice([0, 3, 40])), rng.choice(["a", "b", "b", None]), 0) for i in range(300)]
+    plan = mixing.mix(rows_of(spark, rows))._jdf.queryExecution().optimizedPlan().toString()
+    assert "Window" not in plan and "row_number" not in plan
+    rows += [(7, "same row many times", "a", 0)] * 41 + [(None, "without an id", None, 0)] * 5 + [(8, None, "b", 0)] * 3
+    docs = rows_of(spark, rows)
+    want = collections.Counter()
+    for r in mixing.mixed(docs).collect():
+        want[r.doc_id, r.text, r.source, r.size] += r.mix_copies
+    assert collections.Counter(map(tuple, mixing.mix(docs).collect())) == +want
+
+
 # line dedup
 
 
