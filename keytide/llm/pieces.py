@@ -22,6 +22,7 @@ import functools
 import heapq
 import itertools
 import re
+import sys
 from collections.abc import Iterator
 
 import numpy as np
@@ -41,7 +42,7 @@ MASK_BITS = 39
 #: Stretches of text whose units a worker remembers.
 REMEMBERED = 50_000
 #: Rows that leave a worker at once, and words whose ids are laid out at once.
-ROWS, AT_ONCE = 256, 200_000
+ROWS, AT_ONCE = 256, 50_000
 #: The bit of a mask that says: a merge opened one that should have come before.
 BAD = 1 << 62
 
@@ -68,8 +69,10 @@ class Model:
         alpha = re.escape("".join(c for c in letters if c.isalpha()))
         on = re.escape("".join(c for c in letters if c.isalnum() or c in follows))
         word = f"{MARK}*[{alpha}]++(?![{on}])|" if alpha else ""
-        # a stretch that begins with such a word: the word, and the rest (as RE2 writes it)
-        self.led = f"(?s)^(?P<word>[{alpha}]+)(?P<rest>(?:[^{on}].*)?)\\z" if alpha else "^(?P<word>a)(?P<rest>b)a"
+        #: by code point: 1, a letter; 2, no word ends before it
+        self.classes = np.zeros(sys.maxunicode + 1, np.uint8)
+        for c in letters:
+            self.classes[ord(c)] = c.isalpha() | (c.isalnum() or c in follows) << 1
         self.units = re.compile(f"{word}{MARK}*{own}+|{MARK}+|[^{re.escape(letters)}{MARK}]", re.DOTALL)
         self.by_id = {i: p.replace(MARK, " ").encode() for p, i in self.ids.items()} | {i: bytes([b]) for b, i in self.bytes.items()}
         self.size = n
@@ -99,6 +102,19 @@ class Model:
         order[at.to_numpy()] = len(texts) + np.arange(len(odd))
         return pa.concat_arrays([cut, pa.array(odd, cut.type)]).take(pa.array(order))
 
+    @functools.cached_property
+    def piece_names(self) -> pa.Array:
+        return pa.array([*self.ids], pa.string())
+
+    @functools.cached_property
+    def piece_numbers(self) -> np.ndarray:
+        """The ids of `piece_names`, and last the unknown piece's."""
+        return np.array([*self.ids.values(), self.unknown], np.int32)
+
+    @functools.cached_property
+    def byte_numbers(self) -> np.ndarray:
+        return np.array([self.bytes.get(b, self.unknown) for b in range(256)], np.int32)
+
     @functools.cached_property
     def settled_array(self) -> pa.Array:
         return pa.array([*self.settled], pa.string())
@@ -139,9 +155,6 @@ class Model:
                 out += [self.bytes.get(b, self.unknown) for b in p.encode("utf-8", "surrogatepass")] if self.bytes else [self.unknown]
         return out
 
-    def packed_ids(self, pieces: list[str]) -> bytes:
-        return np.array(self.piece_ids(pieces), "<i4").tobytes() if len(pieces) > 8 else b"".join([i.to_bytes(4, "little") for i in self.piece_ids(pieces)])
-
     def merged(self, unit: str) -> list[str]:
         """The merges of one unit, best score first, then leftmost, with a heap."""
         n, right, left, text = len(unit), [*range(1, len(unit) + 1)], [*range(-1, len(unit) - 1)], [*unit]
@@ -181,6 +194,23 @@ def cut(unit: str, mask: int) -> list[str]:
     return out
 
 
+def laid(strings: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """The bytes of strings without nulls, and where each begins, with the end."""
+    _, offsets, data = strings.buffers()
+    ends = np.frombuffer(offsets, np.int32)[strings.offset : strings.offset + len(strings) + 1] if len(strings) else np.zeros(1, np.int32)
+    return np.frombuffer(data or b"", np.uint8)[ends[0] : ends[-1]], ends - ends[0]
+
+
+def strings(data: np.ndarray, offsets: np.ndarray) -> pa.Array:
+    """The strings that stand one after another in the bytes."""
+    return pa.StringArray.from_buffers(len(offsets) - 1, pa.py_buffer(offsets.astype(np.int32)), pa.py_buffer(data))
+
+
+def characters(data: np.ndarray) -> np.ndarray:
+    """Where each character begins."""
+    return np.flatnonzero((data & 0xC0) != 0x80).astype(np.int32)
+
+
 def piece_table(spark: SparkSession, model: Model) -> DataFrame:
     """[piece, score, rank]: ranks by score, best first; odd for pieces that are outranked."""
     late, ranks = model.outranked, {x: k for k, x in enumerate(sorted({*model.scores.values()}, reverse=True))}
@@ -255,11 +285,22 @@ class Vocabulary:
     """The units of distinct stretches: of a stretch, the word that leads it and the tail after it (all of it where no word leads)."""
 
     def __init__(self, model: Model, stretches: pa.Array):
-        parts = pc.extract_regex(stretches, model.led)
-        led = parts.is_valid()
-        word, rest = (pc.struct_field(parts, k).dictionary_encode() for k in (0, 1))
+        data, begins = laid(stretches)
+        at = np.append(characters(data), len(data))
+        classes = model.classes[np.frombuffer(data.tobytes().decode().encode("utf-32-le"), np.uint32)]
+        first = np.searchsorted(at, begins).astype(np.int32)
+        # the first character of each stretch that is no letter, or its end
+        others = np.append(np.flatnonzero(classes & 1 == 0), len(classes))
+        stop = np.minimum(others[np.searchsorted(others, first[:-1])], first[1:])
+        led = (stop > first[:-1]) & ((stop == first[1:]) | (np.append(classes, 0)[stop] & 2 == 0))
+        halves = np.empty(2 * len(led) + 1, np.int32)
+        halves[::2], halves[1::2] = begins, np.where(led, at[stop], begins[1:])
+        halves = strings(data, halves)
+        places = 2 * np.flatnonzero(led)
+        word, rest = (halves.take(pa.array(places + k)).dictionary_encode() for k in (0, 1))
+        del data, at, classes, first, others, stop, halves, places
         words = pc.binary_join_element_wise(MARK, word.dictionary, "")
-        alone = pc.filter(stretches, pc.invert(led)).to_pylist()
+        alone = stretches.filter(pa.array(~led)).to_pylist()
         tails = rest.dictionary.to_pylist()
         self.tails = [*(model.units_of(t) for t in tails), *(model.units_of(MARK + x) for x in alone)]
         self.of_tails = pa.array([*{u for t in self.tails for u in t}], pa.string())
@@ -271,24 +312,49 @@ class Vocabulary:
         self.asked = at.take(pc.array_sort_indices(self.units.take(at)))
         # elements: words, then tails, then nothing; two for each stretch
         n, nothing = len(words), len(words) + len(self.tails)
-        led = led.to_numpy(zero_copy_only=False)
         self.n_words, self.pairs = n, np.full((len(stretches), 2), nothing, np.int32)
-        self.pairs[led, 0] = word.indices.filter(led).to_numpy(zero_copy_only=False)
-        self.pairs[led, 1] = n + rest.indices.filter(led).to_numpy(zero_copy_only=False)
+        self.pairs[led, 0] = word.indices.to_numpy()
+        self.pairs[led, 1] = n + rest.indices.to_numpy()
         self.pairs[~led, 1] = n + len(tails) + np.arange(len(alone))
 
-    def elements(self, model: Model, cuts: dict[int, int], fold: str) -> list[bytes]:
-        """The ids of each element."""
-        units, ids = self.units.to_pylist(), [b""] * len(self.units)
-        for k, at in enumerate(self.asked.to_pylist()):
-            if (mask := cuts.get(k)) is not None:
-                ids[at] = model.packed_ids(cut(units[at], mask))
-        for at, own in enumerate(ids):
-            if not own:
-                u = units[at]
-                ids[at] = model.packed_ids([u] if u in model.settled else model.merged(u) if fold == "merges" else [*u])
-        of = dict(zip(self.of_tails.to_pylist(), (ids[k] for k in pc.index_in(self.of_tails, self.units).to_pylist())))
-        return [*ids[: self.n_words], *(b"".join([of[u] for u in t]) for t in self.tails), b""]
+    def unit_ids(self, model: Model, packed: np.ndarray, fold: str) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """The ids of all units one after another; where each unit's begin, and how many they are. packed: places among the asked, and cuts."""
+        data, offsets = laid(self.units)
+        at = np.append(characters(data), len(data)).astype(np.int32)
+        first = np.searchsorted(at, offsets).astype(np.int32)
+        sizes = np.diff(first)
+        begins = np.zeros(len(at) + LONGEST, bool)
+        begins[first] = True
+        of = self.asked.to_numpy()[packed >> MASK_BITS]
+        for p in range(1, LONGEST + 1):  # a cut at the end is the next unit's begin
+            begins[first[of[packed >> p & 1 == 1]] + p] = True
+        alone = (sizes > 1) & ~pc.is_in(self.units, model.settled_array).to_numpy(zero_copy_only=False)
+        alone[of] = False
+        for k in np.flatnonzero(alone).tolist():
+            place = int(first[k])
+            for piece in model.merged(self.units[k].as_py()) if fold == "merges" else self.units[k].as_py():
+                begins[place] = True
+                place += len(piece)
+        # the cuts of one unit after another's leave its pieces standing one after another
+        own = np.flatnonzero(begins[: len(at)])
+        ends = at[own]
+        found = pc.fill_null(pc.index_in(strings(data, ends), model.piece_names), -1).to_numpy(zero_copy_only=False)
+        ids, many = model.piece_numbers[found], np.ones(len(found), np.int32)
+        if model.bytes and (lost := found < 0).any():
+            many[lost] = np.diff(ends)[lost]
+            ids, by_byte = np.repeat(ids, many), np.repeat(lost, many)
+            ids[by_byte] = model.byte_numbers[gathered(data, ends[:-1][lost], many[lost])]
+        starts = np.concatenate([[0], np.cumsum(many)])[np.searchsorted(own, first)]
+        return ids, starts[:-1], np.diff(starts)
+
+    def elements(self, model: Model, packed: np.ndarray, fold: str) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """The ids of all elements; where each element's begin, and how many they are."""
+        ids, starts, sizes = self.unit_ids(model, packed, fold)
+        units = pc.index_in(pa.array([u for t in self.tails for u in t], pa.string()), self.units).to_numpy(zero_copy_only=False).astype(np.int64)
+        ends = np.concatenate([[0], np.cumsum(sizes[units])])[np.concatenate([[0], np.cumsum([len(t) for t in self.tails], dtype=np.int64)])]
+        flat = np.concatenate([ids, gathered(ids, starts[units], sizes[units])])
+        n = self.n_words
+        return flat, np.concatenate([starts[:n], len(ids) + ends[:-1], [0]]).astype(np.int32), np.concatenate([sizes[:n], np.diff(ends), [0]]).astype(np.int32)
 
 
 def blocks_of(docs: DataFrame, path: str, text_at: int, units: bool) -> DataFrame:
@@ -356,21 +422,26 @@ def gathered(values: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> np.nd
     return values[np.arange(ends[-1] if len(ends) else 0) + np.repeat(starts - (ends - sizes), sizes)]
 
 
-def ids_of(model: Model, texts: pa.Array, cuts: dict[int, int], fold: str) -> pa.ListArray:
-    """The ids of each text, from the cuts of the block's asked units by place."""
+def ids_of(model: Model, texts: pa.Array, packed: np.ndarray, fold: str) -> pa.ListArray:
+    """The ids of each text, from the cuts of the block's asked units, packed with their places."""
     lists = model.stretches(texts)
     counts = pc.fill_null(pc.list_value_length(lists), 0).to_numpy(zero_copy_only=False)
     words = lists.flatten().dictionary_encode()
     at = words.indices.to_numpy(zero_copy_only=False)
     own = Vocabulary(model, words.dictionary)
     del lists, words
-    every = own.elements(model, cuts, fold)
-    sizes = np.fromiter((len(x) >> 2 for x in every), np.int32, len(every))
-    flat, starts, pairs = np.frombuffer(b"".join(every), "<i4"), np.cumsum(sizes, dtype=np.int32) - sizes, own.pairs
-    del every, own
-    values = [gathered(flat, starts[part], sizes[part]) for part in (pairs[at[k : k + AT_ONCE]].ravel() for k in range(0, len(at), AT_ONCE))]
-    ends = np.concatenate([[0], np.cumsum(sizes[pairs].sum(axis=1)[at])])[np.concatenate([[0], np.cumsum(counts)])]
-    return pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate([np.zeros(0, np.int32), *values])), mask=texts.is_null())
+    (flat, starts, sizes), pairs = own.elements(model, packed, fold), own.pairs
+    del own
+    word_sizes = sizes[pairs[:, 0]] + sizes[pairs[:, 1]]
+    word_ends = np.zeros(len(at) + 1, np.int32)
+    np.cumsum(word_sizes[at], out=word_ends[1:])
+    values = np.empty(word_ends[-1], np.int32)
+    for k in range(0, len(at), AT_ONCE):
+        part = pairs[at[k : k + AT_ONCE]].ravel()
+        values[word_ends[k] : word_ends[min(len(at), k + AT_ONCE)]] = gathered(flat, starts[part], sizes[part])
+    ends = np.zeros(len(counts) + 1, np.int32)
+    np.cumsum(counts, out=ends[1:])
+    return pa.ListArray.from_arrays(pa.array(word_ends[ends]), pa.array(values), mask=texts.is_null())
 
 
 def joined(model: Model, lists: pa.ListArray) -> pa.Array:
@@ -396,11 +467,10 @@ def encoded(docs: DataFrame, path: str, text: str = "text", fold: str = "merges"
     def assemble(left: pa.Table, right: pa.Table) -> pa.Table:
         own, out = model_at(path), []
         packed = right.column("cuts").combine_chunks().flatten().to_numpy(zero_copy_only=False) if right.num_rows else np.zeros(0, np.int64)
-        cuts = dict(zip((packed >> MASK_BITS).tolist(), (packed & (1 << MASK_BITS) - 1).tolist()))
         for blob in left.column("blob"):
             rows = pa.ipc.open_stream(pa.BufferReader(blob.as_buffer())).read_all().combine_chunks()
             for b in rows.to_batches():  # one
-                ids = ids_of(own, b.column(at), cuts, fold)
+                ids = ids_of(own, b.column(at), packed, fold)
                 for k in range(0, b.num_rows, ROWS):
                     part, some = b.slice(k, ROWS), ids.slice(k, ROWS)
                     more = [pc.fill_null(pc.equal(joined(own, some), part.column(at).cast(pa.binary())), True)] if check else []

@@ -5,8 +5,12 @@ import itertools
 import math
 import random
 import re
+import tracemalloc
 
+import numpy as np
 from keytide import _tokenizer_assets
+import pyarrow as pa
+import pyarrow.compute as pc
 import pytest
 import sentencepiece
 from hypothesis import given, settings
@@ -238,6 +242,27 @@ def test_pieces_equal_the_library_and_round_trip(spark):
     assert pieces.encoded(rows_of(spark, []), PATH).count() == 0
 
 
+def test_ids_of_a_block_from_packed_cuts_are_laid_once():
+    sp, model, rng = sentencepiece.SentencePieceProcessor(model_file=PATH), pieces.model_at(PATH), random.Random(5)
+    ends = [p for p in model.ids if p.isascii() and p.isalpha()]
+    words = ["".join(rng.choice(ends) for _ in range(3)) for _ in range(500)]
+    odd = ["", None, "  two  blanks ", "a" * 200, "日本① é\n\n\tx", "in▁the", "x" * 61 + " " + "y" * 60, "①", "é,é"]
+    texts = pa.array([*odd, *(" ".join(rng.choices(words, k=10_000)) for _ in range(40))])
+    own = pieces.Vocabulary(model, pc.unique(model.stretches(texts).flatten()))
+    packed = []
+    for k, u in enumerate(own.units.take(own.asked).to_pylist()):
+        if k % 3 and len(parts := model.merged(u)) < len(u):  # of a third the cuts have not come
+            packed.append(k << pieces.MASK_BITS | sum(1 << p for p in itertools.accumulate(map(len, parts), initial=0)))
+    tracemalloc.start()
+    got = pieces.ids_of(model, texts, np.array(packed, np.int64), "merges")
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert got.to_pylist() == [None if t is None else sp.encode(t) for t in texts.to_pylist()]
+    assert peak < 3 * got.flatten().nbytes
+    empty = pieces.ids_of(model, pa.array([None, ""], pa.string()), np.zeros(0, np.int64), "merges")
+    assert empty.to_pylist() == [None, []] and pieces.ids_of(model, pa.array([], pa.string()), np.zeros(0, np.int64), "viterbi").to_pylist() == []
+
+
 @settings(max_examples=200, deadline=None)
 @given(st.text(st.sampled_from("aehnrst ▁.\n日é①"), max_size=80))
 def test_heap_merges_equal_the_library(text):
