@@ -1,6 +1,7 @@
 """Counted classes, blocks of hot clusters, and groups, against every pair compared one by one."""
 
 import random
+from collections import Counter
 
 import numpy as np
 import pytest
@@ -84,3 +85,21 @@ def test_a_change_is_counted_in_one_pass_without_pairs_of_kept_rows(spark, monke
     n = agreements.SHIFTED + 16
     agreements.compare_within(np.zeros((n, 8), np.int32), np.array([-1] + [0] * (n - 1)), np.array([1] + [2] * (n - 1)), np.array([n]), tally)
     assert sum(seen) == n - 1 and tally.result() == {255: -2 * (n - 1)}
+
+
+@pytest.mark.parametrize("strategy", ["pairs", "postings", "residual"])
+def test_what_makes_the_rows_runs_once(spark, strategy):
+    made = spark.sparkContext.accumulator(0)
+
+    def counted(batches):
+        for b in batches:
+            made.add(b.num_rows)
+            yield b
+
+    catalog = Catalog(("a", "b", "c"))
+    plain = spark.range(600).selectExpr("id AS row_id", "id DIV 2 AS c0", "id % 40 AS c1", "id % 3 AS c2")
+    rows = plain.mapInArrow(counted, plain.schema)
+    found = got(differences.weighted_differences(rows, catalog, strategy))
+    assert made.value == 600
+    want = Counter(sum((x // 2 != y // 2, 2 * (x % 40 != y % 40), 4 * (x % 3 != y % 3))) for x in range(600) for y in range(600) if x != y)
+    assert found == want
