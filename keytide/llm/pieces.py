@@ -32,7 +32,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import clear_of, small_batches, table
+from .common import clear_of, idle_memory_released, small_batches, table
 
 MARK = "▁"
 #: Longest unit of the relational lattice (bits of a mask), and characters of a block.
@@ -398,6 +398,8 @@ def blocks_of(docs: DataFrame, path: str, text_at: int, units: bool) -> DataFram
                 parts.append(batch.slice(begin))
         if parts:
             yield from block(parts)
+            parts.clear()
+        idle_memory_released()
 
     return docs.mapInArrow(run, "of long, units array<string>" if units else "block long, blob binary")
 
@@ -471,6 +473,7 @@ def encoded(docs: DataFrame, path: str, text: str = "text", fold: str = "merges"
             rows = pa.ipc.open_stream(pa.BufferReader(blob.as_buffer())).read_all().combine_chunks()
             for b in rows.to_batches():  # one
                 ids = ids_of(own, b.column(at), packed, fold)
+                idle_memory_released()
                 for k in range(0, b.num_rows, ROWS):
                     part, some = b.slice(k, ROWS), ids.slice(k, ROWS)
                     more = [pc.fill_null(pc.equal(joined(own, some), part.column(at).cast(pa.binary())), True)] if check else []

@@ -18,7 +18,7 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from keytide.llm import components, lines, mixing, neardup, pieces, topk
+from keytide.llm import common, components, lines, mixing, neardup, pieces, topk
 
 SF = "/root/testdata/sf0.001"
 WORDS = re.compile(r"[^\x20\x09-\x0D]+")
@@ -242,6 +242,24 @@ def test_pieces_equal_the_library_and_round_trip(spark):
     assert pieces.encoded(rows_of(spark, []), PATH).count() == 0
 
 
+def test_a_worker_gives_back_what_a_block_took():
+    def anon():
+        with open("/proc/self/smaps_rollup") as f:
+            return next(int(x.split()[1]) for x in f if x.startswith("Pss_Anon")) / 1024
+
+    model, rng = pieces.model_at(PATH), random.Random(7)
+    texts = pa.array([" ".join(str(rng.randrange(10**6)) for _ in range(1000)) for _ in range(1000)])
+    pieces.ids_of(model, texts, np.zeros(0, np.int64), "merges")
+    model.known.clear()
+    common.idle_memory_released()
+    begin = anon()
+    more = [pc.binary_join_element_wise(texts, texts, str(k)) for k in range(16)]
+    held = anon()
+    del more
+    common.idle_memory_released()
+    assert held > begin + 80 and anon() < begin + 20
+
+
 def test_ids_of_a_block_from_packed_cuts_are_laid_once():
     sp, model, rng = sentencepiece.SentencePieceProcessor(model_file=PATH), pieces.model_at(PATH), random.Random(5)
     ends = [p for p in model.ids if p.isascii() and p.isalpha()]
@@ -365,7 +383,7 @@ def near_rows():
             rows.append((1000 - len(rows), "  ".join(own).title() if g % 2 else "\n".join(own), "s", 0))
     # a chain whose ends are not similar, a large group of near copies around one text
     chain = [word() for _ in range(100)]
-    rows += [(2000 + k, " ".join(chain[k * 4 : k * 4 + 60]), "s", 0) for k in range(8)]
+    rows += [(2000 + k, " ".join(chain[k * 4 : k * 4 + 60]), "s", 0) for k in range(16)]
     for k in range(60):
         own = list(chain)
         own[rng.randrange(100)] = word()
