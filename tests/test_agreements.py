@@ -52,6 +52,22 @@ def test_copies_and_keys_do_not_multiply_the_pairs(spark):
         assert got(differences.weighted_differences(rows, catalog, strategy)) == want, strategy
 
 
+def test_pairs_of_many_distinct_rows_are_not_walked_through(spark, monkeypatch):
+    """60,000 distinct rows, whose 1.8 billion pairs are compared with groups of rows at once."""
+    met = differences.met_pairs
+    monkeypatch.setattr(differences, "met_pairs", lambda of, posts: met(of, [*posts]))  # posts are None for all pairs
+    n, values = 60_000, (300, 301, 7)
+    rows = spark.range(n).selectExpr("id AS row_id", "id AS c0", *(f"id % {v} AS c{i + 1}" for i, v in enumerate(values)))
+    catalog = Catalog(tuple("KABC"))
+    plain = [tuple(k % v for v in values) for k in range(n)]
+    same = {x: sum(c * c for c in Counter(tuple(r[i] for i in range(3) if x >> i & 1) for r in plain).values()) - n for x in range(8)}
+    exact = {x: sum((-1) ** (y ^ x).bit_count() * w for y, w in same.items() if y & x == x) for x in same}
+    want = {1 | (7 & ~x) << 1: w for x, w in exact.items() if w}
+    assert got(differences.weighted_differences(rows, catalog, "pairs")) == want
+    probed = differences.pair_weights(rows.filter("row_id < 40000"), rows.filter("row_id >= 40000"), catalog, "scan", 2)
+    assert differences.total_weight(probed) == 2 * 40_000 * 20_000
+
+
 def test_sixteen_attributes_of_the_join_equal_all_pairs(spark):
     frame = star(16, 12)
     rows = frame.rows(spark, "/root/testdata/sf0.001")
