@@ -12,7 +12,7 @@ from keytide.plans import oracles, queries, workloads
 from keytide.plans.catalog import Catalog, coded
 from keytide.plans.engine import DynamicFdEngine
 from keytide.sources import io
-from keytide.sources.frames import FRAMES, RATIOS, Split, embedding, star
+from keytide.sources.frames import DEAL, DEAL2, FRAMES, RATIOS, Split, embedding, in_longs, star
 from keytide.streaming import live
 
 SF = "/root/testdata/sf0.001"
@@ -147,3 +147,15 @@ def test_batch_beside_the_engine_walks_through_no_pairs(spark, monkeypatch):
     monkeypatch.setattr(differences, "STRATEGIES", ways)
     [row] = workloads.measured(spark, SF, [("ratio", 0.2, star(8, 60), Split.of(0.2, 0.5))]).collect()
     assert row.agrees and asked == ["residual", "residual"]
+
+
+def test_rows_are_dealt_in_longs_as_by_whole_numbers(spark):
+    keys = [0, 1, -1, 65535, -65536, -70000, 2**31, 2**32 - 1, 2**32, 2**33 + 5, 6 * 10**10 + 12345, 2**62, 2**63 - 1, -(2**63), *range(1000, 9000, 7)]
+
+    def dealt(product, mod):  # a remainder has the sign of what is divided
+        return abs(product) % mod % 1000 * (1 if product >= 0 else -1)
+
+    got = spark.createDataFrame([(k,) for k in keys], "_split long").select("_split", F.expr(in_longs(DEAL)).alias("a"), F.expr(in_longs(DEAL2)).alias("b"))
+    assert all((r.a, r.b) == (dealt(r._split * 2654435761, 2**32), dealt(r._split * 40503 + 12345, 2**16)) for r in got.collect())
+    split = RATIOS[30]
+    assert all("_split >= 0" in in_longs(w) for w in (split.start, split.inserted, split.deleted, split.after))
