@@ -68,6 +68,28 @@ def test_pairs_of_many_distinct_rows_are_not_walked_through(spark, monkeypatch):
     assert differences.total_weight(probed) == 2 * 40_000 * 20_000
 
 
+@pytest.mark.parametrize("rows,wide", [(300, [20, 3, 2, 2]), (2000, [5, 4, 3, 3, 2]), (50, [60, 2, 2]), (500, [400, 2, 3, 2]), (1, [2, 2])])
+def test_merged_rows_are_counted_in_every_group(rows, wide):
+    rng = np.random.default_rng(rows)
+    cols = [rng.integers(0, w, rows) for w in wide]
+    for l, r in ((rng.integers(-1, 3, rows), rng.integers(0, 4, rows)), (np.ones(rows, np.int64), np.ones(rows, np.int64))):
+        out = {}
+        agreements.gathered(cols, wide, l, r, 1, out)
+        for x in range(1 << (len(wide) - 1)):
+            groups = {}
+            for k in range(rows):
+                sums = groups.setdefault((cols[0][k], *(c[k] for b, c in enumerate(cols[1:]) if x >> b & 1)), [0, 0])
+                sums[0], sums[1] = sums[0] + l[k], sums[1] + r[k]
+            assert out[x << 2 | 2] == sum(a * b for a, b in groups.values())
+
+
+def test_coarse_dates_of_long_tables_are_not_met_pair_by_pair():
+    """36,000,000 rows of the join, and a sixth of them: 13 attributes of few values, two of them dates."""
+    for n in (36_000_000, 6_000_000):
+        values = [n // 4, 7, 50, 11, 9, 3, 2, n // 40, 3, 2405, 5, 25, 5, n // 600, 25, 2499]
+        assert {9, 15} <= {*differences.coarse_attributes([differences.Profile(v, n * n // v) for v in values], n)}
+
+
 def test_sixteen_attributes_of_the_join_equal_all_pairs(spark):
     frame = star(16, 12)
     rows = frame.rows(spark, "/root/testdata/sf0.001")
